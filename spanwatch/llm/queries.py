@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bbpe, binout, simhash
+from . import bbpe, binout, langid, simhash, wordpiece
 from .common import read
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 QUERIES: dict[str, Query] = {
+    "op5_token_counts": lambda spark, d: wordpiece.token_counts(read(spark, d, "documents")),
+    "op8_langid": lambda spark, d: langid.identify(read(spark, d, "documents")),
     "op6_bbpe": lambda spark, d: bbpe.round_trip(read(spark, d, "documents")),
     "op10_binout": lambda spark, d: binout.round_trip(read(spark, d, "documents")),
     "op3_simhash": lambda spark, d: simhash.near_duplicates(read(spark, d, "documents")),
