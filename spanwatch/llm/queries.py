@@ -6,13 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bbpe, binout, langid, mixing, pii, simhash, toxicity, wordpiece
+from . import ann, bbpe, binout, langid, mixing, pii, simhash, topk, toxicity, wordpiece
 from .common import read
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 QUERIES: dict[str, Query] = {
     "op1_pii": lambda spark, d: pii.extract(read(spark, d, "documents")),
+    "op2_hilbert_ann": lambda spark, d: ann.nearest(read(spark, d, "embeddings")),
+    "op4_topk": lambda spark, d: topk.top(read(spark, d, "embeddings")),
     "op7_mixing": lambda spark, d: mixing.mix(read(spark, d, "documents")),
     "op9_toxicity": lambda spark, d: toxicity.classify(read(spark, d, "documents"), read(spark, d, "labels")),
     "op5_token_counts": lambda spark, d: wordpiece.token_counts(read(spark, d, "documents")),
