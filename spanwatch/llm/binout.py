@@ -10,13 +10,13 @@ u32 exceptions; u64 block starts within the payload, in bytes; payload: each blo
 padded to bytes, in order; exception positions (u32, of the file's ids); exception values (u32, before
 subtraction).
 
-Scale: documents are encoded where they are read and kept as compact ids; only ids are dealt by ranges of
-doc_id, sorted within, and written in files of bounded size (``FILE_IDS``).  The offset of a file needs the
+Scale: documents are dealt by ranges of doc_id, sorted within, encoded, and written at once in files of
+bounded size (``FILE_IDS``); nothing else is stored.  The offset of a file needs the
 totals of the partitions before it: one number for each partition goes to the driver, whatever the rows.
 Files are written under a temporary name and renamed, so that a repeated task writes the same file again.
 
 Defined results: null text counts as empty (the end id alone); null ids come first; rows of one id are
-ordered by their ids' bytes; an empty table gives no file and no rows; further columns are ignored.
+ordered by a hash of the text; an empty table gives no file and no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,6 +26,7 @@ import struct
 import uuid
 import zlib
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 from spanwatch import _tokenizer_assets
@@ -35,16 +36,19 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, fresh_path, stored
+from .common import cut, fresh_path
 
 VOCABULARY = "word_bpe_49k.json"
 END_ID = 1
 BLOCK = 128
 KEEP = 0.9
 FILE_IDS = 4_000_000
-#: Ids that a partition is meant to hold.
-PARTITION_IDS = 8_000_000
-CACHE = 400_000
+#: Documents that a partition is meant to hold.
+PARTITION_DOCS = 16_384
+#: Distinct runs that each of a worker's two caches may hold.
+CACHE = 300_000
+#: Documents encoded together.
+TOGETHER = 256
 _HEAD = struct.Struct("<4sQQQI")
 
 
@@ -53,7 +57,8 @@ class Words:
 
     The vocabulary's pre-tokens never hold white space, and never join a letter to a full stop or comma
     after it, so a text's ids are those of such runs, one after another.  Its lower-casing commutes with
-    that of A-Z."""
+    that of A-Z.  New runs of letters only are encoded together, parted by spaces, and told apart by the
+    ids that end a word; should their number differ, each is encoded by itself."""
 
     def __init__(self, path: str):
         import os
@@ -63,19 +68,47 @@ class Words:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
+        self.kind = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
+        for piece, i in self.tokenizer.get_vocab().items():
+            self.ends[i] = piece.endswith("</w>")
         self.cache: dict[bytes, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
         self.stop = re.compile(rb"(?<=[a-z])([.,])(?=[ \t-\r])").sub
 
-    def encode(self, text: str) -> bytes:
-        """Ids as little-endian unsigned 32-bit integers."""
-        parts = self.stop(rb" \1", text.encode().lower()).split()
+    def _ask(self, runs: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.tokenizer.encode_batch_fast(runs, add_special_tokens=False)]
+
+    def _learn(self, new: list[bytes]) -> None:
+        runs = [p.decode() for p in new]
+        plain = [i for i, r in enumerate(runs) if r.isalpha()]
+        asked = [" ".join(runs[i] for i in plain[at : at + 500]) for at in range(0, len(plain), 500)]
+        ids = np.fromiter(chain.from_iterable(self._ask(asked)), self.kind)
+        stops = np.flatnonzero(self.ends[ids]) + 1
+        if len(stops) == len(plain):
+            data, size = ids.tobytes(), self.kind.itemsize
+            at = 0
+            for i, z in zip(plain, (stops * size).tolist()):
+                self.cache[new[i]] = data[at:z]
+                at = z
+            rest = sorted({*range(len(new))} - {*plain})
+        else:
+            rest = range(len(new))
+        for i, got in zip(rest, self._ask([runs[i] for i in rest])):
+            self.cache[new[i]] = np.array(got, self.kind).tobytes()
+
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        """For each text its ids as little-endian unsigned integers of ``kind``."""
+        split = [self.stop(rb" \1", t.encode().lower()).split() if t else [] for t in texts]
         if len(self.cache) > CACHE:
-            self.cache.clear()
-        cache = self.cache
-        if new := [p for p in dict.fromkeys(parts) if p not in cache]:
-            found = self.tokenizer.encode_batch_fast([p.decode() for p in new], add_special_tokens=False)
-            cache.update((p, struct.pack(f"<{len(e.ids)}I", *e.ids)) for p, e in zip(new, found))
-        return b"".join(map(cache.__getitem__, parts))
+            self.cache, self.older = {}, self.cache
+        cache, older = self.cache, self.older
+        new = set().union(*split).difference(cache)
+        known = new.intersection(older) if older else set()
+        cache.update((p, older[p]) for p in known)
+        if new := list(new - known):
+            self._learn(new)
+        return [b"".join(map(cache.__getitem__, parts)) for parts in split]
 
 
 @lru_cache(2)
@@ -163,57 +196,62 @@ class PackedFile:
 
 
 def encode(docs: DataFrame, path: str | None = None, end_id: int = END_ID) -> DataFrame:
-    """Rows (doc_id, ids binary, n): ids with the end id, as little-endian unsigned 32-bit integers."""
+    """Rows (doc_id, ids binary): ids with the end id, as little-endian unsigned 32-bit integers."""
     path = path or _tokenizer_assets.path(VOCABULARY)
-    end = struct.pack("<I", end_id)
 
     def run(batches):
         for b in batches:
             w = words(path)
-            ids = [w.encode(t or "") + end for t in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.binary()), pa.array([len(x) // 4 for x in ids], pa.int64())], ["doc_id", "ids", "n"])
+            end = np.array(end_id, w.kind).tobytes()
+            ids = [np.frombuffer(x + end, w.kind).astype("<u4").tobytes() for at in range(0, b.num_rows, TOGETHER) for x in w.encode(b.column(1)[at : at + TOGETHER].to_pylist())]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.binary())], ["doc_id", "ids"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id bigint, ids binary, n bigint")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id bigint, ids binary")
 
 
-def write(encoded: DataFrame, folder: str, file_ids: int = FILE_IDS) -> DataFrame:
-    """Write rows (doc_id, ids) in ascending doc_id order; a row per file: part, file, docs, n."""
-    encoded = stored(encoded, "encoded")
-    total = encoded.agg(F.sum("n")).first()[0] or 0
-    parts = max(1, min(int(total // PARTITION_IDS) + 1, 100_000))
-    dealt = encoded.select("doc_id", "ids").repartitionByRange(parts, F.col("doc_id").asc_nulls_first(), "ids").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "ids")
+_WRITTEN = pa.schema([("part", pa.int32()), ("file", pa.string()), ("docs", pa.int64()), ("n", pa.int64())])
+
+
+def write(docs: DataFrame, folder: str, path: str | None = None, end_id: int = END_ID, file_ids: int = FILE_IDS) -> DataFrame:
+    """Encode ``docs`` and write their ids in ascending doc_id order; a row per file: part, file, docs, n."""
+    path = path or _tokenizer_assets.path(VOCABULARY)
+    rows = docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("h"))
+    order = F.col("doc_id").asc_nulls_first(), F.col("h").asc()
+    dealt = rows.repartitionByRange(docs.count() // PARTITION_DOCS + 1, *order).sortWithinPartitions(*order)
 
     def run(batches):
         part, seq, before = TaskContext.get().partitionId(), 0, 0
         fs, top = pyarrow.fs.FileSystem.from_uri(folder if ":" in folder else f"file://{folder}")
         fs.create_dir(top, recursive=True)
-        kept: tuple[list, list] = [], []
+        w = words(path)
+        end = np.array(end_id, w.kind).tobytes()
+        names: list[int | None] = []
+        kept: list[bytes] = []
         held = 0
 
         def flush() -> pa.RecordBatch:
-            nonlocal kept, held, seq, before
-            raw = b"".join(kept[1])
-            data = pack_file(kept[0], np.array([len(x) // 4 for x in kept[1]], np.int64), np.frombuffer(raw, "<u4"), before)
             name = f"part-{part:06d}-{seq:06d}.pfor"
             hidden = f"{top}/.{name}.{uuid.uuid4().hex}"
+            lengths = np.array([len(x) for x in kept], np.int64) // w.kind.itemsize
             with fs.open_output_stream(hidden) as out:
-                out.write(data)
+                out.write(pack_file(names, lengths, np.frombuffer(b"".join(kept), w.kind), before))
             fs.move(hidden, f"{top}/{name}")
-            row = pa.RecordBatch.from_pylist([{"part": part, "file": name, "docs": len(kept[0]), "n": len(raw) // 4}], pa.schema([("part", pa.int32()), ("file", pa.string()), ("docs", pa.int64()), ("n", pa.int64())]))
-            seq, before, kept, held = seq + 1, before + len(raw) // 4, ([], []), 0
-            return row
+            return pa.RecordBatch.from_pylist([{"part": part, "file": name, "docs": len(names), "n": int(lengths.sum())}], _WRITTEN)
 
         for b in batches:
-            for doc_id, ids in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                kept[0].append(doc_id)
-                kept[1].append(ids)
-                held += len(ids) // 4
-                if held >= file_ids:
-                    yield flush()
-        if kept[0]:
+            for at in range(0, b.num_rows, TOGETHER):
+                for doc_id, ids in zip(b.column(0)[at : at + TOGETHER].to_pylist(), w.encode(b.column(1)[at : at + TOGETHER].to_pylist())):
+                    names.append(doc_id)
+                    kept.append(ids + end)
+                    held += len(ids) // w.kind.itemsize + 1
+                    if held >= file_ids:
+                        yield flush()
+                        seq, before = seq + 1, before + held
+                        names, kept, held = [], [], 0
+        if kept:
             yield flush()
 
-    return cut(dealt.mapInArrow(run, "part int, file string, docs bigint, n bigint"))
+    return cut(dealt.select("doc_id", "text").mapInArrow(run, "part int, file string, docs bigint, n bigint"))
 
 
 def read_back(spark: SparkSession, folder: str, written: DataFrame) -> DataFrame:
@@ -247,4 +285,4 @@ def read_back(spark: SparkSession, folder: str, written: DataFrame) -> DataFrame
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 as the written files give them."""
     folder = fresh_path(docs.sparkSession, "tokens")
-    return read_back(docs.sparkSession, folder, write(encode(docs, path), folder)).drop("ids")
+    return read_back(docs.sparkSession, folder, write(docs, folder, path)).drop("ids")
