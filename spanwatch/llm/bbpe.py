@@ -139,19 +139,24 @@ def decode(ids: DataFrame, path: str | None = None) -> DataFrame:
     return ids.select("doc_id", "ids").mapInArrow(run, "doc_id bigint, decoded binary")
 
 
-def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256: digests of what encode() and decode() give, in one pass."""
+def round_trip(docs: DataFrame, path: str | None = None, with_ids: bool = False) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256: digests of what encode() and decode() give, in one pass;
+    on request also ids."""
     path = path or _tokenizer_assets.path(RANKS)
+    names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * with_ids]
 
     def run(batches):
         for b in batches:
             c = codec(path)
-            n, a, z = [], [], []
-            for t in b.column(1).to_pylist():
-                ids = c.encode(t or "")
-                n.append(len(ids) // 4)
-                a.append(hashlib.sha256(ids).hexdigest())
-                z.append(hashlib.sha256(c.decode(ids)).hexdigest())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(z, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+            ids = [c.encode(t or "") for t in b.column(1).to_pylist()]
+            out = [
+                b.column(0),
+                pa.array([len(x) // 4 for x in ids], pa.int64()),
+                pa.array([hashlib.sha256(x).hexdigest() for x in ids], pa.string()),
+                pa.array([hashlib.sha256(c.decode(x)).hexdigest() for x in ids], pa.string()),
+                pa.array(ids, pa.binary()),
+            ]
+            yield pa.RecordBatch.from_arrays(out[: len(names)], names)
+
+    schema = "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids binary" * with_ids
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)

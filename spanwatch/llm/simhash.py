@@ -44,40 +44,40 @@ def covering_masks(radius: int = RADIUS, step: int = 11) -> list[int]:
     return [m - (1 << BITS) if m >> (BITS - 1) else m for m in masks]
 
 
-def fingerprint(text: bytes | None) -> int:
-    """Unsigned fingerprint of one UTF-8 text."""
+def fingerprint(text: bytes | None, shingle: int = SHINGLE) -> int:
+    """Unsigned fingerprint of one UTF-8 text over shingles of ``shingle`` words."""
     words = (text or b"").lower().split()
     if not words:
         return 0
     joined = b" ".join(words)
     digest = xxhash.xxh64_intdigest
-    if len(words) <= SHINGLE:
+    if len(words) <= shingle:
         return digest(joined, 42)
     starts = list(accumulate((len(w) + 1 for w in words), initial=0))
-    h = np.array([digest(joined[a : b - 1], 42) for a, b in zip(starts, starts[SHINGLE:])], np.uint64)
+    h = np.array([digest(joined[a : b - 1], 42) for a, b in zip(starts, starts[shingle:])], np.uint64)
     ones = np.zeros(BITS, np.int64)
     for at in range(0, len(h), 1 << 15):
         ones += np.unpackbits(h[at : at + (1 << 15)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(ones * 2 > len(h), bitorder="little").view(np.uint64)[0])
 
 
-def with_fingerprint(docs: DataFrame, text: str = "text") -> DataFrame:
+def with_fingerprint(docs: DataFrame, text: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """Rows (row, fp): every input row as a struct, and its fingerprint as a signed long."""
     packed = docs.select(F.struct("*").alias("row"), F.col(text).cast("binary").alias("body"))
     kind = packed.schema["row"].dataType
 
     def run(batches):
         for b in batches:
-            fps = np.array([fingerprint(t) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
+            fps = np.array([fingerprint(t, shingle) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps)], ["row", "fp"])
 
     return packed.mapInArrow(run, f"row {kind.simpleString()}, fp bigint")
 
 
-def _ids_with_fingerprint(docs: DataFrame) -> DataFrame:
+def _ids_with_fingerprint(docs: DataFrame, shingle: int) -> DataFrame:
     def run(batches):
         for b in batches:
-            fps = np.array([fingerprint(t) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
+            fps = np.array([fingerprint(t, shingle) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps)], ["doc_id", "fp"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id bigint, fp bigint")
@@ -149,18 +149,18 @@ def _component_of(fps: DataFrame, radius: int, split_over: int) -> DataFrame:
     return cut(linked.join(named, "root").select("fp", "root", "component_id"))
 
 
-def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER) -> DataFrame:
+def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, shingle: int = SHINGLE) -> DataFrame:
     """One row per document: doc_id, fingerprint (16 hexadecimal digits), component_id."""
-    fps = cut(_ids_with_fingerprint(docs))
+    fps = cut(_ids_with_fingerprint(docs, shingle))
     named = _component_of(fps, radius, split_over)
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER) -> DataFrame:
+def keep_one(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, shingle: int = SHINGLE) -> DataFrame:
     """The rows of ``docs`` without near duplicates: of each component the row with the least doc_id stays
     (nulls last; among repeated ids the least text hash, then any of equal rows)."""
-    fps = cut(_ids_with_fingerprint(docs))
+    fps = cut(_ids_with_fingerprint(docs, shingle))
     named = _component_of(fps, radius, split_over)
-    rows = with_fingerprint(docs).join(named.select("fp", "root"), "fp")
+    rows = with_fingerprint(docs, shingle=shingle).join(named.select("fp", "root"), "fp")
     first = Window.partitionBy("root").orderBy(F.col("row.doc_id").asc_nulls_last(), F.xxhash64("row.text"))
     return rows.withColumn("place", F.row_number().over(first)).where("place = 1").select("row.*")
