@@ -1,6 +1,7 @@
 """Toxicity by the nearest labelled examples under exact TF-IDF cosine, found in a block-max inverted index.
 
-Features are the words whose excess among toxic examples is beyond chance (log-likelihood ratio).  The
+Features are the words whose excess among toxic examples is beyond chance (log-likelihood ratio) and large
+(odds ratio).  The
 examples that hold any feature are indexed: for each feature a posting list in blocks of ``BLOCK`` examples,
 with the largest weight of each block.  A query visits blocks in falling order of the bound that the block
 maxima give and stops when no block can beat its k-th best cosine, so its neighbours are exact.  They vote,
@@ -33,6 +34,7 @@ SAMPLE = 20_000
 NEIGHBOURS = 15
 BLOCK = 64
 LEAST_EXCESS = 30.0
+LEAST_ODDS = 4.0
 THRESHOLD = 0.3
 CACHE = 200_000
 
@@ -66,6 +68,7 @@ class ToxicityModel:
     cache: dict = field(default_factory=dict)
 
     def __post_init__(self):
+        self.names = [w.decode() for w in self.features]
         per: list[list[tuple[int, float]]] = [[] for _ in self.idf]
         for i, row in enumerate(self.rows):
             for f, w in zip(row, self.weights(row)):
@@ -119,7 +122,7 @@ class ToxicityModel:
             if len(self.cache) > CACHE:
                 self.cache.clear()
             vote, ids = self.vote(dict(key))
-            names = [w.decode() for w, f in self.features.items() if f in counts]
+            names = [self.names[f] for f, _ in key]
             got = self.cache[key] = (float(np.interp(vote, self.steps, self.levels)), ids.tolist(), names)
         return got
 
@@ -157,7 +160,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, least_excess:
     if not n:
         return ToxicityModel({}, np.zeros(0), np.zeros(0, np.int64), np.zeros(0), [], 0.0, neighbours)
     per_word = bags.select("toxic", F.explode("words").alias("w")).groupBy("w").agg(F.count("*").alias("df"), F.sum("toxic").alias("bad")).where(F.col("bad") * n > F.col("df") * bad)
-    strong = [(bytes(r.w), r.df) for r in per_word.where("bad >= 3").toLocalIterator() if _ratio(r.bad, bad, r.df - r.bad, n - bad) >= least_excess]
+    odds = (F.col("bad") + 0.5) * (n - bad - F.col("df") + F.col("bad") + 0.5) / ((F.col("df") - F.col("bad") + 0.5) * (bad - F.col("bad") + 0.5))
+    strong = [(bytes(r.w), r.df) for r in per_word.where((F.col("bad") >= 3) & (odds >= LEAST_ODDS)).toLocalIterator() if _ratio(r.bad, bad, r.df - r.bad, n - bad) >= least_excess]
     features = {w: i for i, (w, _) in enumerate(sorted(strong))}
     idf = np.array([math.log((1 + n) / (1 + df)) + 1 for _, df in sorted(strong)])
     wanted = docs.sparkSession.sparkContext.broadcast(features)
