@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from itertools import product
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from spanwatch.functions.aggregates import reaches
@@ -76,20 +76,18 @@ def detect_plane(cells: DataFrame, thresholds: DataFrame, spec: MonitorSpec, axe
 
 
 def squares(cells: DataFrame, windows: list[int], n: int, axes: tuple[str, ...] = ("x", "y"), kind: str = "sum") -> DataFrame:
-    """Every w x w square that holds a cell: w, axes..., y.  Direct, one axis after the other."""
+    """Every w x w square that holds a cell: w, axes..., value.  Direct, one axis after the other."""
     agg = {"sum": F.sum, "max": F.max, "min": F.min}[kind]
     rows = cells.withColumn("w", F.explode(F.array(*(F.lit(w).cast("long") for w in windows))))
     for k, a in enumerate(axes):
         lo, hi = F.greatest(F.lit(0).cast("long"), F.col(a) - F.col("w") + 1), F.least(F.lit(n) - F.col("w"), F.col(a))
         rows = rows.where(lo <= hi).withColumn(f"s{a}", F.explode(F.sequence(lo, hi)))
         rows = rows.groupBy("w", *(f"s{x}" for x in axes[: k + 1]), *axes[k + 1 :]).agg(agg("v").alias("v"))
-    return rows.select("w", *(F.col(f"s{a}").alias(a) for a in axes), F.col("v").alias("y"))
+    return rows.select("w", *(F.col(f"s{a}").alias(a) for a in axes), F.col("v").alias("value"))
 
 
 def direct_plane(cells: DataFrame, thresholds: DataFrame, spec: MonitorSpec) -> DataFrame:
     """Baseline: a dense table of corner sums; each square is four of them (sums only)."""
-    from pyspark.sql import Window
-
     n = spec.n
     spine = cells.sparkSession.range(n + 1).select(F.col("id").alias("x"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n).cast("long"))).alias("y"))
     dense = spine.join(cells.select((F.col("x") + 1).alias("x"), (F.col("y") + 1).alias("y"), "v"), ["x", "y"], "left").fillna(0, ["v"])

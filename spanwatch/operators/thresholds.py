@@ -64,9 +64,9 @@ def model_thresholds(series: DataFrame, spec: MonitorSpec, p: float, n_train: in
     return each.select("w", F.ceil(F.col("w") * (F.col("s").cast("double") / n_train) * model_factor(p)).cast("long").alias("threshold"))
 
 
-def percentile_thresholds(moved: DataFrame, q: float, keys: tuple[str, ...] = (), exact: bool = True) -> DataFrame:
+def percentile_thresholds(moved: DataFrame, q: float, keys: tuple[str, ...] = (), exact: bool = True, value: str = "y") -> DataFrame:
     """Rows (keys, w, threshold): the q-quantile of F over all windows of each length."""
-    f = F.expr(f"percentile(y, {q})") if exact else F.expr(f"approx_percentile(y, {q}, 10000)")
+    f = F.expr(f"percentile({value}, {q})") if exact else F.expr(f"approx_percentile({value}, {q}, 10000)")
     return moved.groupBy(*keys, "w").agg(F.ceil(f).cast("long").alias("threshold"))
 
 

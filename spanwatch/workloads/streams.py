@@ -1,2 +1,117 @@
-QUERIES = {}
-SQL = {}
+"""Streaming workloads: finite replays of the events table."""
+
+from __future__ import annotations
+
+import tempfile
+import uuid
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from spanwatch.sources.tables import EVENTS, read_table
+from spanwatch.streaming import monitor as M
+
+from . import inputs as I
+from .sql import alarms as alarms_sql
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+SQL: dict[str, str] = {}
+
+UNIT_S = 600
+N = 4_320
+FIXED = {1: 8, 3: 15, 6: 25, 12: 42, 24: 75}
+COUNT_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "count", n=N, train=N // 4)
+
+
+def _folder(spark: SparkSession) -> str:
+    top = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="spanwatch-")
+    return f"{top.rstrip('/')}/stream-{uuid.uuid4().hex}"
+
+
+def replay(spark: SparkSession, d: str, top: str) -> DataFrame:
+    """The events as a stream in two batches: the table, then a row after the end that closes every window."""
+    events = read_table(spark, d, "events").select(*EVENTS.names)
+    end = spark.range(1).select(F.lit(-1).cast("long").alias("event_id"), F.expr("timestamp_ntz'2024-02-15 00:00:00'").alias("ts"), F.lit(-1).cast("long").alias("user_id"), F.lit("end").alias("event_type"), F.lit(0.0).alias("value"), F.lit("{}").alias("props"))
+    events.coalesce(1).write.parquet(f"{top}/in/a")
+    end.coalesce(1).write.parquet(f"{top}/in/b")
+    return M.with_time(spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").option("latestFirst", "false").parquet(f"{top}/in"))
+
+
+def _stateful(form: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        top = _folder(spark)
+        old = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)
+        spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+        try:
+            out = M.stream_alarms(replay(spark, d, top), FIXED, form, N, UNIT_S, I.EVENTS_ORIGIN)
+            got = M.run_to_end(out, f"alarms_{uuid.uuid4().hex}", "append", f"{top}/state")
+        finally:
+            if old is None:
+                spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+            else:
+                spark.conf.set("spark.sql.streaming.stateStore.providerClass", old)
+        return got.select("w", "t_start", "agg", "threshold")
+
+    return run
+
+
+_DIRECT = alarms_sql(COUNT_10M, list(FIXED), fixed=FIXED)
+for _form in ("direct", "online", "batch"):
+    QUERIES[f"stream_{_form}"] = _stateful(_form)
+    SQL[f"stream_{_form}"] = _DIRECT
+
+LEVEL = 4
+
+
+def _native(mode: str) -> Query:
+    """Windows of one level by the native form; update mode keeps the last state of each."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        top = _folder(spark)
+        got = M.run_to_end(M.level_stream(replay(spark, d, top), LEVEL, UNIT_S), f"level_{uuid.uuid4().hex}", mode, f"{top}/state")
+        step = UNIT_S << (LEVEL - 1)
+        j = F.floor((F.unix_seconds("start") - F.unix_seconds(F.lit(I.EVENTS_ORIGIN).cast("timestamp"))) / step)
+        last = got.select("lvl", j.alias("j"), "v").where(f"j >= 0 and j < {N >> (LEVEL - 1)}")
+        return last.groupBy("lvl", "j").agg(F.max("v").alias("v"))
+
+    return run
+
+
+_LEVEL_SQL = f"with s as ({COUNT_10M.sql}) select {LEVEL} as lvl, j, cast(sum(v) as bigint) as v from (select t // {1 << (LEVEL - 1)} as j, v from s union all select t // {1 << (LEVEL - 1)} - 1 as j, v from s) where j >= 0 group by j"
+for _mode in ("append", "update"):
+    QUERIES[f"stream_level_{_mode}"] = _native(_mode)
+    SQL[f"stream_level_{_mode}"] = _LEVEL_SQL
+
+
+def _tumbling(spark: SparkSession, d: str) -> DataFrame:
+    top = _folder(spark)
+    counts = replay(spark, d, top).groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count("*").alias("n"))
+    got = M.run_to_end(counts, f"tumbling_{uuid.uuid4().hex}", "append", f"{top}/state")
+    return got.where("event_type <> 'end'").select((F.unix_seconds("window.start") / 3600).cast("long").alias("hour"), "event_type", "n")
+
+
+QUERIES["stream_tumbling"] = _tumbling
+SQL["stream_tumbling"] = "select cast(epoch_us(ts) // 3600000000 as bigint) as hour, event_type, count(*) as n from events group by all"
+
+
+def _session(spark: SparkSession, d: str) -> DataFrame:
+    top = _folder(spark)
+    counts = replay(spark, d, top).groupBy(F.session_window("ts", "6 hours"), "user_id").agg(F.count("*").alias("n"))
+    got = M.run_to_end(counts, f"session_{uuid.uuid4().hex}", "append", f"{top}/state")
+    return got.where("user_id >= 0").select("user_id", F.unix_micros("session_window.start").alias("first"), "n")
+
+
+QUERIES["stream_session"] = _session
+SQL["stream_session"] = "with g as (select user_id, epoch_us(ts) as e, case when epoch_us(ts) - lag(epoch_us(ts)) over (partition by user_id order by ts) < 21600000000 then 0 else 1 end as fresh from events), r as (select *, sum(fresh) over (partition by user_id order by e) as run from g) select user_id, min(e) as first, count(*) as n from r group by user_id, run"
+
+
+def _dedup(spark: SparkSession, d: str) -> DataFrame:
+    top = _folder(spark)
+    got = M.run_to_end(replay(spark, d, top).select("ts", F.date_trunc("hour", "ts").alias("hour"), "event_type").dropDuplicatesWithinWatermark(["hour", "event_type"]), f"dedup_{uuid.uuid4().hex}", "append", f"{top}/state")
+    return got.where("event_type <> 'end'").select((F.unix_seconds("hour") / 3600).cast("long").alias("hour"), "event_type").distinct()
+
+
+QUERIES["stream_dedup"] = _dedup
+SQL["stream_dedup"] = "select distinct cast(epoch_us(ts) // 3600000000 as bigint) as hour, event_type from events"
