@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spanwatch.functions.aggregates import KINDS
@@ -36,7 +36,7 @@ def _cents(e: str) -> str:
     return f"cast(round({e} * 100) as bigint)"
 
 
-def _series(table: str, ts: str, unit: float, origin: str, agg: str, measure=None, sql_measure: str = "", n: int = 0, train: int = 0, keys: tuple[str, ...] = (), where: str = "", join=None, sql_from: str = "", key_columns: dict[str, str] | None = None) -> Input:
+def _series(table: str, ts: str, unit: float, origin: str, agg: str, measure: Callable[[], Column] | None = None, sql_measure: str = "", n: int = 0, train: int = 0, keys: tuple[str, ...] = (), where: str = "", join=None, sql_from: str = "", key_columns: dict[str, str] | None = None) -> Input:
     key_columns = key_columns or {k: k for k in keys}
 
     def make(spark: SparkSession, d: str) -> DataFrame:
@@ -45,7 +45,7 @@ def _series(table: str, ts: str, unit: float, origin: str, agg: str, measure=Non
             df = df.where(where)
         if join:
             df = join(spark, d, df)
-        return bucketize(df.withColumnsRenamed({v: k for k, v in key_columns.items() if v != k}), bucket_of(ts, unit, origin), KINDS[agg], measure, keys)
+        return bucketize(df.withColumnsRenamed({v: k for k, v in key_columns.items() if v != k}), bucket_of(ts, unit, origin), KINDS[agg], measure and measure(), keys)
 
     states = {"count": "count(*) as v", "max": "max(m) as mx", "min": "min(m) as mn", "spread": "min(m) as mn, max(m) as mx"}.get(agg, "cast(sum(m) as bigint) as v")
     picked = ", ".join([*(f"{v} as {k}" for k, v in key_columns.items()), f"{_t(ts, unit, origin)} as t", f"{sql_measure or 1} as m"])
@@ -61,19 +61,19 @@ def _brand(spark: SparkSession, d: str, df: DataFrame) -> DataFrame:
 
 PHOTONS = _series("events", "ts", 6, EVENTS_ORIGIN, "count", n=432_000, train=108_000)
 COUNT_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "count", n=43_200, train=10_800)
-VOLUME_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "sum", cents("value"), _cents("value"), 43_200, 10_800)
-PRICE_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "spread", cents("value"), _cents("value"), 43_200, 10_800)
-TOP_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "max", cents("value"), _cents("value"), 43_200, 10_800)
-LOW_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "min", cents(F.col("l_extendedprice") / F.col("l_quantity")), _cents("(l_extendedprice / l_quantity)"), 2_560, 365)
-LOSS_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "negsum", -cents("value"), f"-{_cents('value')}", 43_200, 10_800)
-VOLUME_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "sum", F.col("l_quantity").cast("long"), "cast(l_quantity as bigint)", 2_560, 365)
-UNIT_PRICE_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "spread", cents(F.col("l_extendedprice") / F.col("l_quantity")), _cents("(l_extendedprice / l_quantity)"), 2_560, 365)
+VOLUME_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "sum", lambda: cents("value"), _cents("value"), 43_200, 10_800)
+PRICE_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "spread", lambda: cents("value"), _cents("value"), 43_200, 10_800)
+TOP_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "max", lambda: cents("value"), _cents("value"), 43_200, 10_800)
+LOW_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "min", lambda: cents(F.col("l_extendedprice") / F.col("l_quantity")), _cents("(l_extendedprice / l_quantity)"), 2_560, 365)
+LOSS_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "negsum", lambda: -cents("value"), f"-{_cents('value')}", 43_200, 10_800)
+VOLUME_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "sum", lambda: F.col("l_quantity").cast("long"), "cast(l_quantity as bigint)", 2_560, 365)
+UNIT_PRICE_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "spread", lambda: cents(F.col("l_extendedprice") / F.col("l_quantity")), _cents("(l_extendedprice / l_quantity)"), 2_560, 365)
 HOURLY = _series("events", "ts", 3_600, EVENTS_ORIGIN, "count", n=1_024, train=256)
 BY_TYPE = _series("events", "ts", 600, EVENTS_ORIGIN, "count", n=4_320, train=1_080, keys=("event_type",))
 BY_USER = _series("events", "ts", 3_600, EVENTS_ORIGIN, "count", n=720, train=180, keys=("user_id",))
 ERRORS_BY_USER = _series("events", "ts", 3_600, EVENTS_ORIGIN, "count", n=720, train=180, keys=("user_id",), where="event_type = 'error'")
-BY_BRAND = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "sum", F.col("l_quantity").cast("long"), "cast(l_quantity as bigint)", 2_560, 365, ("p_brand",), join=_brand, sql_from="lineitem join part on l_partkey = p_partkey")
-DAILY_ORDERS = _series("orders", "o_orderdate", 86_400, DAYS_ORIGIN, "sum", cents("o_totalprice"), _cents("o_totalprice"), 2_560, 365)
+BY_BRAND = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "sum", lambda: F.col("l_quantity").cast("long"), "cast(l_quantity as bigint)", 2_560, 365, ("p_brand",), join=_brand, sql_from="lineitem join part on l_partkey = p_partkey")
+DAILY_ORDERS = _series("orders", "o_orderdate", 86_400, DAYS_ORIGIN, "sum", lambda: cents("o_totalprice"), _cents("o_totalprice"), 2_560, 365)
 
 TERMS = ("the", "der", "que", "le", "los", "und")
 
