@@ -21,12 +21,13 @@ ordered by a hash of the text; an empty table gives no file and no rows; further
 
 from __future__ import annotations
 
+import os
 import re
 import struct
+import unicodedata
 import uuid
 import zlib
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
 from spanwatch import _tokenizer_assets
@@ -36,6 +37,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .bbpe import byte_alphabet
 from .common import cut, fresh_path
 
 VOCABULARY = "word_bpe_49k.json"
@@ -43,6 +45,8 @@ END_ID = 1
 BLOCK = 128
 KEEP = 0.9
 FILE_IDS = 4_000_000
+#: Blocks packed together.
+PACK_ROWS = 4096
 #: Documents that a partition is meant to hold.
 PARTITION_DOCS = 16_384
 #: Distinct runs that each of a worker's two caches may hold.
@@ -56,58 +60,60 @@ class Words:
     """The tokenizer, asked once for each distinct run without ASCII white space.
 
     The vocabulary's pre-tokens never hold white space, and never join a letter to a full stop or comma
-    after it, so a text's ids are those of such runs, one after another.  Its lower-casing commutes with
-    that of A-Z.  New runs of letters only are encoded together, parted by spaces, and told apart by the
-    ids that end a word; should their number differ, each is encoded by itself."""
+    after it, so a text's ids are those of such runs, one after another, and those of a run of letters with
+    a stop are those of the letters, then the stop's.  Its lower-casing commutes with that of A-Z.  A run of
+    normalised lower-case letters is a single pre-token and goes to the library's merges at once; any other
+    goes through its whole chain."""
 
     def __init__(self, path: str):
-        import os
-
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
+        self.merge = self.tokenizer.model.tokenize
         self.kind = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
-        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
-        for piece, i in self.tokenizer.get_vocab().items():
-            self.ends[i] = piece.endswith("</w>")
+        self.letters = dict(enumerate(byte_alphabet()))
+        self.stops = {c: self._pack(self.tokenizer.encode(c, add_special_tokens=False).ids) for c in ".,"}
         self.cache: dict[bytes, bytes] = {}
         self.older: dict[bytes, bytes] = {}
-        self.stop = re.compile(rb"(?<=[a-z])([.,])(?=[ \t-\r])").sub
-
-    def _ask(self, runs: list[str]) -> list[list[int]]:
-        return [e.ids for e in self.tokenizer.encode_batch_fast(runs, add_special_tokens=False)]
-
-    def _learn(self, new: list[bytes]) -> None:
-        runs = [p.decode() for p in new]
-        plain = [i for i, r in enumerate(runs) if r.isalpha()]
-        asked = [" ".join(runs[i] for i in plain[at : at + 500]) for at in range(0, len(plain), 500)]
-        ids = np.fromiter(chain.from_iterable(self._ask(asked)), self.kind)
-        stops = np.flatnonzero(self.ends[ids]) + 1
-        if len(stops) == len(plain):
-            data, size = ids.tobytes(), self.kind.itemsize
-            at = 0
-            for i, z in zip(plain, (stops * size).tolist()):
-                self.cache[new[i]] = data[at:z]
-                at = z
-            rest = sorted({*range(len(new))} - {*plain})
-        else:
-            rest = range(len(new))
-        for i, got in zip(rest, self._ask([runs[i] for i in rest])):
-            self.cache[new[i]] = np.array(got, self.kind).tobytes()
+
+    def _pack(self, ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}{'H' if self.kind.itemsize == 2 else 'I'}", *ids)
+
+    def _plain(self, run: str) -> bool:
+        return run.isalpha() and (run.isascii() or run == run.lower() and unicodedata.is_normalized("NFC", run))
+
+    def _letters(self, run: str) -> bytes:
+        mapped = run if run.isascii() else run.encode().decode("latin-1").translate(self.letters)
+        return self._pack([t.id for t in self.merge(mapped)])
+
+    def _learn(self, new: set[bytes]) -> None:
+        cache, hard = self.cache, []
+        for p in new:
+            run = p.decode()
+            if self._plain(run):
+                cache[p] = self._letters(run)
+            elif run[-1] in self.stops and self._plain(run[:-1]):
+                base = p[:-1]
+                if (ids := cache.get(base)) is None:
+                    ids = cache[base] = self.older.get(base) or self._letters(run[:-1])
+                cache[p] = ids + self.stops[run[-1]]
+            else:
+                hard.append((p, run))
+        for (p, _), e in zip(hard, self.tokenizer.encode_batch_fast([r for _, r in hard], add_special_tokens=False)):
+            cache[p] = self._pack(e.ids)
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """For each text its ids as little-endian unsigned integers of ``kind``."""
-        split = [self.stop(rb" \1", t.encode().lower()).split() if t else [] for t in texts]
+        split = [t.encode().lower().split() if t else [] for t in texts]
         if len(self.cache) > CACHE:
             self.cache, self.older = {}, self.cache
         cache, older = self.cache, self.older
         new = set().union(*split).difference(cache)
-        known = new.intersection(older) if older else set()
+        known = {p for p in new if p in older}
         cache.update((p, older[p]) for p in known)
-        if new := list(new - known):
-            self._learn(new)
+        self._learn(new - known)
         return [b"".join(map(cache.__getitem__, parts)) for parts in split]
 
 
@@ -118,27 +124,25 @@ def words(path: str) -> Words:
 
 def pack_file(doc_ids: list[int | None], lengths: np.ndarray, ids: np.ndarray, before: int, block: int = BLOCK, keep: float = KEEP) -> bytes:
     n, blocks = len(ids), -(-len(ids) // block)
-    padded = np.empty(blocks * block, np.int64)
+    padded = np.empty(blocks * block, ids.dtype)
     padded[:n] = ids
-    if n:
-        padded[n:] = ids[-1]
+    padded[n:] = ids[-1] if n else 0
     grid = padded.reshape(blocks, block)
-    least = grid.min(axis=1) if blocks else np.zeros(0, np.int64)
+    least = grid.min(axis=1) if blocks else np.zeros(0, ids.dtype)
     rest = grid - least[:, None]
-    bits = np.zeros(rest.shape, np.uint8)
-    for w in range(32):
-        bits += rest >= (1 << w)
-    width = np.sort(bits, axis=1)[:, min(block - 1, int(np.ceil(keep * block)) - 1)] if blocks else np.zeros(0, np.uint8)
+    bits = np.frexp(rest.astype(np.float64 if ids.itemsize > 2 else np.float32))[1].astype(np.uint8)
+    place = min(block - 1, int(np.ceil(keep * block)) - 1)
+    width = np.partition(bits, place, axis=1)[:, place] if blocks else np.zeros(0, np.uint8)
     large = bits > width[:, None]
     at = np.flatnonzero(large)
     rest[large] = 0
     sizes = -(-block * width.astype(np.int64) // 8)
     starts = np.concatenate([[0], np.cumsum(sizes)])[:-1] if blocks else np.zeros(0, np.int64)
     payload = np.zeros(int(sizes.sum()), np.uint8)
+    wide = 8 * ids.itemsize
     for w in np.unique(width):
-        if w:
-            rows = np.flatnonzero(width == w)
-            raw = np.unpackbits(rest[rows].astype("<u4").view(np.uint8).reshape(-1, 4), axis=1, bitorder="little")[:, :w]
+        for rows in np.array_split(own := np.flatnonzero(width == w), -(-len(own) // PACK_ROWS)) if w else ():
+            raw = np.unpackbits(rest[rows].view(np.uint8).reshape(len(rows), block, ids.itemsize), axis=2, bitorder="little", count=min(wide, int(w)))
             packed = np.packbits(raw.reshape(len(rows), -1), axis=1, bitorder="little")
             payload[starts[rows][:, None] + np.arange(packed.shape[1])] = packed
     return b"".join((
@@ -173,14 +177,15 @@ class PackedFile:
         return got
 
     def _unpack(self, rows: np.ndarray) -> np.ndarray:
-        out = np.zeros((len(rows), self.block), np.int64)
+        out = np.zeros((len(rows), self.block), np.uint32)
         for w in np.unique(self.width[rows]):
-            if w:
-                own = np.flatnonzero(self.width[rows] == w)
+            for own in np.array_split(all_ := np.flatnonzero(self.width[rows] == w), -(-len(all_) // PACK_ROWS)) if w else ():
                 raw = self.payload[self.starts[rows[own]].astype(np.int64)[:, None] + np.arange(-(-self.block * int(w) // 8))]
-                bits = np.unpackbits(raw, axis=1, bitorder="little")[:, : self.block * int(w)].reshape(len(own), self.block, int(w))
-                out[own] = bits @ (1 << np.arange(int(w), dtype=np.int64))
-        return out + self.least[rows].astype(np.int64)[:, None]
+                kind = np.dtype("<u2" if w <= 16 else "<u4")
+                bits = np.zeros((len(own), self.block, 8 * kind.itemsize), np.uint8)
+                bits[:, :, : int(w)] = np.unpackbits(raw, axis=1, bitorder="little")[:, : self.block * int(w)].reshape(len(own), self.block, int(w))
+                out[own] = np.packbits(bits.reshape(-1), bitorder="little").view(kind).reshape(len(own), self.block)
+        return out + self.least[rows][:, None]
 
     def ids(self) -> np.ndarray:
         out = self._unpack(np.arange(self.blocks)).reshape(-1)
@@ -254,14 +259,14 @@ def write(docs: DataFrame, folder: str, path: str | None = None, end_id: int = E
     return cut(dealt.select("doc_id", "text").mapInArrow(run, "part int, file string, docs bigint, n bigint"))
 
 
-def read_back(spark: SparkSession, folder: str, written: DataFrame) -> DataFrame:
-    """Rows (doc_id, start, n_tokens, ids_crc32, ids binary) from the files; ``written`` is what write() returned."""
+def read_back(spark: SparkSession, folder: str, written: DataFrame, with_ids: bool = True) -> DataFrame:
+    """Rows (doc_id, start, n_tokens, ids_crc32, on request ids binary) from the files; ``written`` is what write() returned."""
     totals = {r.part: r.n for r in written.groupBy("part").agg(F.sum("n").alias("n")).collect()}
     before, base = 0, {}
     for part in sorted(totals):
         base[part] = before
         before += totals[part]
-    schema = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint, ids binary"
+    schema = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint" + ", ids binary" * with_ids
     if not base:
         return spark.createDataFrame([], schema)
 
@@ -276,7 +281,10 @@ def read_back(spark: SparkSession, folder: str, written: DataFrame) -> DataFrame
                 shift = base[int(re.search(r"part-(\d+)-\d+\.pfor$", name)[1])] + f.before
                 for at in range(0, len(own), 10_000):
                     some = slice(at, at + 10_000)
-                    yield pa.RecordBatch.from_arrays([pa.array(f.doc_ids[some], pa.int64()), pa.array(starts[some] + shift), pa.array(f.lengths[some]), pa.array([zlib.crc32(x) for x in own[some]], pa.int64()), pa.array([bytes(x) for x in own[some]], pa.binary())], ["doc_id", "start", "n_tokens", "ids_crc32", "ids"])
+                    out = [pa.array(f.doc_ids[some], pa.int64()), pa.array(starts[some] + shift), pa.array(f.lengths[some]), pa.array([zlib.crc32(x) for x in own[some]], pa.int64())]
+                    if with_ids:
+                        out.append(pa.array([bytes(x) for x in own[some]], pa.binary()))
+                    yield pa.RecordBatch.from_arrays(out, ["doc_id", "start", "n_tokens", "ids_crc32", "ids"][: len(out)])
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*.pfor").load(folder)
     return files.select("path", "content").mapInArrow(run, schema)
@@ -285,4 +293,4 @@ def read_back(spark: SparkSession, folder: str, written: DataFrame) -> DataFrame
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 as the written files give them."""
     folder = fresh_path(docs.sparkSession, "tokens")
-    return read_back(docs.sparkSession, folder, write(docs, folder, path)).drop("ids")
+    return read_back(docs.sparkSession, folder, write(docs, folder, path), with_ids=False)
