@@ -16,8 +16,7 @@ def episodes(alarms: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
 
 def _inside(alarms: DataFrame, keys: tuple[str, ...]) -> tuple[DataFrame, DataFrame, object]:
     """Long alarms and shorter ones keyed by coarse cells of their start, with the containment condition."""
-    longest = alarms.agg(F.max("w").alias("m"))
-    both = alarms.join(F.broadcast(longest))
+    both = alarms.withColumn("m", alarms.agg(F.max("w")).scalar())
     shorter = both.select(*(F.col(k).alias(f"s_{k}") for k in keys), F.col("w").alias("s_w"), F.col("t_start").alias("s_t"), F.floor(F.col("t_start") / F.col("m")).alias("s_cell"))
     cells = F.array_distinct(F.array(F.floor(F.col("t_start") / F.col("m")), F.floor((F.col("t_start") + F.col("w") - 1) / F.col("m"))))
     wide = both.select(*keys, "w", "t_start", "agg", "threshold", F.explode(cells).alias("cell"))
@@ -35,8 +34,7 @@ def nested(alarms: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
 
 def bumps(alarms: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
     """Alarms beyond the shortest length that hold no shorter alarm: bursts seen at a long scale only."""
-    least = alarms.agg(F.min("w").alias("least"))
-    longer = alarms.join(F.broadcast(least), F.col("w") > F.col("least")).drop("least")
+    longer = alarms.where(F.col("w") > alarms.agg(F.min("w")).scalar())
     return longer.join(nested(alarms, keys), [*keys, "w", "t_start", "agg", "threshold"], "left_anti")
 
 

@@ -223,7 +223,8 @@ def _detect_arrow(series: DataFrame, thresholds: DataFrame, spec: MonitorSpec, r
     by = [*spec.keys, "chunk"]
     held = chunked.groupBy(*by).agg(F.collect_list(F.struct("t", *spec.kind.columns)).alias("e"))
     table = thresholds.groupBy(*spec.keys).agg(F.collect_list(F.struct("w", "threshold")).alias("specs"))
-    rows = attach(held, table, list(spec.keys), spec.keys).select(F.struct(*by).alias("key"), F.col("chunk"), *(F.col("e")[c].alias(c) for c in ("t", *spec.kind.columns)), F.col("specs.w").alias("ws"), F.col("specs.threshold").alias("fs"))
+    held = held.join(table, list(spec.keys)) if spec.keys else held.withColumn("specs", table.select("specs").scalar())
+    rows = held.where("specs is not null").select(F.struct(*by).alias("key"), F.col("chunk"), *(F.col("e")[c].alias(c) for c in ("t", *spec.kind.columns)), F.col("specs.w").alias("ws"), F.col("specs.threshold").alias("fs"))
     search = _ChunkSearch(spec.kind, spec.side, spec.strict, refine)
     n, columns = spec.n, spec.kind.columns
 

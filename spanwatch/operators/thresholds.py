@@ -80,4 +80,4 @@ def by_level(thresholds: DataFrame, spec: MonitorSpec) -> DataFrame:
 
 def attach(df: DataFrame, table: DataFrame, on: list[str], keys: tuple[str, ...]) -> DataFrame:
     """Join with a threshold table: broadcast where it has a row per length at most; by shuffle per key."""
-    return df.join(table if keys else F.broadcast(table), on) if on else df.join(F.broadcast(table))
+    return df.join(table if keys else F.broadcast(table), on)

@@ -47,8 +47,8 @@ def misses(direct: DataFrame, found: DataFrame) -> DataFrame:
     """One row: alarms of the direct method that the detector lacks, and the other way round."""
     names = direct.columns
     lost = direct.exceptAll(found.select(names)).agg(F.count("*").alias("misses"))
-    extra = found.select(names).exceptAll(direct).agg(F.count("*").alias("extra"))
-    return lost.join(F.broadcast(extra))
+    extra = found.select(names).exceptAll(direct).agg(F.count("*"))
+    return lost.withColumn("extra", extra.scalar())
 
 
 def update_counts(series: DataFrame, spec: MonitorSpec) -> DataFrame:

@@ -106,8 +106,7 @@ WEIGHTED = Input(_weighted, f"select t, cast(sum(m) as bigint) as v from (select
 def lineitem_cells(spark: SparkSession, d: str) -> DataFrame:
     """64 x 64 cells of part and supplier numbers; the span of keys is that of the tables at hand."""
     items = read_table(spark, d, "lineitem")
-    span = items.agg((F.max("l_partkey") + 1).alias("np"), (F.max("l_suppkey") + 1).alias("ns"))
-    both = items.select("l_partkey", "l_suppkey").join(F.broadcast(span))
+    both = items.select("l_partkey", "l_suppkey", items.agg(F.max("l_partkey") + 1).scalar().alias("np"), items.agg(F.max("l_suppkey") + 1).scalar().alias("ns"))
     return both.select(F.expr("l_partkey * 64 div np").alias("x"), F.expr("l_suppkey * 64 div ns").alias("y")).groupBy("x", "y").agg(F.count("*").alias("v"))
 
 
