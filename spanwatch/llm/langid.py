@@ -128,8 +128,7 @@ class LanguageModel:
                 moved = table[state[:n] * self.width + classes[begin[:n] + i]]
                 count[:n] += moved >> 30
                 state[:n] = moved & (_MARK - 1)
-            # a strip's first character counts as an extension of the empty phrase: one phrase is open at its end
-            out[:, k] = np.bincount(owner, count + 1, len(texts)).astype(np.int64)
+            out[:, k] = np.bincount(owner, count, len(texts)).astype(np.int64)
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         plain = [normalise(t or "") for t in texts]
