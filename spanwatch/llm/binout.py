@@ -23,10 +23,12 @@ from __future__ import annotations
 
 import os
 import re
+import string
 import struct
 import unicodedata
 import uuid
 import zlib
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -59,9 +61,9 @@ _HEAD = struct.Struct("<4sQQQI")
 class Words:
     """The tokenizer, asked once for each distinct run without ASCII white space.
 
-    The vocabulary's pre-tokens never hold white space, and never join a letter to a full stop or comma
-    after it, so a text's ids are those of such runs, one after another, and those of a run of letters with
-    a stop are those of the letters, then the stop's.  Its lower-casing commutes with that of A-Z.  A run of
+    The vocabulary's pre-tokens never hold white space, and never join a letter to a mark after it, so a
+    text's ids are those of such runs, one after another, and those of letters with marks behind are those of
+    the letters, then the marks'.  Its lower-casing commutes with that of A-Z.  A run of
     normalised lower-case letters is a single pre-token and goes to the library's merges at once; any other
     goes through its whole chain."""
 
@@ -74,12 +76,12 @@ class Words:
         self.merge = self.tokenizer.model.tokenize
         self.kind = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.letters = dict(enumerate(byte_alphabet()))
-        self.stops = {c: self._pack(self.tokenizer.encode(c, add_special_tokens=False).ids) for c in ".,"}
+        self.tails: dict[str, bytes] = {}
         self.cache: dict[bytes, bytes] = {}
         self.older: dict[bytes, bytes] = {}
 
     def _pack(self, ids: list[int]) -> bytes:
-        return struct.pack(f"<{len(ids)}{'H' if self.kind.itemsize == 2 else 'I'}", *ids)
+        return array("H" if self.kind.itemsize == 2 else "I", ids).tobytes()
 
     def _plain(self, run: str) -> bool:
         return run.isalpha() and (run.isascii() or run == run.lower() and unicodedata.is_normalized("NFC", run))
@@ -88,17 +90,25 @@ class Words:
         mapped = run if run.isascii() else run.encode().decode("latin-1").translate(self.letters)
         return self._pack([t.id for t in self.merge(mapped)])
 
+    def _tail(self, marks: str) -> bytes:
+        if (ids := self.tails.get(marks)) is None:
+            if len(self.tails) > CACHE:
+                self.tails.clear()
+            ids = self.tails[marks] = self._pack(self.tokenizer.encode(marks, add_special_tokens=False).ids)
+        return ids
+
     def _learn(self, new: set[bytes]) -> None:
         cache, hard = self.cache, []
         for p in new:
             run = p.decode()
             if self._plain(run):
                 cache[p] = self._letters(run)
-            elif run[-1] in self.stops and self._plain(run[:-1]):
-                base = p[:-1]
+            elif len(word := run.rstrip(string.punctuation)) < len(run) and self._plain(word):
+                marks = run[len(word) :]
+                base = p[: -len(marks)]
                 if (ids := cache.get(base)) is None:
-                    ids = cache[base] = self.older.get(base) or self._letters(run[:-1])
-                cache[p] = ids + self.stops[run[-1]]
+                    ids = cache[base] = self.older.get(base) or self._letters(word)
+                cache[p] = ids + self._tail(marks)
             else:
                 hard.append((p, run))
         for (p, _), e in zip(hard, self.tokenizer.encode_batch_fast([r for _, r in hard], add_special_tokens=False)):
