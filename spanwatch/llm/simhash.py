@@ -33,14 +33,22 @@ from .common import cut
 RADIUS = 4
 SHINGLE = 4
 SPLIT_OVER = 512
+#: For whole groups: the radius up to which pairs are looked at, and the similarity of shingle sets they then need.
+WIDE = 9
+SIMILARITY = 0.8
 BITS = 64
 
 
-def covering_masks(radius: int = RADIUS, step: int = 11) -> list[int]:
-    """The masks, as signed 64-bit integers; ``step`` tells families apart."""
-    n = 2 ** (radius + 1) - 1
-    vectors = [(p * step) % n + 1 for p in range(BITS)]
-    masks = [sum(1 << p for p, m in enumerate(vectors) if (m & v).bit_count() & 1) for v in range(1, n + 1)]
+def covering_masks(radius: int = RADIUS, family: int = 0, parts: int = 1) -> list[int]:
+    """The masks of one of two families, as signed 64-bit integers.
+
+    With several parts each position belongs to one; some part holds at most radius // parts of the differing
+    bits, and its own masks, which select from it alone, cover those: fewer masks, of fewer bits each."""
+    n = 2 ** (radius // parts + 1) - 1
+    size = -(-BITS // parts)
+    place = [(p % parts, p // parts * 11) if family == 0 else (p // size, p % size * 7) for p in range(BITS)]
+    vectors = [(k, i % n + 1) for k, i in place]
+    masks = [sum(1 << p for p, (k, m) in enumerate(vectors) if k == part and (m & v).bit_count() & 1) for part in range(parts) for v in range(1, n + 1)]
     return [m - (1 << BITS) if m >> (BITS - 1) else m for m in masks]
 
 
@@ -61,26 +69,17 @@ def fingerprint(text: bytes | None, shingle: int = SHINGLE) -> int:
     return int(np.packbits(ones * 2 > len(h), bitorder="little").view(np.uint64)[0])
 
 
-def with_fingerprint(docs: DataFrame, text: str = "text", shingle: int = SHINGLE) -> DataFrame:
-    """Rows (row, fp): every input row as a struct, and its fingerprint as a signed long."""
-    packed = docs.select(F.struct("*").alias("row"), F.col(text).cast("binary").alias("body"))
-    kind = packed.schema["row"].dataType
-
-    def run(batches):
-        for b in batches:
-            fps = np.array([fingerprint(t, shingle) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps)], ["row", "fp"])
-
-    return packed.mapInArrow(run, f"row {kind.simpleString()}, fp bigint")
-
+def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle: int = SHINGLE) -> DataFrame:
+    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long."""
+    cols = docs.select(*keep, F.col(text).cast("binary").alias("_body"))
 
-def _ids_with_fingerprint(docs: DataFrame, shingle: int) -> DataFrame:
     def run(batches):
         for b in batches:
-            fps = np.array([fingerprint(t, shingle) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps)], ["doc_id", "fp"])
+            fps = np.array([fingerprint(t, shingle) for t in b.column(b.num_columns - 1).to_pylist()], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(fps)], [*b.schema.names[:-1], "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id bigint, fp bigint")
+    kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in cols.schema.fields[:-1])
+    return cols.mapInArrow(run, f"{kinds}fp bigint")
 
 
 def _keys(fp: Column, masks: list[int], *within: Column) -> Column:
@@ -89,33 +88,45 @@ def _keys(fp: Column, masks: list[int], *within: Column) -> Column:
 
 def spanning_links(members: list[int], radius: int = RADIUS) -> list[tuple[int, int]]:
     """Links that join exactly those members of a bucket that chains of links within it join."""
-    if len(members) == 2:
-        a, b = members
-        return [(a, b)] if ((a ^ b) & (2**BITS - 1)).bit_count() <= radius else []
-    left, out = np.array(sorted(set(members)), np.int64), []
-    while len(left):
-        reached, left = [left[0]], left[1:]
-        while reached and len(left):
+    whole = 2**BITS - 1
+    if len(members) <= 12:
+        left, out = list(members), []
+        while left:
+            reached = [left.pop()]
+            while reached and left:
+                at = reached.pop()
+                near = [x for x in left if ((at ^ x) & whole).bit_count() <= radius]
+                if near:
+                    out += [(at, x) for x in near]
+                    reached += near
+                    left = [x for x in left if x not in near]
+        return out
+    rest, out = np.array(sorted(set(members)), np.int64), []
+    while len(rest):
+        reached, rest = [rest[0]], rest[1:]
+        while reached and len(rest):
             at = reached.pop()
-            near = np.bitwise_count((left ^ at).view(np.uint64)) <= radius
-            out += [(int(at), int(x)) for x in left[near]]
-            reached.extend(left[near])
-            left = left[~near]
+            near = np.bitwise_count((rest ^ at).view(np.uint64)) <= radius
+            if near.any():
+                out += [(int(at), int(x)) for x in rest[near]]
+                reached.extend(rest[near])
+                rest = rest[~near]
     return out
 
 
-def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER) -> DataFrame:
-    """Rows (a, b): links between distinct fingerprints ``fp``, enough to span every component."""
-    first = fps.select("fp", _keys(F.col("fp"), covering_masks(radius)).alias("key"))
+def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, parts: int = 1, tiers: tuple[int, ...] = ()) -> DataFrame:
+    """Rows (a, b): links between distinct fingerprints ``fp``, enough to span every component, at ``radius`` and
+    at each smaller radius in ``tiers``."""
+    first = fps.select("fp", _keys(F.col("fp"), covering_masks(radius, 0, parts)).alias("key"))
     shared = cut(first.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
     small = first.join(shared.where(F.col("n") <= split_over).select("key"), "key")
     large = first.join(shared.where(F.col("n") > split_over).select("key"), "key")
-    large = large.select("fp", _keys(F.col("fp"), covering_masks(radius, step=7), F.col("key")).alias("key"))
+    large = large.select("fp", _keys(F.col("fp"), covering_masks(radius, 1, parts), F.col("key")).alias("key"))
     buckets = small.select("key", "fp").union(large.select("key", "fp")).groupBy("key").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
 
     def run(batches):
         for batch in batches:
-            found = [x for members in batch.column(0).to_pylist() for x in spanning_links(members, radius)]
+            found = [x for members in batch.column(0).to_pylist() for r in (*tiers, radius) for x in spanning_links(members, r)]
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], ["a", "b"])
 
     found = buckets.select("fps").mapInArrow(run, "a bigint, b bigint")
@@ -141,26 +152,67 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def _component_of(fps: DataFrame, radius: int, split_over: int) -> DataFrame:
-    """Rows (fp, root fingerprint, component_id) for distinct fingerprints, from rows (doc_id, fp)."""
+    """Rows (fp, component_id) for distinct fingerprints, from rows (doc_id, fp)."""
     each = fps.groupBy("fp").agg(F.min("doc_id").alias("least_id"))
     roots = components(links(each.select("fp"), radius, split_over))
     linked = each.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
     named = linked.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    return cut(linked.join(named, "root").select("fp", "root", "component_id"))
+    return cut(linked.join(named, "root").select("fp", "component_id"))
 
 
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, shingle: int = SHINGLE) -> DataFrame:
     """One row per document: doc_id, fingerprint (16 hexadecimal digits), component_id."""
-    fps = cut(_ids_with_fingerprint(docs, shingle))
+    fps = cut(with_fingerprint(docs, F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle))
     named = _component_of(fps, radius, split_over)
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, shingle: int = SHINGLE) -> DataFrame:
-    """The rows of ``docs`` without near duplicates: of each component the row with the least doc_id stays
-    (nulls last; among repeated ids the least text hash, then any of equal rows)."""
-    fps = cut(_ids_with_fingerprint(docs, shingle))
-    named = _component_of(fps, radius, split_over)
-    rows = with_fingerprint(docs, shingle=shingle).join(named.select("fp", "root"), "fp")
-    first = Window.partitionBy("root").orderBy(F.col("row.doc_id").asc_nulls_last(), F.xxhash64("row.text"))
-    return rows.withColumn("place", F.row_number().over(first)).where("place = 1").select("row.*")
+def _similar(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """Those pairs (a, b) of fingerprints whose texts' shingle sets have at least that Jaccard similarity."""
+    both = pairs.join(texts.select(F.col("fp").alias("a"), F.col("body").alias("x")), "a").join(texts.select(F.col("fp").alias("b"), F.col("body").alias("y")), "b")
+
+    def shingles(text: bytes | None) -> set[bytes]:
+        w = (text or b"").lower().split()
+        return {b" ".join(w[i : i + shingle]) for i in range(max(1, len(w) - shingle + 1))}
+
+    def run(batches):
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
+                s, t = shingles(x), shingles(y)
+                keep.append(len(s & t) >= similarity * len(s | t))
+            yield pa.RecordBatch.from_arrays([batch.column(i).filter(pa.array(keep)) for i in (0, 1)], ["a", "b"])
+
+    return both.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
+
+
+def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER) -> DataFrame:
+    """Rows (key, fp, root, doc_id): each row's key (a hash of id and text), fingerprint and near-duplicate group.
+
+    Links within ``radius`` hold as they are.  Links between that and ``wide`` (masks of two halves) join two of
+    the groups so far only if the texts that carry them are similar enough, one pair for each two groups."""
+    key = F.xxhash64("doc_id", "text")
+    fps = cut(with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle))
+    each = cut(fps.groupBy("fp").agg(F.min("key").alias("key")))
+    edges = cut(links(each.select("fp"), wide, split_over, 2, (radius,)))
+    close = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
+    strong = edges.where(close)
+    roots = cut(components(strong))
+    of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
+    weak = edges.where(~close).join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", F.coalesce("ra", "a").alias("ra"), F.coalesce("rb", "b").alias("rb")).where("ra <> rb")
+    asked = cut(weak.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
+    wanted = asked.select(F.col("a").alias("fp")).union(asked.select(F.col("b").alias("fp"))).distinct().join(each, "fp")
+    texts = docs.select(key.alias("key"), F.col("text").cast("binary").alias("body")).join(wanted, "key").groupBy("fp").agg(F.first("body").alias("body"))
+    final = components(strong.union(cut(_similar(asked, texts, shingle, similarity))))
+    rooted = each.select("fp").join(final.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"))
+    return fps.join(rooted, "fp").select("key", "fp", "root", "doc_id")
+
+
+def keep_one(docs: DataFrame, shingle: int = SHINGLE, similarity: float = SIMILARITY, radius: int = RADIUS, wide: int = WIDE) -> DataFrame:
+    """The rows of ``docs`` without near duplicates: of each group the row with the least doc_id stays (nulls
+    last; among repeated ids the least hash of id and text, then any of equal rows)."""
+    named = groups(docs, shingle, similarity, radius, wide)
+    first = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("x")).select("x.key")
+    rows = docs.select(F.struct("*").alias("row"), F.xxhash64("doc_id", "text").alias("key")).join(first, "key", "left_semi")
+    place = F.row_number().over(Window.partitionBy("key").orderBy("key"))
+    return rows.withColumn("place", place).where("place = 1").select("row.*")

@@ -78,14 +78,15 @@ def brute_components(pairs, radius=4):
     return [(d, f"{f:016x}", least.get(find(i))) for i, (d, f) in enumerate(pairs)]
 
 
-def test_masks_cover_every_pair_within_the_radius():
-    masks = [m & (2**64 - 1) for step in (11, 7) for m in simhash.covering_masks(4, step)]
+@pytest.mark.parametrize("radius,parts,count", [(4, 1, 31), (9, 2, 62), (14, 3, 93)])
+def test_masks_cover_every_pair_within_the_radius(radius, parts, count):
     rng = random.Random(1)
-    for family in (masks[:31], masks[31:]):
-        assert len(set(family)) == 31
-        for _ in range(5_000):
-            d = sum(1 << b for b in rng.sample(range(64), 4))
-            assert any(m & d == 0 for m in family)
+    for family in (0, 1):
+        masks = [m & (2**64 - 1) for m in simhash.covering_masks(radius, family, parts)]
+        assert len(masks) == count == len(set(masks))
+        for _ in range(3_000):
+            d = sum(1 << b for b in rng.sample(range(64), radius))
+            assert any(m & d == 0 for m in masks)
 
 
 def test_simhash_equals_brute_force(spark, awkward, empty):
@@ -112,11 +113,71 @@ def test_links_through_split_buckets_and_chains(spark):
         assert [named[f] for _, f in pairs] == [c for _, _, c in brute_components(pairs)]
 
 
-def test_one_document_of_a_group_stays(spark, awkward):
-    got = sorted((r.doc_id for r in simhash.keep_one(awkward).collect()), key=str)
-    assert simhash.keep_one(awkward).columns == awkward.columns
+def jaccard(x, y, k=5):
+    def shingles(t):
+        w = (t or "").lower().split()
+        return {" ".join(w[i : i + k]) for i in range(max(1, len(w) - k + 1))}
+
+    return len(shingles(x) & shingles(y)) / len(shingles(x) | shingles(y))
+
+
+def test_one_document_of_a_group_stays(spark, awkward, empty):
+    out = simhash.keep_one(awkward)
+    got = sorted((r.doc_id for r in out.collect()), key=str)
+    assert out.columns == awkward.columns
     assert got.count(6) == 0 and got.count(1) == 1 and got.count(2) == 1 and 3 not in got and 4 not in got
-    assert len(got) == len({c for _, _, c in brute_components([(r[0], brute_fingerprint(r[1])) for r in AWKWARD])})
+    assert got == sorted((c for c in {c for _, _, c in brute_components([(r[0], brute_fingerprint(r[1])) for r in AWKWARD])}), key=str)
+    assert simhash.keep_one(empty).count() == 0
+
+
+def test_near_copies_go_and_others_stay(spark):
+    rng = random.Random(14)
+    words = [f"w{i}" for i in range(3_000)]
+    rows, source = [], {}
+    for i in range(60):
+        base = rng.choices(words, k=400)
+        rows.append((i, " ".join(base), "en", "a"))
+        for j, edits in enumerate((0, 1, 3, 5, 60)):
+            t = list(base)
+            for at in rng.sample(range(400), edits):
+                t[at] = rng.choice(words)
+            rows.append((1_000 + 10 * i + j, " ".join(t), "en", "b"))
+            source[1_000 + 10 * i + j] = i
+    text = {r[0]: r[1] for r in rows}
+    kept = {r.doc_id for r in simhash.keep_one(docs_of(spark, rows), shingle=5).collect()}
+    assert set(range(60)) <= kept
+    near = [d for d, s in source.items() if jaccard(text[d], text[s]) >= 0.9]
+    far = [d for d, s in source.items() if jaccard(text[d], text[s]) < 0.6]
+    assert len(far) == 60 and set(far) <= kept
+    assert len(near) >= 180 and sum(d in kept for d in near) <= 0.05 * len(near)
+
+
+def test_wide_links_equal_brute_force(spark):
+    rng = random.Random(15)
+    fps = set()
+    for _ in range(80):
+        f = rng.getrandbits(64)
+        fps.add(f)
+        for _ in range(4):
+            f ^= sum(1 << b for b in rng.sample(range(64), rng.randint(1, 11)))
+            fps.add(f)
+    fps = sorted(fps)
+    df = spark.createDataFrame([(f - (1 << 64) if f >> 63 else f,) for f in fps], "fp bigint")
+    for split_over in (3, 512):
+        found = [(r.a & (2**64 - 1), r.b & (2**64 - 1)) for r in simhash.links(df, 9, split_over, 2, (4,)).collect()]
+        for radius in (4, 9):
+            root = {f: f for f in fps}
+
+            def find(x):
+                while root[x] != x:
+                    x = root[x]
+                return x
+
+            for a, b in found:
+                if (a ^ b).bit_count() <= radius:
+                    root[max(find(a), find(b))] = min(find(a), find(b))
+            assert all((a ^ b).bit_count() <= 9 for a, b in found)
+            assert [find(f) for f in fps] == [fps[c] for _, _, c in brute_components(list(enumerate(fps)), radius)]
 
 
 # 1: personal data.
