@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -32,12 +34,14 @@ def landmark_running(series: DataFrame, first: int, chunk_bits: int = 16) -> Dat
 
 def damped(series: DataFrame, p: float, chunk_bits: int = 10) -> DataFrame:
     """Damped average after each unit that has a value: t, damped.  A new value weighs 1 - p, the average so
-    far p; the first value starts it.  Chunks fold to affine pairs, which combine over chunks."""
+    far p; the first value starts it.  Chunks fold to affine pairs, which combine over chunks; only so many
+    chunks back as still weigh more than rounding, whatever the length of the series."""
+    depth = math.ceil(math.log(1e-18) / math.log(p))
     rows = series.select("t", F.col("v").cast("double").alias("v"), F.shiftright("t", chunk_bits).alias("chunk"))
     held = rows.groupBy("chunk").agg(F.sort_array(F.collect_list(F.struct("t", "v"))).alias("e"))
     step = lambda acc, x: F.lit(p) * acc + F.lit(1 - p) * x["v"]
     pairs = held.select("chunk", "e", F.pow(F.lit(p), F.size("e").cast("double")).alias("scale"), F.aggregate("e", F.lit(0.0), step).alias("shift"), F.col("e")[0]["v"].alias("first"))
-    before = Window.orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
+    before = Window.orderBy("chunk").rowsBetween(-depth, -1)
     history = F.collect_list(F.struct("scale", "shift")).over(before)
     start = F.first("first").over(Window.orderBy("chunk").rowsBetween(Window.unboundedPreceding, 0))
     seeded = pairs.withColumn("seed", F.aggregate(history, start, lambda acc, x: x["scale"] * acc + x["shift"]))

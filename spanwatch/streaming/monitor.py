@@ -59,14 +59,17 @@ class Monitor(StatefulProcessor):
             for t, v in pdf.groupby("t")["v"].sum().items():
                 old = self.buckets.getValue((int(t),))
                 self.buckets.updateValue((int(t),), ((old[0] if old else 0) + int(v),))
-        out = list(self._advance(key, timerValues))
-        if self.clock.exists() and self.clock.get()[0] < self.n or not self.clock.exists():
-            self.handle.registerTimer(max(timerValues.getCurrentWatermarkInMs(), 0) + self.unit_s * 1000)
-        if out:
-            yield pd.concat(out)
+        yield from list(self._advance(key, timerValues))
+        self._wake(timerValues)
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
-        yield from self._advance(key, timerValues)
+        yield from list(self._advance(key, timerValues))
+        self._wake(timerValues)
+
+    def _wake(self, timers) -> None:
+        """Ask to be called when the watermark has passed another unit, unless the series is at its end."""
+        if not self.clock.exists() or self.clock.get()[0] < self.n:
+            self.handle.registerTimer(max(timers.getCurrentWatermarkInMs(), 0) + self.unit_s * 1000)
 
     def _advance(self, key, timers) -> Iterator[pd.DataFrame]:
         """Close every unit that the watermark has passed."""
