@@ -4,9 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Callable, Iterator
 
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -53,20 +51,3 @@ def in_train(doc_id: Column | str) -> Column:
     """Rows whose labels may be learnt from: crc32 of the id as text, modulo 4, isn't 2 (a null id counts as empty)."""
     c = F.col(doc_id) if isinstance(doc_id, str) else doc_id
     return (F.crc32(F.coalesce(c.cast("string"), F.lit("")).cast("binary")) % 4) != 2
-
-
-def per_batch(f: Callable[[pa.RecordBatch], pa.RecordBatch]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """A mapInArrow function that turns each batch into one."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield f(b)
-
-    return run
-
-
-def spread(df: DataFrame, *columns: str) -> DataFrame:
-    """Rows dealt evenly where the input comes in fewer pieces than there are cores."""
-    spark = df.sparkSession
-    n = spark.sparkContext.defaultParallelism
-    return df.repartition(n, *columns) if df.rdd.getNumPartitions() < n else df

@@ -158,17 +158,15 @@ def normalise(text: str) -> str:
 
 def fit(docs: DataFrame, text: str = "text", lang: str = "lang", sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> LanguageModel:
     """Learn from all rows of ``docs`` that have a label and a text."""
-    rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.substring(F.col(text), 1, sample_chars).alias("text"), F.xxhash64(text).alias("h"))
+    rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.substring(F.col(text), 1, sample_chars // sample_docs).alias("text"), F.xxhash64(text).alias("h"))
     place = F.row_number().over(Window.partitionBy("lang").orderBy("h", "text"))
-    kept = rows.select("lang", "h", "text", place.alias("place")).where(F.col("place") <= sample_docs)
-    langs = sorted(r.lang for r in kept.select("lang").distinct().collect())
+    got = sorted(map(tuple, rows.withColumn("place", place).where(F.col("place") <= sample_docs).select("lang", "h", "text").collect()))
+    langs = sorted({k for k, _, _ in got})
     share = sample_chars // max(1, len(langs))
-    per_doc = max(1, share // 16)
-    got = kept.select("lang", "h", F.substring("text", 1, per_doc).alias("text")).orderBy("lang", "h").collect()
     samples = {k: "" for k in langs}
-    for r in got:
-        if len(samples[r.lang]) < share and has_letter(r.text):
-            samples[r.lang] = (samples[r.lang] + " " + normalise(r.text))[:share]
+    for k, _, t in got:
+        if len(samples[k]) < share and has_letter(t):
+            samples[k] = (samples[k] + " " + normalise(t))[:share]
     langs = [k for k in langs if has_letter(samples[k])]
     return LanguageModel(langs, [samples[k] for k in langs])
 

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_train
+from .common import in_train, stored
 
 SAMPLE = 20_000
 NEIGHBOURS = 15
@@ -153,8 +153,6 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, least_excess:
             rows = [sorted(Counter(words(t or "")).items()) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array([[w for w, _ in r] for r in rows], pa.list_(pa.binary())), pa.array([[n for _, n in r] for r in rows], pa.list_(pa.int64()))], ["doc_id", "toxic", "words", "counts"])
 
-    from .common import stored
-
     bags = stored(texts.select("doc_id", "text", "toxic").mapInArrow(run, "doc_id bigint, toxic int, words array<binary>, counts array<bigint>"), "bags")
     n, bad = bags.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
     if not n:
