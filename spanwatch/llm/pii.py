@@ -224,25 +224,29 @@ def extract(docs: DataFrame, **how) -> DataFrame:
 
 
 def redact(docs: DataFrame, **how) -> DataFrame:
-    """The rows of ``docs`` with every span of the text replaced by its kind in brackets."""
+    """The rows of ``docs`` with every span of the text replaced by its kind in brackets; spans that overlap
+    become one, named after the first."""
     scanned = stored(_scan(docs), "pii")
     spans = _spans(docs, scanned, **how).where((F.size("base") > 0) | (F.size("added") > 0)).select("key", "base", "added").dropDuplicates(["key"])
-    joined = docs.select(F.struct("*").alias("row"), _key().alias("key")).join(spans, "key", "left").select("row", F.col("row.text").alias("body"), "base", "added")
-    kind = joined.schema["row"].dataType
 
     def run(batches):
         for b in batches:
-            texts = []
-            for t, base, added in zip(*(b.column(i).to_pylist() for i in (1, 2, 3))):
-                if base or added:
-                    out, at = [], 0
-                    for s, k, e in _merge(base or [], added or []):
-                        if s >= at:
-                            out += [t[at:s], f"[{KINDS[k].upper()}]"]
-                        at = max(at, e)
-                    t = "".join([*out, t[at:]])
-                texts.append(t)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.string())], ["row", "body"])
-
-    changed = joined.mapInArrow(run, f"row {kind.simpleString()}, body string")
-    return changed.select(*(F.col("body").alias("text") if c == "text" else F.col("row").getField(c).alias(c) for c in docs.columns))
+            out = []
+            for base, added in zip(b.column(1).to_pylist(), b.column(2).to_pylist()):
+                cuts: list[dict] = []
+                for s, k, e in _merge(base, added):
+                    if cuts and s < cuts[-1]["e"]:
+                        cuts[-1]["e"] = max(cuts[-1]["e"], e)
+                    else:
+                        cuts.append({"s": s, "e": e, "tag": f"[{KINDS[k].upper()}]"})
+                out.append(cuts)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, kind)], ["key", "cuts"])
+
+    kind = pa.list_(pa.struct([("s", pa.int32()), ("e", pa.int32()), ("tag", pa.string())]))
+    cuts = spans.mapInArrow(run, "key bigint, cuts array<struct<s:int,e:int,tag:string>>")
+    joined = docs.select(F.struct("*").alias("row"), _key().alias("key")).join(cuts, "key", "left").select("row", F.col("row.text").alias("body"), "cuts")
+    until = lambda i: F.when(i == 0, F.lit(0)).otherwise(F.get("cuts", i - 1)["e"])
+    pieces = F.transform("cuts", lambda x, i: F.concat(F.substring(F.col("body"), until(i) + 1, x["s"] - until(i)), x["tag"]))
+    rest = F.substring(F.col("body"), F.element_at("cuts", -1)["e"] + 1, F.length("body"))
+    text = F.when(F.col("cuts").isNull(), F.col("body")).otherwise(F.concat(F.array_join(pieces, ""), rest))
+    return joined.select(*(text.alias("text") if c == "text" else F.col("row").getField(c).alias(c) for c in docs.columns))

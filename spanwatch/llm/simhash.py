@@ -187,13 +187,14 @@ def _similar(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float
 
 
 def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER) -> DataFrame:
-    """Rows (key, fp, root, doc_id): each row's key (a hash of id and text), fingerprint and near-duplicate group.
+    """Rows (fp, first, root) for distinct fingerprints: the row that stands for it, as a struct whose order
+    prefers the least doc_id (then the least key, a hash of id and text), and the near-duplicate group.
 
     Links within ``radius`` hold as they are.  Links between that and ``wide`` (masks of two halves) join two of
     the groups so far only if the texts that carry them are similar enough, one pair for each two groups."""
-    key = F.xxhash64("doc_id", "text")
-    fps = cut(with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle))
-    each = cut(fps.groupBy("fp").agg(F.min("key").alias("key")))
+    key = _row_key()
+    fps = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle)
+    each = cut(fps.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
     edges = cut(links(each.select("fp"), wide, split_over, 2, (radius,)))
     close = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
     strong = edges.where(close)
@@ -201,18 +202,20 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
     weak = edges.where(~close).join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", F.coalesce("ra", "a").alias("ra"), F.coalesce("rb", "b").alias("rb")).where("ra <> rb")
     asked = cut(weak.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
-    wanted = asked.select(F.col("a").alias("fp")).union(asked.select(F.col("b").alias("fp"))).distinct().join(each, "fp")
+    wanted = asked.select(F.col("a").alias("fp")).union(asked.select(F.col("b").alias("fp"))).distinct().join(each, "fp").select("fp", "first.key")
     texts = docs.select(key.alias("key"), F.col("text").cast("binary").alias("body")).join(wanted, "key").groupBy("fp").agg(F.first("body").alias("body"))
     final = components(strong.union(cut(_similar(asked, texts, shingle, similarity))))
-    rooted = each.select("fp").join(final.withColumnRenamed("node", "fp"), "fp", "left").select("fp", F.coalesce("root", "fp").alias("root"))
-    return fps.join(rooted, "fp").select("key", "fp", "root", "doc_id")
+    return each.join(final.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
+
+
+def _row_key() -> Column:
+    return F.xxhash64("doc_id", "text")
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE, similarity: float = SIMILARITY, radius: int = RADIUS, wide: int = WIDE) -> DataFrame:
     """The rows of ``docs`` without near duplicates: of each group the row with the least doc_id stays (nulls
     last; among repeated ids the least hash of id and text, then any of equal rows)."""
-    named = groups(docs, shingle, similarity, radius, wide)
-    first = named.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("x")).select("x.key")
-    rows = docs.select(F.struct("*").alias("row"), F.xxhash64("doc_id", "text").alias("key")).join(first, "key", "left_semi")
+    stays = cut(groups(docs, shingle, similarity, radius, wide).groupBy("root").agg(F.min("first").alias("x")).select("x.key"))
+    rows = docs.select(F.struct("*").alias("row"), _row_key().alias("key")).join(stays, "key", "left_semi")
     place = F.row_number().over(Window.partitionBy("key").orderBy("key"))
     return rows.withColumn("place", place).where("place = 1").select("row.*")
