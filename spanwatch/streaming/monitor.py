@@ -12,21 +12,25 @@ dropped.  They differ in what they touch for each unit, which the counters show:
 
 The native form has no Python state: a hopping window of size 2^(i+1) and step 2^i for each level is the
 overlapping pyramid; append mode gives each window once, complete (lazy), and update mode gives it while it
-grows (eager).  What passes its level's threshold goes to the detail search with its buckets.
+grows (eager).  native_alarms() sends what passes its level's threshold to the detail search.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
 from spanwatch.functions.windows import half_exponent, levels_for
+from spanwatch.operators.search import detect, screen
+from spanwatch.operators.thresholds import by_level, fixed_thresholds
+from spanwatch.plans.spec import MonitorSpec
 
 ALARM = "key string, w bigint, t_start bigint, agg bigint, threshold bigint, reported bigint, updates bigint"
 
@@ -155,6 +159,38 @@ def level_stream(events: DataFrame, level: int, unit_s: int, measure: str | None
     return events.groupBy(F.window("ts", size, step)).agg(v.cast("long").alias("v")).select(F.lit(level).alias("lvl"), F.col("window.start").alias("start"), F.col("window.end").alias("end"), "v")
 
 
+def native_alarms(events: DataFrame, buckets: Callable[[int, int], DataFrame], thresholds: dict[int, int], n: int, unit_s: int, origin: str, sink: str, checkpoint: str, measure: str | None = None) -> StreamingQuery:
+    """Start the lazy form without Python state: one hopping aggregation per level, in append mode.
+
+    Each micro-batch holds the pyramid windows that became complete.  Those that reach their level's threshold
+    go to the detail search over the stored buckets of their span (``buckets(first, last)`` gives those units);
+    an alarm is kept where its owner is among them, so it is reported once.  A repeated batch overwrites its own
+    folder of the sink.  Only the span of a batch's hits, two numbers, comes to the driver."""
+    spark = events.sparkSession
+    spec = MonitorSpec("sum", tuple(thresholds), n)
+    levels = levels_for(list(thresholds))
+    streams = [level_stream(events, lvl, unit_s, measure) for lvl in levels]
+    pyramid = reduce(DataFrame.unionByName, streams)
+    table = fixed_thresholds(spark, thresholds)
+    own_level = F.element_at(F.create_map(*(x for w in spec.windows for x in (F.lit(w).cast("long"), F.lit(half_exponent(w) + 1)))), F.col("w"))
+
+    def check(batch: DataFrame, number: int) -> None:
+        since = F.unix_seconds("start") - F.unix_seconds(F.lit(origin).cast("timestamp"))
+        complete = batch.select("lvl", "v", F.floor(since / (F.expr("shiftleft(1L, lvl - 1)") * unit_s)).alias("j")).where("j >= 0")
+        hits = screen(complete, by_level(table, spec), spec).select("lvl", "j").persist()
+        try:
+            half = F.expr("shiftleft(1L, lvl - 1)")
+            span = hits.agg(F.min(F.col("j") * half).alias("first"), F.max((F.col("j") + 2) * half).alias("last")).first()
+            if span["first"] is not None:
+                found = detect(buckets(span["first"], min(span["last"], n)), table, spec)
+                owned = found.withColumn("lvl", own_level).withColumn("j", F.expr("shiftright(t_start, lvl - 1)")).join(hits, ["lvl", "j"], "left_semi")
+                owned.select("w", "t_start", "agg", "threshold").write.mode("overwrite").parquet(f"{sink}/batch={number}")
+        finally:
+            hits.unpersist()
+
+    return pyramid.writeStream.foreachBatch(check).outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def run_to_end(stream: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
     """Run over what the source has, then give the sink's rows (for finite replays)."""
     spark = stream.sparkSession

@@ -19,6 +19,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
+ALARMS = "w bigint, t_start bigint, agg bigint, threshold bigint"
 UNIT_S = 600
 N = 4_320
 FIXED = {1: 8, 3: 15, 6: 25, 12: 42, 24: 75}
@@ -62,6 +63,18 @@ for _form in ("direct", "online", "batch"):
     QUERIES[f"stream_{_form}"] = _stateful(_form)
     SQL[f"stream_{_form}"] = _DIRECT
 
+def _native_alarms(spark: SparkSession, d: str) -> DataFrame:
+    top = _folder(spark)
+    stream = replay(spark, d, top)
+    stored = COUNT_10M.make(spark, d)
+    spark.createDataFrame([], ALARMS).write.parquet(f"{top}/alarms/batch=-1")  # the sink exists even without alarms
+    M.native_alarms(stream, lambda first, last: stored.where((F.col("t") >= first) & (F.col("t") < last)), FIXED, N, UNIT_S, I.EVENTS_ORIGIN, f"{top}/alarms", f"{top}/state").awaitTermination()
+    return spark.read.schema(ALARMS).parquet(f"{top}/alarms").select("w", "t_start", "agg", "threshold")
+
+
+QUERIES["stream_native"] = _native_alarms
+SQL["stream_native"] = _DIRECT
+
 LEVEL = 4
 
 
