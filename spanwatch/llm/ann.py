@@ -24,7 +24,6 @@ stays (least vector); null ids take no part; an empty table gives no rows; furth
 
 from __future__ import annotations
 
-import math
 
 import numpy as np
 import pyarrow as pa
