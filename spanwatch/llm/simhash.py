@@ -20,6 +20,7 @@ empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+from array import array
 from itertools import accumulate
 
 import numpy as np
@@ -33,6 +34,8 @@ from .common import cut
 RADIUS = 4
 SHINGLE = 4
 SPLIT_OVER = 512
+#: Links that a task holds before it hands them on.
+OUT_LINKS = 1 << 16
 #: For whole groups: the radius up to which pairs are looked at, and the similarity of shingle sets they then need.
 WIDE = 9
 SIMILARITY = 0.8
@@ -86,31 +89,41 @@ def _keys(fp: Column, masks: list[int], *within: Column) -> Column:
     return F.explode(F.array(*(F.xxhash64(*within, F.lit(i), fp.bitwiseAND(F.lit(m))) for i, m in enumerate(masks))))
 
 
-def spanning_links(members: list[int], radius: int = RADIUS) -> list[tuple[int, int]]:
-    """Links that join exactly those members of a bucket that chains of links within it join."""
-    whole = 2**BITS - 1
-    if len(members) <= 12:
-        left, out = list(members), []
-        while left:
-            reached = [left.pop()]
-            while reached and left:
-                at = reached.pop()
-                near = [x for x in left if ((at ^ x) & whole).bit_count() <= radius]
-                if near:
-                    out += [(at, x) for x in near]
-                    reached += near
-                    left = [x for x in left if x not in near]
-        return out
-    rest, out = np.array(sorted(set(members)), np.int64), []
-    while len(rest):
+def spanning_links(members: np.ndarray, radius: int = RADIUS, beyond: int = -1) -> tuple[np.ndarray, np.ndarray]:
+    """Links (a, b) that join exactly those members of a bucket that chains of links within it join; without those
+    of ``beyond`` or fewer bits, which a pass at that radius has joined already."""
+    rest = np.unique(members)
+    a, b = [], []
+    while len(rest) > 1:
         reached, rest = [rest[0]], rest[1:]
         while reached and len(rest):
             at = reached.pop()
-            near = np.bitwise_count((rest ^ at).view(np.uint64)) <= radius
+            bits = np.bitwise_count((rest ^ at).view(np.uint64))
+            near = bits <= radius
             if near.any():
-                out += [(int(at), int(x)) for x in rest[near]]
-                reached.extend(rest[near])
+                new = rest[near]
+                told = new[bits[near] > beyond]
+                a.append(np.full(len(told), at))
+                b.append(told)
+                reached.extend(new)
                 rest = rest[~near]
+    none = np.zeros(0, np.int64)
+    return np.concatenate(a) if a else none, np.concatenate(b) if b else none
+
+
+def _few_links(members: list[int], radius: int, beyond: int) -> list[tuple[int, int]]:
+    """As spanning_links(), for a handful."""
+    whole = 2**BITS - 1
+    left, out = list(members), []
+    while len(left) > 1:
+        reached = [left.pop()]
+        while reached and left:
+            at = reached.pop()
+            bits = {x: ((at ^ x) & whole).bit_count() for x in left}
+            if near := [x for x in left if bits[x] <= radius]:
+                out += [(at, x) for x in near if bits[x] > beyond]
+                reached += near
+                left = [x for x in left if bits[x] > radius]
     return out
 
 
@@ -124,10 +137,32 @@ def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, pa
     large = large.select("fp", _keys(F.col("fp"), covering_masks(radius, 1, parts), F.col("key")).alias("key"))
     buckets = small.select("key", "fp").union(large.select("key", "fp")).groupBy("key").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
 
+    passes = list(zip((*tiers, radius), (-1, *tiers)))
+
     def run(batches):
+        a, b = array("q"), array("q")
+
+        def told():
+            out = pa.RecordBatch.from_arrays([pa.array(np.array(x, np.int64)) for x in (a, b)], ["a", "b"])
+            del a[:], b[:]
+            return out
+
         for batch in batches:
-            found = [x for members in batch.column(0).to_pylist() for r in (*tiers, radius) for x in spanning_links(members, r)]
-            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], ["a", "b"])
+            column = batch.column(0)
+            flat, ends = column.values.to_numpy(), column.offsets.to_numpy()
+            for lo, hi in zip(ends[:-1].tolist(), ends[1:].tolist()):
+                for r, beyond in passes:
+                    if hi - lo <= 12:
+                        for x, y in _few_links(flat[lo:hi].tolist(), r, beyond):
+                            a.append(x)
+                            b.append(y)
+                    else:
+                        x, y = spanning_links(flat[lo:hi], r, beyond)
+                        a.frombytes(x.tobytes())
+                        b.frombytes(y.tobytes())
+                if len(a) >= OUT_LINKS:
+                    yield told()
+        yield told()
 
     found = buckets.select("fps").mapInArrow(run, "a bigint, b bigint")
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
