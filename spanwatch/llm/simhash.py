@@ -114,7 +114,7 @@ def spanning_links(members: np.ndarray, radius: int = RADIUS, beyond: int = -1)
 def _few_links(members: list[int], radius: int, beyond: int) -> list[tuple[int, int]]:
     """As spanning_links(), for a handful."""
     whole = 2**BITS - 1
-    left, out = list(members), []
+    left, out = sorted(members), []
     while len(left) > 1:
         reached = [left.pop()]
         while reached and left:

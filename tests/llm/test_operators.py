@@ -145,6 +145,7 @@ def test_near_copies_go_and_others_stay(spark):
             source[1_000 + 10 * i + j] = i
     text = {r[0]: r[1] for r in rows}
     kept = {r.doc_id for r in simhash.keep_one(docs_of(spark, rows), shingle=5).collect()}
+    assert kept == {r.doc_id for r in simhash.keep_one(docs_of(spark, rows[::-1]).repartition(3), shingle=5).collect()}
     assert set(range(60)) <= kept
     near = [d for d, s in source.items() if jaccard(text[d], text[s]) >= 0.9]
     far = [d for d, s in source.items() if jaccard(text[d], text[s]) < 0.6]
