@@ -72,17 +72,22 @@ def fingerprint(text: bytes | None, shingle: int = SHINGLE) -> int:
     return int(np.packbits(ones * 2 > len(h), bitorder="little").view(np.uint64)[0])
 
 
-def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle: int = SHINGLE) -> DataFrame:
-    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long."""
+def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle: int = SHINGLE, node: bool = False) -> DataFrame:
+    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` also a hash of its
+    words, which tells texts of one fingerprint apart."""
     cols = docs.select(*keep, F.col(text).cast("binary").alias("_body"))
+    more = ["fp", "node"] if node else ["fp"]
 
     def run(batches):
         for b in batches:
-            fps = np.array([fingerprint(t, shingle) for t in b.column(b.num_columns - 1).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(fps)], [*b.schema.names[:-1], "fp"])
+            texts = b.column(b.num_columns - 1).to_pylist()
+            made = [np.array([fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)]
+            if node:
+                made.append(np.array([xxhash.xxh64_intdigest(b" ".join((t or b"").lower().split()), 42) for t in texts], np.uint64).view(np.int64))
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], *map(pa.array, made)], [*b.schema.names[:-1], *more])
 
     kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in cols.schema.fields[:-1])
-    return cols.mapInArrow(run, f"{kinds}fp bigint")
+    return cols.mapInArrow(run, kinds + ", ".join(f"{c} bigint" for c in more))
 
 
 def _keys(fp: Column, masks: list[int], *within: Column) -> Column:
@@ -127,15 +132,20 @@ def _few_links(members: list[int], radius: int, beyond: int) -> list[tuple[int,
     return out
 
 
-def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, parts: int = 1, tiers: tuple[int, ...] = ()) -> DataFrame:
-    """Rows (a, b): links between distinct fingerprints ``fp``, enough to span every component, at ``radius`` and
-    at each smaller radius in ``tiers``."""
-    first = fps.select("fp", _keys(F.col("fp"), covering_masks(radius, 0, parts)).alias("key"))
+def _keyed(rows: DataFrame, radius: int, split_over: int, parts: int) -> DataFrame:
+    """The columns of each row and ``key``: one row for each bucket that its ``fp`` shares with another row."""
+    first = rows.select("*", _keys(F.col("fp"), covering_masks(radius, 0, parts)).alias("key"))
     shared = cut(first.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
     small = first.join(shared.where(F.col("n") <= split_over).select("key"), "key")
     large = first.join(shared.where(F.col("n") > split_over).select("key"), "key")
-    large = large.select("fp", _keys(F.col("fp"), covering_masks(radius, 1, parts), F.col("key")).alias("key"))
-    buckets = small.select("key", "fp").union(large.select("key", "fp")).groupBy("key").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
+    large = large.select(*rows.columns, _keys(F.col("fp"), covering_masks(radius, 1, parts), F.col("key")).alias("key"))
+    return small.select("key", *rows.columns).union(large.select("key", *rows.columns))
+
+
+def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, parts: int = 1, tiers: tuple[int, ...] = ()) -> DataFrame:
+    """Rows (a, b): links between distinct fingerprints ``fp``, enough to span every component, at ``radius`` and
+    at each smaller radius in ``tiers``."""
+    buckets = _keyed(fps.select("fp"), radius, split_over, parts).groupBy("key").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
 
     passes = list(zip((*tiers, radius), (-1, *tiers)))
 
@@ -168,6 +178,34 @@ def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, pa
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
+def open_pairs(nodes: DataFrame, radius: int, split_over: int = SPLIT_OVER, parts: int = 1) -> DataFrame:
+    """Rows (a, b), a < b: all pairs of ``node`` whose ``fp`` differ in at most ``radius`` bits and whose ``root`` differs."""
+    keyed = _keyed(nodes.select("fp", "node", "root"), radius, split_over, parts)
+    sides = F.collect_list("fp").alias("fps"), F.collect_list("node").alias("nodes"), F.collect_list("root").alias("roots")
+    buckets = keyed.groupBy("key").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+
+    def run(batches):
+        for batch in batches:
+            ends = batch.column(0).offsets.to_numpy().tolist()
+            fps, names, roots = (batch.column(i).values.to_numpy() for i in range(3))
+            a, b, held = [], [], 0
+            for lo, hi in zip(ends[:-1], ends[1:]):
+                for i in range(lo, hi - 1):
+                    rest = slice(i + 1, hi)
+                    hit = names[rest][(roots[rest] != roots[i]) & (np.bitwise_count((fps[rest] ^ fps[i]).view(np.uint64)) <= radius)]
+                    if len(hit):
+                        a.append(np.minimum(hit, names[i]))
+                        b.append(np.maximum(hit, names[i]))
+                        held += len(hit)
+                    if held >= OUT_LINKS:
+                        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b)], ["a", "b"])
+                        a, b, held = [], [], 0
+            if held:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b)], ["a", "b"])
+
+    return buckets.select("fps", "nodes", "roots").mapInArrow(run, "a bigint, b bigint").distinct()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Rows (node, root) for each node of the undirected edges (a, b): root is the least node reachable."""
     now = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
@@ -203,8 +241,8 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPL
 
 
 def _similar(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
-    """Those pairs (a, b) of fingerprints whose texts' shingle sets have at least that Jaccard similarity."""
-    both = pairs.join(texts.select(F.col("fp").alias("a"), F.col("body").alias("x")), "a").join(texts.select(F.col("fp").alias("b"), F.col("body").alias("y")), "b")
+    """Those pairs (a, b) of nodes whose texts' shingle sets have at least that Jaccard similarity."""
+    both = pairs.join(texts.select(F.col("node").alias("a"), F.col("body").alias("x")), "a").join(texts.select(F.col("node").alias("b"), F.col("body").alias("y")), "b")
 
     def shingles(text: bytes | None) -> set[bytes]:
         w = (text or b"").lower().split()
@@ -222,25 +260,42 @@ def _similar(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float
 
 
 def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER) -> DataFrame:
-    """Rows (fp, first, root) for distinct fingerprints: the row that stands for it, as a struct whose order
+    """Rows (node, fp, first, root) for distinct texts: the row that stands for it, as a struct whose order
     prefers the least doc_id (then the least key, a hash of id and text), and the near-duplicate group.
 
-    Links within ``radius`` hold as they are.  Links between that and ``wide`` (masks of two halves) join two of
-    the groups so far only if the texts that carry them are similar enough, one pair for each two groups."""
+    Two texts link when their fingerprints differ in at most ``wide`` bits (masks of two halves) and their shingle
+    sets are similar enough; groups are the components of all such links.  Two rounds ask a few pairs that tell much:
+    for each fingerprint one neighbour within ``radius``, then of the spanning links one for each two groups so far.
+    The last round asks every other pair within ``wide`` bits of two groups still apart, so no link is missed."""
     key = _row_key()
-    fps = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle)
-    each = cut(fps.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
-    edges = cut(links(each.select("fp"), wide, split_over, 2, (radius,)))
-    close = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
-    strong = edges.where(close)
-    roots = cut(components(strong))
-    of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
-    weak = edges.where(~close).join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", F.coalesce("ra", "a").alias("ra"), F.coalesce("rb", "b").alias("rb")).where("ra <> rb")
-    asked = cut(weak.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
-    wanted = asked.select(F.col("a").alias("fp")).union(asked.select(F.col("b").alias("fp"))).distinct().join(each, "fp").select("fp", "first.key")
-    texts = docs.select(key.alias("key"), F.col("text").cast("binary").alias("body")).join(wanted, "key").groupBy("fp").agg(F.first("body").alias("body"))
-    final = components(strong.union(cut(_similar(asked, texts, shingle, similarity))))
-    return each.join(final.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
+    rows = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle, node=True)
+    each = cut(rows.groupBy("fp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
+    body = docs.select(key.alias("key"), F.col("text").cast("binary").alias("body"))
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(each, "node").select("node", "first.key")
+        texts = body.join(wanted, "key").groupBy("node").agg(F.first("body").alias("body"))
+        return cut(_similar(pairs, texts, shingle, similarity))
+
+    def rooted(found: DataFrame) -> DataFrame:
+        roots = components(found).withColumnRenamed("node", "of")
+        return cut(each.join(roots, F.col("node") == F.col("of"), "left").select("fp", "node", "first", F.coalesce("root", "node").alias("root")))
+
+    stands = cut(each.groupBy("fp").agg(F.min("node").alias("node")))
+    name = lambda c: stands.select(F.col("fp").alias(c), F.col("node").alias(f"n{c}"))
+    edges = links(stands.select("fp"), wide, split_over, 2, (radius,)).withColumn("bits", F.bit_count(F.col("a").bitwiseXOR(F.col("b"))))
+    edges = cut(edges.join(name("a"), "a").join(name("b"), "b").select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b"), "bits"))
+    same = each.join(stands.withColumnRenamed("node", "a"), "fp").where("node <> a").select("a", F.col("node").alias("b"))
+    close = edges.where(F.col("bits") <= radius).groupBy("b").agg(F.min_by("a", F.struct(F.xxhash64("a", "b"), "a")).alias("a")).select("a", "b")
+    asked = cut(close.union(same))
+    found = linked(asked)
+    now = rooted(found)
+    of = lambda c: now.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
+    apart = edges.join(of("a"), "a").join(of("b"), "b").where("ra <> rb").join(asked, ["a", "b"], "left_anti")
+    second = cut(apart.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
+    found, asked = found.union(linked(second)), asked.union(second)
+    rest = cut(open_pairs(rooted(found), wide, split_over, 2).join(asked, ["a", "b"], "left_anti"))
+    return rooted(found.union(linked(rest)))
 
 
 def _row_key() -> Column:

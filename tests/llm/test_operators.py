@@ -181,6 +181,61 @@ def test_wide_links_equal_brute_force(spark):
             assert [find(f) for f in fps] == [fps[c] for _, _, c in brute_components(list(enumerate(fps)), radius)]
 
 
+def root_sets(rows):
+    found = {}
+    for r in rows:
+        found.setdefault(r.root, set()).add(r.first.doc_id)
+    return sorted(map(sorted, found.values()))
+
+
+def brute_groups(texts, k=5, wide=9, similarity=0.8):
+    fps = [brute_fingerprint(t, k) for t in texts]
+    sets = [{tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} for w in (t.split() for t in texts)]
+    root = list(range(len(texts)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for i in range(len(texts)):
+        for j in range(i):
+            if (fps[i] ^ fps[j]).bit_count() <= wide and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]):
+                root[find(i)] = find(j)
+    found = {}
+    for i in range(len(texts)):
+        found.setdefault(find(i), set()).add(i)
+    return sorted(map(sorted, found.values()))
+
+
+def test_hundreds_of_variants_of_one_template_equal_brute_force(spark):
+    rng = random.Random(21)
+    words = [f"w{i}" for i in range(500)]
+    base = rng.choices(words, k=120)
+    texts = []
+    for _ in range(350):
+        t = list(base)
+        for at in rng.sample(range(120), rng.randint(1, 7)):
+            t[at] = rng.choice(words)
+        texts.append(" ".join(t))
+    assert len(set(texts)) == 350
+    docs = docs_of(spark, [(i, t, "en", "a") for i, t in enumerate(texts)])
+    want = brute_groups(texts)
+    assert 1 < len(want) < 350
+    for split_over in (16, 512):
+        assert root_sets(simhash.groups(docs, 5, 0.8, split_over=split_over).collect()) == want
+
+
+def test_close_fingerprints_alone_make_no_duplicates(spark):
+    line = "one line that is said over and over again by all of them "
+    texts = [line * 200 + " ".join(f"{x}{i}" for i in range(20)) for x in "ab"]
+    texts += ["  " + texts[0].upper()]
+    a, b = (brute_fingerprint(t, 5) for t in texts[:2])
+    assert (a ^ b).bit_count() <= 4 and jaccard(texts[0], texts[1]) < 0.8
+    got = simhash.groups(docs_of(spark, [(i, t, "en", "a") for i, t in enumerate(texts)]), 5, 0.8).collect()
+    assert root_sets(got) == [[0], [1]]
+
+
 # 1: personal data.
 EMAIL, IP, CARD, PHONE = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", r"[0-9]([\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]"
 
