@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,7 +18,8 @@ DAYS_ORIGIN = "1995-01-01 00:00:00"
 
 @dataclass(frozen=True)
 class Input:
-    """``sql`` gives (keys..., t, state columns); ``n`` units; ``train``: units to learn from."""
+    """``sql`` gives (keys..., t, state columns); ``n`` units; ``train``: units to learn from.
+    With ``span`` the series is as long as the table at hand needs, ``n`` at least, and learns from all of it."""
 
     make: Callable[[SparkSession, str], DataFrame]
     sql: str
@@ -26,6 +27,14 @@ class Input:
     n: int
     train: int
     keys: tuple[str, ...] = ()
+    span: Callable[[SparkSession, str], int] | None = None
+
+    def over(self, spark: SparkSession, d: str) -> Input:
+        """As it is for the tables in ``d``."""
+        if self.span is None:
+            return self
+        n = max(self.n, self.span(spark, d))
+        return replace(self, n=n, train=n)
 
 
 def _t(ts: str, unit: float, origin: str) -> str:
@@ -83,7 +92,11 @@ def _mentions(spark: SparkSession, d: str) -> DataFrame:
     return words.where(F.col("term").isin(*TERMS)).groupBy("term", "t").agg(F.count("*").alias("v"))
 
 
-MENTIONS = Input(_mentions, f"select term, t, count(*) as v from (select cast(doc_id // 10 as bigint) as t, unnest(regexp_extract_all(lower(text), '[a-z]+')) as term from documents) where term in {TERMS} group by term, t", "count", 100, 100, ("term",))
+def _mentions_span(spark: SparkSession, d: str) -> int:
+    return read_table(spark, d, "documents").agg(F.coalesce(F.expr("max(doc_id) div 10 + 1"), F.lit(0))).first()[0]
+
+
+MENTIONS = Input(_mentions, f"select term, t, count(*) as v from (select cast(doc_id // 10 as bigint) as t, unnest(regexp_extract_all(lower(text), '[a-z]+')) as term from documents) where term in {TERMS} group by term, t", "count", 100, 100, ("term",), _mentions_span)
 
 
 def _planted(spark: SparkSession, d: str) -> DataFrame:

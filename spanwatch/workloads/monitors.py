@@ -38,8 +38,9 @@ def spec_of(i: I.Input, windows, side: str = "upper", strict: bool = False) -> M
 
 def detected(i: I.Input, windows, xi: float, side: str = "upper", strict: bool = False, method=S.detect, **how) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
-        series, spec = i.make(spark, d), spec_of(i, windows, side, strict)
-        return method(series, T.train_thresholds(series, spec, xi, i.train), spec, **how)
+        own = i.over(spark, d)
+        series, spec = own.make(spark, d), spec_of(own, windows, side, strict)
+        return method(series, T.train_thresholds(series, spec, xi, own.train), spec, **how)
 
     return run
 

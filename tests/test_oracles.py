@@ -1,6 +1,7 @@
 """Registered queries against their SQL on the smallest tables (all of them are compared each round; here one of
 each family)."""
 
+import math
 import os
 
 import pytest
@@ -43,3 +44,17 @@ def test_every_query_but_a_few_has_sql():
     without = set(workloads.queries()) - set(workloads.oracle_sql())
     assert without == {"false_alarm_rates", "agg_sketches", "udf_normal_cdf"}
     assert set(workloads.oracle_sql()) <= set(workloads.queries())
+
+
+def test_mentions_cover_the_whole_table(spark, tmp_path):
+    rows = [(i, "the end" if i // 10 % 7 else "no term", "en", "a", 7) for i in range(2_000)] + [(i, "the " * 60, "en", "a", 240) for i in range(2_000, 2_010)]
+    spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint").write.parquet(f"{tmp_path}/documents.parquet")
+    got = workloads.queries()["burst_mentions"](spark, str(tmp_path)).collect()
+    v = [600 if t == 200 else 10 * (t % 7 > 0) for t in range(201)]
+    want = set()
+    for w in range(1, 11):
+        y = [sum(v[t : t + w]) for t in range(201 - w + 1)]
+        mean = sum(y) / len(y)
+        f = math.ceil(mean + 2 * math.sqrt(sum((x - mean) ** 2 for x in y) / (len(y) - 1)))
+        want |= {(w, t, x) for t, x in enumerate(y) if x >= f}
+    assert {(r.w, r.t_start, r.agg) for r in got} == want and max(r.t_start for r in got) == 200
