@@ -9,7 +9,8 @@ entry leads to the state after the next phrase's first character and carries a m
 phrases is one table lookup per character.  Documents are cut in strips of ``STRIP`` characters, each
 beginning a new phrase, and all strips of a batch advance in step.
 
-Fitting takes a bounded sample: at most ``SAMPLE_DOCS`` documents for each language, those of least hash,
+Fitting takes a bounded sample: at most ``SAMPLE_DOCS`` distinct texts for each language, those of least hash
+(copies count once), of each the first ``SAMPLE_CHARS // SAMPLE_DOCS`` characters,
 and ``SAMPLE_CHARS`` characters shared out among all languages, which bounds the tables sent to the
 workers however many rows or languages there are.  Predicting covers every whole text in one map without
 shuffle.
@@ -159,8 +160,9 @@ def normalise(text: str) -> str:
 def fit(docs: DataFrame, text: str = "text", lang: str = "lang", sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> LanguageModel:
     """Learn from all rows of ``docs`` that have a label and a text."""
     rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.substring(F.col(text), 1, sample_chars // sample_docs).alias("text"), F.xxhash64(text).alias("h"))
-    place = F.row_number().over(Window.partitionBy("lang").orderBy("h", "text"))
-    got = sorted(map(tuple, rows.withColumn("place", place).where(F.col("place") <= sample_docs).select("lang", "h", "text").collect()))
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
+    least = rows.select("lang", "h").distinct().withColumn("place", place).where(F.col("place") <= sample_docs).select("lang", "h")
+    got = sorted(map(tuple, rows.join(F.broadcast(least), ["lang", "h"]).groupBy("lang", "h").agg(F.min("text").alias("text")).collect()))
     langs = sorted({k for k, _, _ in got})
     share = sample_chars // max(1, len(langs))
     samples = {k: "" for k in langs}

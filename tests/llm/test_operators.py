@@ -459,6 +459,16 @@ def test_languages_are_told_apart_and_blank_texts_unknown(spark, awkward, empty)
     assert langid.identify(unlabelled).first().lang_pred == "und"
 
 
+def test_copies_take_one_place_in_the_language_sample(spark):
+    texts = [f"text number {chr(97 + i % 26)}{chr(97 + i // 26)} of many" for i in range(100)]
+    h = {r.text: r.h for r in docs_of(spark, [(i, t, "en", "a") for i, t in enumerate(texts)]).select("text", F.xxhash64("text").alias("h")).collect()}
+    first = min(texts, key=h.get)
+    rows = [(i, t, "en", "a") for i, t in enumerate(texts + [first] * 200)]
+    sample = langid.fit(docs_of(spark, rows)).samples[0]
+    assert sample.count(first) == 1
+    assert sum(t in sample for t in texts) == langid.SAMPLE_DOCS
+
+
 # 9: toxicity.
 def test_nearest_examples_are_exact():
     rng = random.Random(9)
