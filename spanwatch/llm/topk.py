@@ -1,11 +1,11 @@
-"""Exact top-k by inner product in three phases under a uniform threshold.
+"""Exact top-k by inner product: two full scans, the second under a threshold from the first.
 
 A vector's components are dealt to ``LISTS`` lists; a candidate's score is the sum of its local scores, one
-in each list.  Phase 1 gathers the best k of every local list and resolves their whole scores; the k-th best
-of those is a cutoff that k candidates reach for certain.  Phase 2 gives each query its cutoff: a candidate
-whose local scores all lie under cutoff / LISTS can't reach it and is passed over.  The rest are bounded by
-their known local scores plus that threshold for each unknown one, and phase 3 resolves exactly those whose
-bound reaches the cutoff.
+in each list.  Both scans multiply every query with every row over all lists, so whole scores are always
+computed.  The first keeps the best k of every local list; the k-th best whole score of those is a cutoff that
+k candidates reach for certain.  The second drops candidates whose known local scores and the threshold
+cutoff / LISTS can't reach it, and those whose whole score lies under it.  The threshold bounds what is handed on,
+not what is multiplied.
 
 Scale: rows are packed in blocks (the slices of all lists for the same candidates lie together), queries in
 blocks as well; every query block meets every block of rows, as the exact answer needs, in one equi-join on
