@@ -60,6 +60,12 @@ def update_counts(series: DataFrame, spec: MonitorSpec) -> DataFrame:
     return series.sparkSession.createDataFrame(rows, "variant string, items bigint, updates bigint")
 
 
+def states_written(series: DataFrame, spec: MonitorSpec) -> DataFrame:
+    """Per level the window states that the pyramid really writes, counted: over a dense series the levels sum to the
+    updates of the batch form beyond one for each item."""
+    return overlap_pyramid(series, levels_for(list(spec.windows)), spec.kind, spec.keys).groupBy("lvl").agg(F.count("*").alias("states"))
+
+
 def report_delay(alarms: DataFrame, spec: MonitorSpec) -> DataFrame:
     """Per length the longest wait of the lazy form, in units, from the end of an alarm's window to the end of the
     pyramid window that owns it, and the bound it stays under."""

@@ -138,3 +138,13 @@ def test_delay_stays_under_its_bound_and_lazy_updates_under_two(spark):
     assert all(r.delay <= 2 * r.bound - r.w for r in K.report_delay(a, spec).collect())
     counts = {r.variant: r.updates for r in K.update_counts(spark.createDataFrame([], "t bigint, v bigint"), spec).collect()}
     assert counts["batch"] <= 3 * 1024 and counts["batch"] < counts["online"] < counts["direct"]
+
+
+def test_states_written_are_counted_by_level(spark):
+    spec = MonitorSpec("sum", (3, 5, 9, 12), n=101)
+    dense = spark.createDataFrame([(t, 1) for t in range(101)], "t bigint, v bigint")
+    got = {r.lvl: r.states for r in K.states_written(dense, spec).collect()}
+    assert got == {lvl: len({t >> lvl - 1 for t in range(101)}) for lvl in got} and len(got) > 1
+    updates = {r.variant: r.updates for r in K.update_counts(dense, spec).collect()}
+    assert sum(got.values()) == updates["batch"] - 101
+    assert sum(r.states for r in K.states_written(dense.where("t < 8"), spec).collect()) < sum(got.values())
