@@ -21,6 +21,7 @@ ordered by a hash of the text; an empty table gives no file and no rows; further
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import string
@@ -49,8 +50,9 @@ KEEP = 0.9
 FILE_IDS = 4_000_000
 #: Blocks packed together.
 PACK_ROWS = 4096
-#: Documents that a partition is meant to hold.
+#: Documents and bytes of text that a partition is meant to hold at most.
 PARTITION_DOCS = 16_384
+PARTITION_BYTES = 48 << 20
 #: Distinct runs that each of a worker's two caches may hold.
 CACHE = 300_000
 #: Documents encoded together.
@@ -58,21 +60,44 @@ TOGETHER = 256
 _HEAD = struct.Struct("<4sQQQI")
 
 
+#: The normaliser, pre-tokeniser and model settings that the shortcuts of Words rest on.
+_NORMALISER = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]}
+_PRE_TOKENISER = {
+    "type": "Sequence",
+    "pretokenizers": [
+        {"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True},
+        {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+    ],
+}
+_MODEL = {"type": "BPE", "dropout": None, "unk_token": None, "continuing_subword_prefix": None, "end_of_word_suffix": "</w>", "fuse_unk": False, "byte_fallback": False, "ignore_merges": False}
+
+
+def splits_at_spaces(path: str) -> bool:
+    """Whether the file's tokenizer is of the kind whose ids are those of a text's runs without white space."""
+    with open(path, encoding="utf-8") as f:
+        made = json.load(f)
+    model = {k: v for k, v in made["model"].items() if k not in ("vocab", "merges")}
+    plain = all(not (t["normalized"] or t["lstrip"] or t["rstrip"] or t["single_word"]) and not set(t["content"]) & set(string.whitespace) for t in made["added_tokens"])
+    return plain and (made["normalizer"], made["pre_tokenizer"], model) == (_NORMALISER, _PRE_TOKENISER, _MODEL) and not any(made[k] for k in ("truncation", "padding", "post_processor"))
+
+
 class Words:
     """The tokenizer, asked once for each distinct run without ASCII white space.
 
-    The vocabulary's pre-tokens never hold white space, and never join a letter to a mark after it, so a
-    text's ids are those of such runs, one after another, and those of letters with marks behind are those of
-    the letters, then the marks'.  Its lower-casing commutes with that of A-Z.  A run of
+    With the pre-tokeniser that splits_at_spaces() knows, tokens never hold white space and never join a letter
+    to a mark after it, so a text's ids are those of such runs, one after another, and those of letters with marks
+    behind are those of the letters, then the marks'.  Its lower-casing commutes with that of A-Z.  A run of
     normalised lower-case letters is a single pre-token and goes to the library's merges at once; any other
-    goes through its whole chain."""
+    goes through its whole chain.  A text that holds the string of an added token, and every text of a
+    tokenizer of another kind, goes to the library as it is."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.by_run = splits_at_spaces(path)
+        self.added = [t.content.encode().lower() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.merge = self.tokenizer.model.tokenize
         self.kind = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.letters = dict(enumerate(byte_alphabet()))
@@ -114,17 +139,23 @@ class Words:
         for (p, _), e in zip(hard, self.tokenizer.encode_batch_fast([r for _, r in hard], add_special_tokens=False)):
             cache[p] = self._pack(e.ids)
 
+    def whole(self, text: str) -> bytes:
+        return self._pack(self.tokenizer.encode(text, add_special_tokens=False).ids)
+
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """For each text its ids as little-endian unsigned integers of ``kind``."""
-        split = [t.encode().lower().split() if t else [] for t in texts]
+        if not self.by_run:
+            return [self.whole(t) if t else b"" for t in texts]
+        low = [t.encode().lower() if t else b"" for t in texts]
+        split = [None if any(a in t for a in self.added) else t.split() for t in low]
         if len(self.cache) > CACHE:
             self.cache, self.older = {}, self.cache
         cache, older = self.cache, self.older
-        new = set().union(*split).difference(cache)
+        new = set().union(*(s for s in split if s)).difference(cache)
         known = {p for p in new if p in older}
         cache.update((p, older[p]) for p in known)
         self._learn(new - known)
-        return [b"".join(map(cache.__getitem__, parts)) for parts in split]
+        return [self.whole(t) if parts is None else b"".join(map(cache.__getitem__, parts)) for t, parts in zip(texts, split)]
 
 
 @lru_cache(2)
@@ -232,7 +263,8 @@ def write(docs: DataFrame, folder: str, path: str | None = None, end_id: int = E
     path = path or _tokenizer_assets.path(VOCABULARY)
     rows = docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("h"))
     order = F.col("doc_id").asc_nulls_first(), F.col("h").asc()
-    dealt = rows.repartitionByRange(docs.count() // PARTITION_DOCS + 1, *order).sortWithinPartitions(*order)
+    many, long = docs.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
+    dealt = rows.repartitionByRange(max(many // PARTITION_DOCS, long // PARTITION_BYTES) + 1, *order).sortWithinPartitions(*order)
 
     def run(batches):
         part, seq, before = TaskContext.get().partitionId(), 0, 0

@@ -516,7 +516,6 @@ def test_files_round_trip(spark, awkward, empty):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path(binout.VOCABULARY))
-    t.encode_special_tokens = True
     got = binout.round_trip(awkward).orderBy("start").collect()
     order = sorted(AWKWARD, key=lambda r: (r[0] is not None, r[0] or 0))
     at = 0
@@ -533,12 +532,24 @@ def test_words_equal_the_whole_text():
 
     path = _tokenizer_assets.path(binout.VOCABULARY)
     t, w, rng = Tokenizer.from_file(path), binout.Words(path), random.Random(11)
-    t.encode_special_tokens = True
     texts = ["".join(chr(rng.choice([rng.randint(32, 126), rng.randint(0xA0, 0x24F), rng.randint(0x300, 0x320), 0x130, 0x3A3, 46, 44, 32, 39, 0x212A, rng.randint(0x4E00, 0x4E20)])) for _ in range(rng.randint(0, 60))) for _ in range(1_500)]
+    texts += [f"a <|endoftext|> b{i} <|EndOfText|> x<|startoftext|>y  Word" for i in range(3)] + ["<|endoftext|>", "<|endoftext"]
+    assert w.by_run and np.frombuffer(w.encode(["a <|endoftext|> b"])[0], w.kind).tolist() == [320, 49407, 321]
     for text, ids in zip(texts, w.encode(texts)):
         assert np.frombuffer(ids, w.kind).tolist() == t.encode(text, add_special_tokens=False).ids, repr(text)
 
 
+def test_another_tokenizer_takes_the_whole_chain():
+    from spanwatch import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    t, w = Tokenizer.from_file(path), binout.Words(path)
+    texts = ["Some  words, and\nlines <|endoftext|> é", "", "A b"]
+    assert not w.by_run
+    assert [np.frombuffer(x, w.kind).tolist() for x in w.encode(texts)] == [t.encode(x, add_special_tokens=False).ids for x in texts]
+
+
 @pytest.mark.parametrize("kind", ["<u2", "<u4"])
 def test_packed_blocks_round_trip(kind):
     rng = np.random.default_rng(12)
