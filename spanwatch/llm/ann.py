@@ -3,41 +3,44 @@
 Every curve orders the vectors by the Hilbert key of a few of their coordinates, after a random rotation and
 shift of its own; rows of near keys are near in space.  A curve's order, cut in windows of ``WINDOW`` rows,
 is laid out by range partitioning; a query is compared with its own window and the ``reach`` windows on
-either side, on every curve.  Candidates of all curves merge, and the largest exact inner products win.
+either side.  Candidates of the curves merge, and the largest exact inner products win.
 
 How far windows must reach depends on the data: vectors that spread evenly over many dimensions are near to
-each other on few curves only.  So ``reach`` is measured: on a bounded sample of queries, against brute force
-over all rows, the smallest reach whose recall is ``RECALL`` is taken.  On such data that means reading much
-of the table for a query; on clustered data it means one window.
-
-Equal vectors are one point of the index.  A point keeps its least ``k`` + 1 ids, as many as a result can
-need, so a very common vector is no heavier than another.
-
-Scale: points are shuffled once for each curve by key range, and ranks come from partition counts; windows
-go with their queries to a task each, which multiplies matrices and returns k rows for a query.  What goes to
-the driver is the rotation's input, a sample of ``FIT`` vectors, and the recall of ``TRIED`` queries.
-
-Defined results: vectors that are null, zero, hold null or non-finite components or differ in dimension from
-most take no part, neither as query nor as candidate; ties go to the smaller vec_id; of repeated vec_ids one
-stays (least vector); null ids take no part; an empty table gives no rows; further columns are ignored.
+each other on few curves only.  So it is measured, once: for a bounded sample of queries brute force gives the true
+neighbours, and the windows of those on every curve tell how far each lies from its query.  From these distances
+follows the recall of any choice of curves (two or more) and reach; the choice that reads least with a recall of ``RECALL``
+is taken.  On clustered data that is a window or three; on evenly spread data it is much of the table.
+
+Scale: equal vectors are one point of the index.  Points are shuffled once for each curve by key range, and ranks come
+from partition counts; windows go with their queries to a task each, which multiplies matrices and returns k + 1 points
+for a query.  What goes to the driver is the rotation's input, a sample of ``FIT`` vectors, and the windows of ``TRIED``
+queries and their neighbours.
+
+Defined results: vectors that are null, zero or hold null or non-finite components take no part, neither as query nor as
+candidate; vectors of different length multiply over their common components (keys pad or cut them to the commonest length);
+ties go to the smaller vec_id; every row of a repeated vec_id is a query and a candidate of its own, and a query's candidates are the
+rows of other ids; null ids take no part; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
 
+from collections import defaultdict
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, stored
+from .common import stored
+from .vectors import best, by_dimension, finite, points_and_asks, products, ranked
 
 K = 20
 QUERY_EVERY = 20
 CURVES = 4
 AXES = 8
 BITS = 7
-WINDOW = 16_384
+WINDOW = 2048
 RECALL = 0.95
 TRIED = 64
 FIT = 4096
@@ -91,141 +94,148 @@ class Curves:
         return hilbert_keys(cells, self.bits)
 
 
-def _vector(c: Column) -> Column:
-    return c.cast("array<double>")
-
-
-def _usable(v: Column) -> Column:
-    """A vector with finite components that aren't all zero."""
-    fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
-    return v.isNotNull() & (F.size(v) > 0) & F.coalesce(fine, F.lit(False)) & F.exists(v, lambda x: x != 0)
-
-
 def usable(vectors: DataFrame) -> DataFrame:
-    """Rows (vec_id, v): one for each id, with the commonest dimension."""
-    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), _vector(F.col("embedding")).alias("v")).where(F.col("vec_id").isNotNull() & _usable(F.col("v")))
-    v = v.groupBy("vec_id").agg(F.min("v").alias("v"))
-    dims = v.groupBy(F.size("v").alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").first()
-    return v.where(F.size("v") == (dims.d if dims else 0))
+    """Rows (vec_id, v) of vectors with finite components that aren't all zero."""
+    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("v"))
+    return v.where(F.col("vec_id").isNotNull() & finite(F.col("v")) & F.exists("v", lambda x: x != 0))
 
 
-def points(rows: DataFrame, k: int, every: int) -> tuple[DataFrame, DataFrame]:
-    """Distinct vectors (point, v, ids: the least k + 1) and queries (query_id, point); a point is its least id."""
-    place = F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))
-    least = rows.withColumn("place", place).where(F.col("place") <= k + 1).groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"))
-    each = stored(least.select(F.col("ids")[0].alias("point"), "v", "ids"), "points")
-    asked = rows.where(F.pmod("vec_id", F.lit(every)) == 0).join(each.select("v", "point"), "v").select(F.col("vec_id").alias("query_id"), "point")
-    return each, cut(asked)
+def _fitted(lists: pa.ListArray, dim: int) -> np.ndarray:
+    """Vectors cut or padded with zeros to ``dim`` components."""
+    out = np.zeros((len(lists), dim))
+    for at, x in by_dimension(lists):
+        m = min(dim, x.shape[1])
+        out[at, :m] = x[:, :m]
+    return out
 
 
 def _placed(each: DataFrame, curves: Curves, window: int) -> DataFrame:
-    """Rows (curve, window, point, v): each point's window on each curve."""
-    n = len(curves.maps)
+    """Rows (curve, window, point, v, id1, id2, sole): each point's window on each curve."""
+    n, dim = len(curves.maps), curves.maps[0].shape[0]
+    more = ["point", "v", "id1", "id2", "sole"]
 
     def run(batches):
         for b in batches:
-            x = np.array(b.column(1).to_pylist())
-            keys = np.concatenate([curves.keys(x, c) for c in range(n)]) if len(x) else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.arange(n, dtype=np.int32), len(x))), pa.array(keys), pa.concat_arrays([b.column(0)] * n), pa.concat_arrays([b.column(1)] * n)], ["curve", "key", "point", "v"])
+            x = _fitted(b.column(1), dim)
+            for c in range(n):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), c, np.int32)), pa.array(curves.keys(x, c)), *b.columns], ["curve", "key", *more])
 
-    keyed = each.select("point", "v").mapInArrow(run, "curve int, key bigint, point bigint, v array<double>")
+    keyed = each.select(*more).mapInArrow(run, "curve int, key bigint, point bigint, v array<double>, id1 bigint, id2 bigint, sole boolean")
     laid = stored(keyed.repartitionByRange("curve", "key", "point").withColumn("part", F.spark_partition_id()), "curves")
     counts = laid.groupBy("curve", "part").agg(F.count("*").alias("n"))
     offsets = counts.select("curve", "part", (F.sum("n").over(Window.partitionBy("curve").orderBy("part")) - F.col("n")).alias("offset"))
     inside = F.row_number().over(Window.partitionBy("curve", "part").orderBy("key", "point")) - 1
     ranked = laid.withColumn("inside", inside).join(offsets, ["curve", "part"])
-    return ranked.select("curve", F.floor((F.col("inside") + F.col("offset")) / window).cast("int").alias("window"), "point", "v")
-
-
-def _best(x: np.ndarray, ids: np.ndarray, q: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    """For each query the k largest inner products with rows x: ids and scores, ties to the smaller id."""
-    order = np.argsort(ids)
-    x, ids = x[order], ids[order]
-    s = q @ x.T
-    if s.shape[1] > k:
-        least = -np.partition(-s, k - 1, axis=1)[:, k - 1]
-        got = [np.flatnonzero(row >= z) for row, z in zip(s, least)]
-    else:
-        got = [np.arange(s.shape[1])] * len(s)
-    kept = [g[np.argsort(-row[g], kind="stable")][:k] for g, row in zip(got, s)]
-    return [ids[g] for g in kept], [row[g] for g, row in zip(kept, s)]
-
-
-def _search(placed: DataFrame, asked: DataFrame, reach: int, k: int) -> DataFrame:
-    """Rows (q, point, score): the best k + 1 points for each asked point within reach, over all curves."""
-    own = placed.join(asked.select("point").distinct(), "point", "left_semi")
-    near = F.explode(F.sequence(F.col("window") - reach, F.col("window") + reach))
-    sent = own.select("curve", near.alias("window"), "point", "v", F.lit(True).alias("asks"))
-    both = sent.union(placed.select("curve", "window", "point", "v", F.lit(False)))
+    return ranked.select("curve", F.floor((F.col("inside") + F.col("offset")) / window).cast("int").alias("window"), *more)
+
+
+def _best(s: np.ndarray, ids: np.ndarray, k: int) -> list[np.ndarray]:
+    """For each row of scores the positions of the k largest, ties to the smaller id; -inf never counts."""
+    out = []
+    for row in s:
+        at = np.flatnonzero(row >= -np.partition(-row, k - 1)[k - 1]) if len(row) > k else np.arange(len(row))
+        at = at[row[at] > -np.inf]
+        out.append(at[np.lexsort((ids[at], -row[at]))][:k])
+    return out
 
-    def run(key, table):
-        asks = table.column("asks").to_numpy(zero_copy_only=False).astype(bool)
-        ids = table.column("point").to_numpy()
-        if asks.all() or not asks.any():
-            return pa.table({"q": pa.array([], pa.int64()), "point": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
-        v = table.column("v").combine_chunks()
-        x = v.flatten().to_numpy(zero_copy_only=False).reshape(len(ids), -1)
-        rows, who = x[~asks], np.flatnonzero(asks)
-        out = [], [], []
-        for at in range(0, len(who), 256):
-            some = who[at : at + 256]
-            for q, i, s in zip(ids[some], *_best(rows, ids[~asks], x[some], k + 1)):
-                out[0].append(np.full(len(i), q))
-                out[1].append(i)
-                out[2].append(s)
-        return pa.table({n: np.concatenate(o) for n, o in zip(("q", "point", "score"), out)})
-
-    found = both.groupBy("curve", "window").applyInArrow(run, "q bigint, point bigint, score double")
-    merged = found.groupBy("q", "point").agg(F.max("score").alias("score"))
-    place = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "point"))
-    return merged.withColumn("place", place).where(F.col("place") <= k + 1).select("q", "point", "score")
 
+def _search(placed: DataFrame, asks: DataFrame, curves: tuple[int, ...], reach: int, k: int) -> DataFrame:
+    """Rows (ask, point, id, score): the best k + 1 points for each ask within reach on any of the curves."""
+    some = placed.where(F.col("curve").isin(*curves))
+    homes = some.select("curve", "window", "point").join(asks.select("ask", "point", "own"), "point")
+    near = F.explode(F.sequence(F.greatest(F.col("window") - reach, F.lit(0)), F.col("window") + reach))
+    sent = homes.select("curve", near.alias("window"), "ask", "own").join(asks.select("ask", "v"), "ask")
+    none = F.lit(None).cast("long")
+    both = sent.select("curve", "window", "v", "ask", "own", none.alias("point"), none.alias("id1"), none.alias("id2"), F.lit(False).alias("sole")).union(some.select("curve", "window", "v", none, none, "point", "id1", "id2", "sole"))
 
-def _brute(each: DataFrame, tried: list, k: int) -> dict[int, list[float]]:
-    """Exact k-th best scores for a bounded list of points, by one pass over all."""
-    q = np.array([r.v for r in tried])
-    names = [r.point for r in tried]
+    def run(key, table):
+        asking = pa.compute.is_valid(table.column("ask"))
+        who, rows = table.filter(asking), table.filter(pa.compute.invert(asking))
+        out: list[list] = [[], [], [], []]
+        if len(who) and len(rows):
+            points, id1, id2 = (rows.column(c).to_numpy() for c in ("point", "id1", "id2"))
+            sole = rows.column("sole").to_numpy(zero_copy_only=False).astype(bool)
+            x = by_dimension(rows.column("v"))
+            for at in range(0, len(who), 256):
+                part = who.slice(at, 256)
+                s = products(by_dimension(part.column("v")), x, len(part), len(rows))
+                owns = part.column("own").to_pylist()
+                alone = [j for j, own in enumerate(owns) if own is not None]
+                for j in alone:
+                    s[j, (id1 == owns[j]) & sole] = -np.inf
+                for j, (name, hit) in enumerate(zip(part.column("ask").to_numpy(), _best(s, id1, k + 1))):
+                    if owns[j] is not None:
+                        ids = np.where(id1 == owns[j], id2, id1)
+                        hit = _best(s[j : j + 1], ids, k + 1)[0]
+                    else:
+                        ids = id1
+                    for o, v in zip(out, (np.full(len(hit), name), points[hit], ids[hit], s[j, hit])):
+                        o.append(v)
+        return pa.table({n: pa.array(np.concatenate(o) if o else np.zeros(0), t) for n, o, t in zip(("ask", "point", "id", "score"), out, (pa.int64(), pa.int64(), pa.int64(), pa.float64()))})
+
+    found = both.groupBy("curve", "window").applyInArrow(run, "ask bigint, point bigint, id bigint, score double")
+    return best(found.groupBy("ask", "point", "id").agg(F.max("score").alias("score")), k)
+
+
+def _brute(each: DataFrame, tried: list, k: int) -> DataFrame:
+    """Rows (q, point): exact neighbours of a bounded list of points, by one pass over all."""
+    names = np.array([r.point for r in tried])
+    asked = by_dimension(pa.array([r.v for r in tried], pa.list_(pa.float64())))
 
     def run(batches):
         for b in batches:
-            if b.num_rows:
-                i, s = _best(np.array(b.column(1).to_pylist()), b.column(0).to_numpy(), q, k)
-                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(names, [len(x) for x in i]), pa.int64()), pa.array(np.concatenate(i), pa.int64()), pa.array(np.concatenate(s), pa.float64())], ["q", "point", "score"])
+            points = b.column(0).to_numpy()
+            s = products(asked, by_dimension(b.column(1)), len(names), len(points))
+            s[names[:, None] == points] = -np.inf
+            hits = _best(s, points, k)
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(names, [len(h) for h in hits]), pa.int64()), pa.array(points[np.concatenate(hits)], pa.int64()), pa.array(np.concatenate([s[j, h] for j, h in enumerate(hits)]), pa.float64())], ["q", "point", "score"])
 
     got = each.select("point", "v").mapInArrow(run, "q bigint, point bigint, score double")
     place = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "point"))
-    out: dict[int, list[int]] = {}
-    for r in got.withColumn("place", place).where(F.col("place") <= k).collect():
-        out.setdefault(r.q, []).append(r.point)
-    return out
-
-
-def nearest(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, curves: int = CURVES, window: int = WINDOW, recall: float = RECALL, reach: int | None = None) -> DataFrame:
-    """query_id, rank, vec_id, score: for each query the k nearest found among all other rows."""
-    spark = vectors.sparkSession
-    empty = spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
-    rows = usable(vectors)
-    each, asked = points(rows, k, every)
-    sample = each.orderBy(F.xxhash64("point"), "point").limit(FIT).collect()
+    return got.withColumn("place", place).where(F.col("place") <= k).select("q", "point")
+
+
+def least_reading(distances: np.ndarray, windows: int, recall: float) -> tuple[tuple[int, ...], int]:
+    """Of windows between queries and their true neighbours, [pairs, curves]: the curves and the reach that read fewest windows
+    with that recall.  Two curves at least, unless one window holds all."""
+    n = distances.shape[1]
+    if windows <= 1 or not len(distances):
+        return (0,), 0
+    choices = []
+    for count in range(min(2, n), n + 1):
+        for some in combinations(range(n), count):
+            nearest_ = np.sort(distances[:, some].min(axis=1))
+            reach = int(nearest_[max(0, int(np.ceil(recall * len(nearest_))) - 1)])
+            choices.append((count * min(2 * reach + 1, windows), reach, some))
+    _, reach, some = min(choices)
+    return some, reach
+
+
+def chosen(each: DataFrame, placed: DataFrame, asks: DataFrame, k: int, recall: float) -> tuple[tuple[int, ...], int, int]:
+    """The curves and the reach for these data, and the number of windows of a curve."""
+    windows = placed.agg(F.coalesce(F.max("window"), F.lit(-1))).first()[0] + 1
+    tried = each.join(asks.select("point").distinct(), "point", "left_semi").orderBy(F.xxhash64("v"), "point").limit(TRIED).collect()
+    if windows <= 1 or not tried:
+        return (0,), 0, windows
+    true = [(r.q, r.point) for r in _brute(each, tried, k).collect()]
+    needed = each.sparkSession.createDataFrame([(p,) for p in sorted({p for pair in true for p in pair})], "point bigint")
+    at: dict = defaultdict(dict)
+    for r in placed.select("curve", "window", "point").join(F.broadcast(needed), "point").collect():
+        at[r.point][r.curve] = r.window
+    curves = sorted({c for places in at.values() for c in places})
+    distances = np.array([[abs(at[q][c] - at[p][c]) for c in curves] for q, p in true])
+    return *least_reading(distances, windows, recall), windows
+
+
+def nearest(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, curves: int = CURVES, window: int = WINDOW, recall: float = RECALL) -> DataFrame:
+    """query_id, rank, vec_id, score: for each query row the k nearest found among the rows of other ids."""
+    each, queries, asks = points_and_asks(usable(vectors), k, every)
+    sample = each.orderBy(F.xxhash64("v"), "point").limit(FIT).select("v").collect()
     if not sample:
-        return empty
-    placed = stored(_placed(each, Curves(np.array([r.v for r in sample]), curves), window), "windows")
-    if reach is None:
-        tried = each.join(asked.select("point").distinct(), "point", "left_semi").orderBy(F.xxhash64("point", F.lit(1)), "point").limit(TRIED).collect()
-        if not tried:
-            return empty
-        truth = _brute(each, tried, k)
-        some = spark.createDataFrame([(r.point,) for r in tried], "point bigint")
-        last = placed.agg(F.max("window")).first()[0]
-        for reach in range(last + 1):
-            found: dict[int, set[int]] = {}
-            for r in _search(placed, some, reach, k).collect():
-                found.setdefault(r.q, set()).add(r.point)
-            hit = sum(len(found.get(q, set()) & set(t)) for q, t in truth.items())
-            if hit >= recall * sum(map(len, truth.values())):
-                break
-    found = _search(placed, asked, reach, k)
-    wide = asked.withColumnRenamed("point", "q").join(found, "q").join(each.select("point", "ids"), "point")
-    pairs = wide.select("query_id", "score", F.explode("ids").alias("vec_id")).where("vec_id <> query_id")
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return pairs.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+        return vectors.sparkSession.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
+    sizes = [len(r.v) for r in sample]
+    dim = max(sorted(set(sizes)), key=sizes.count)
+    fitted = _fitted(pa.array([r.v for r in sample], pa.list_(pa.float64())), dim)
+    placed = stored(_placed(each, Curves(fitted, curves), window), "windows")
+    some, reach, _ = chosen(each, placed, asks, k, recall)
+    return ranked(queries, _search(placed, asks, some, reach, k), each, k)

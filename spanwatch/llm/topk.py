@@ -1,21 +1,25 @@
-"""Exact top-k by inner product: two full scans, the second under a threshold from the first.
-
-A vector's components are dealt to ``LISTS`` lists; a candidate's score is the sum of its local scores, one
-in each list.  Both scans multiply every query with every row over all lists, so whole scores are always
-computed.  The first keeps the best k of every local list; the k-th best whole score of those is a cutoff that
-k candidates reach for certain.  The second drops candidates whose known local scores and the threshold
-cutoff / LISTS can't reach it, and those whose whole score lies under it.  The threshold bounds what is handed on,
-not what is multiplied.
-
-Scale: rows are packed in blocks (the slices of all lists for the same candidates lie together), queries in
-blocks as well; every query block meets every block of rows, as the exact answer needs, in one equi-join on
-the block of rows, and a task returns a few rows for each query.  No block depends on values, so equal
-vectors spread evenly.
-
-Defined results: components are floor(1024 x) with x as double; vectors that are null, empty or hold null or
-non-finite components take no part, nor do those of another dimension than most; scores are exact integers
-as long as they fit a long; ties go to the smaller vec_id; of repeated vec_ids one stays (least vector); null
-ids take no part; an empty table gives no rows; further columns are ignored.
+"""Exact top-k by inner product, in three phases under a uniform threshold.
+
+A vector's components are dealt to ``LISTS`` lists; a row's score is the sum of its local scores, one in each list.
+
+1. Every block of rows gives, for each query and list, its ``DEPTH`` best local scores.  A list's rows are tried
+   in falling order of the norm of their part, and a query stops where no later row can enter.
+2. The whole scores of the few rows that lead a list are resolved; the (k + 1)-th of them is a cutoff that enough rows
+   reach.  A row without a local score of cutoff / LISTS or more stays under it, so each list owes its entries from
+   that share on.  Most were given in the first phase; a block is asked again only for the lists of those
+   queries whose last given entry still reached the share.
+3. Only rows with such an entry are open; their whole scores are resolved, where the rows lie.
+
+Scale: rows are packed in blocks by a hash (all lists of the same rows lie together), queries in blocks as well.
+The first phase takes every block of queries to every block of rows; it returns a bounded number of entries for each
+query and block.  Later phases move only requests: positions in a block, and the lists that owe more.  The last
+returns k + 1 rows for each query and block.  Equal vectors are one point, so a very common one is no heavier.
+
+Defined results: components are floor(1024 x) with x as double; vectors that are null or hold null or non-finite
+components take no part; an empty vector's score is 0 with any other; vectors of different length multiply
+over their common components; scores are exact integers, and a component or result beyond 64 bits raises an
+error that says so; ties go to the smaller vec_id; every row of a repeated vec_id is a query and a candidate of its own, and
+a query's candidates are the rows of other ids; null ids take no part; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,115 +30,197 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import cut, stored
+from .vectors import best, finite, points_and_asks, ranked
 
 K = 10
 QUERY_EVERY = 100
 SCALE = 1024
-LISTS = 8
+LISTS = 2
+#: Entries that each list of a block gives at first.
+DEPTH = 128
+#: Rows and components of a block at most, rows tried at first (then twice as many, and so on), queries of a block.
 ROWS = 8192
+COMPONENTS = 1 << 21
+STRIDE = 128
 QUERIES = 512
-#: Queries that a task multiplies at once.
-STEP = 32
-_EXACT = 2.0**53
+_DOUBLE, _LONG = 2.0**53, 2.0**62
 
 
 def quantised(vectors: DataFrame, scale: int = SCALE) -> DataFrame:
-    """Rows (vec_id, c): one for each id, with integer components, of the commonest dimension."""
-    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("v"))
-    fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
-    v = v.where(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & (F.size("v") > 0) & F.coalesce(fine, F.lit(False)))
-    c = v.select("vec_id", F.transform("v", lambda x: F.floor(x * scale).cast("long")).alias("c")).groupBy("vec_id").agg(F.min("c").alias("c"))
-    dims = c.groupBy(F.size("c").alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").first()
-    return c.where(F.size("c") == (dims.d if dims else 0))
-
-
-def _packed(rows: DataFrame, size: int, name: str) -> DataFrame:
-    """Rows (block, ids, body): up to about ``size`` rows each, by a hash of the id."""
-    n = rows.count()
-    blocks = max(1, -(-n // size))
-    return rows.groupBy(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).alias("block")).agg(F.sort_array(F.collect_list(F.struct("vec_id", "c", *(["cutoff"] if name == "asked" else [])))).alias("rows")).select("block", F.col("rows.vec_id").alias("ids"), F.flatten("rows.c").alias("body"), *([F.col("rows.cutoff").alias("cutoffs")] if name == "asked" else []))
-
-
-def _product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Exact integer inner products [rows of a, rows of b]; in floating point where that is exact."""
-    most = float(np.abs(a).max(initial=0)) * float(np.abs(b).max(initial=0)) * a.shape[1]
-    if most < _EXACT:
-        return (a.astype(np.float64) @ b.T.astype(np.float64)).astype(np.int64)
-    if most < 2.0**62:
-        return a @ b.T
-    return np.array([[sum(int(x) * int(y) for x, y in zip(p, q)) for q in b] for p in a], object)
-
-
-def _top(score: np.ndarray, k: int) -> np.ndarray:
-    """Positions of the k largest, ties to the first."""
-    if len(score) > k:
-        least = np.partition(score, len(score) - k)[len(score) - k]
-        at = np.flatnonzero(score >= least)
-    else:
-        at = np.arange(len(score))
-    return at[np.argsort(-score[at], kind="stable")][:k]
-
-
-def _lists(dim: int, lists: int) -> list[np.ndarray]:
-    return [x for x in np.array_split(np.arange(dim), min(lists, dim)) if len(x)]
-
-
-def _task(phase: int, k: int, lists: int):
-    """A mapInArrow function over joined blocks: (query_id, vec_id, score) rows of one phase."""
-
-    def run(batches):
-        for b in batches:
-            out: tuple[list, list, list] = [], [], []
-            for ids, body, qids, qbody, cutoffs in zip(*(b.column(i).to_pylist() for i in range(5))):
-                ids, x = np.array(ids, np.int64), np.array(body, np.int64).reshape(len(ids), -1)
-                qids, q = np.array(qids, np.int64), np.array(qbody, np.int64).reshape(len(qids), -1)
-                parts = _lists(x.shape[1], lists)
-                for at in range(0, len(qids), STEP):
-                    some = slice(at, at + STEP)
-                    local = [_product(q[some][:, p], x[:, p]) for p in parts]
-                    whole = sum(local[1:], local[0])
-                    for j, name in enumerate(qids[some]):
-                        others = ids != name
-                        if phase == 1:
-                            seen = [np.flatnonzero(others)[_top(one[j][others], k)] for one in local]
-                            hit = np.unique(np.concatenate(seen))
-                        else:
-                            cutoff = cutoffs[at + j]
-                            share = cutoff / len(parts) if cutoff is not None else -np.inf
-                            known = np.array([one[j] >= share for one in local])
-                            bound = np.where(known, np.array([one[j] for one in local]), share if np.isfinite(share) else 0).sum(axis=0)
-                            hit = np.flatnonzero(others & known.any(axis=0) & (bound >= (cutoff - 1 if cutoff is not None else -np.inf)))
-                            if cutoff is not None:
-                                hit = hit[whole[j][hit] >= cutoff]
-                        hit = hit[_top(whole[j][hit], k)]
-                        out[0].append(np.full(len(hit), name))
-                        out[1].append(ids[hit])
-                        out[2].append(whole[j][hit].astype(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(o) if o else [], pa.int64()) for o in out], ["query_id", "vec_id", "score"])
-
-    return run
-
-
-def _meet(blocks: DataFrame, asked: DataFrame, phase: int, k: int, lists: int) -> DataFrame:
-    """Every block of queries with every block of rows, by an equi-join on the block of rows."""
-    n = blocks.agg(F.max("block")).first()[0]
-    sent = asked.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(int(n or 0)).cast("long"))).alias("block"), F.col("ids").alias("qids"), F.col("body").alias("qbody"), "cutoffs")
-    joined = blocks.join(sent, "block").select("ids", "body", "qids", "qbody", "cutoffs")
-    return joined.repartition(max(1, min(joined.sparkSession.sparkContext.defaultParallelism * 4, int((n or 0) + 1)))).mapInArrow(_task(phase, k, lists), "query_id bigint, vec_id bigint, score bigint")
-
-
-def _kth(found: DataFrame, k: int) -> DataFrame:
-    """Rows (query_id, vec_id, score, rank): the best k of each query, ties to the smaller vec_id."""
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return found.withColumn("rank", rank).where(F.col("rank") <= k)
-
-
-def top(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, scale: int = SCALE, lists: int = LISTS, rows: int = ROWS, queries: int = QUERIES) -> DataFrame:
-    """query_id, rank, vec_id, score: for each query exactly the k highest scores among all other rows."""
-    each = stored(quantised(vectors, scale), "components")
-    asked = each.where(F.pmod("vec_id", F.lit(every)) == 0).withColumn("cutoff", F.lit(None).cast("long"))
-    blocks = stored(_packed(each, rows, "rows"), "blocks")
-    first = cut(_kth(_meet(blocks, _packed(asked, queries, "asked"), 1, k, lists), k))
-    cutoffs = first.groupBy("query_id").agg(F.min("score").alias("cutoff"), F.count("*").alias("n")).where(F.col("n") == k).select(F.col("query_id").alias("vec_id"), "cutoff")
-    again = _packed(asked.drop("cutoff").join(cutoffs, "vec_id", "left"), queries, "asked")
-    return _kth(_meet(blocks, again, 2, k, lists), k).select("query_id", "rank", "vec_id", "score")
+    """Rows (vec_id, v) with integer components."""
+    v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("v")).where(F.col("vec_id").isNotNull() & finite(F.col("v")))
+    fits = lambda x: F.abs(x * scale) < F.lit(2.0**63)
+    whole = lambda x: F.when(fits(x), F.floor(x * scale).cast("long")).otherwise(F.raise_error(F.lit("a component does not fit a 64-bit integer")).cast("long"))
+    return v.select("vec_id", F.transform("v", whole).alias("v"))
+
+
+def _packed(rows: DataFrame, by: str, size: int, columns: list[str]) -> DataFrame:
+    """Rows (block, h, dim, size, columns as arrays, body): blocks of vectors of one length, by a hash h."""
+    n, long = rows.agg(F.count("*"), F.coalesce(F.sum(F.size("v")), F.lit(0))).first()
+    count = max(n // size, long // COMPONENTS) + 1
+    held = rows.groupBy(F.size("v").alias("dim"), F.pmod(F.xxhash64(by), F.lit(count)).alias("h")).agg(F.sort_array(F.collect_list(F.struct(*columns, "v"))).alias("x"))
+    return held.select(F.monotonically_increasing_id().alias("block"), "h", "dim", F.size("x").alias("size"), *(F.col(f"x.{c}").alias(c) for c in columns), F.flatten("x.v").alias("body"))
+
+
+class Block:
+    """Rows and queries of one meeting, with products that are exact: in doubles or longs where those can't round, else in
+    Python's integers (and then in one list)."""
+
+    def __init__(self, x: np.ndarray, q: np.ndarray, lists: int):
+        m = min(x.shape[1], q.shape[1])
+        x, q = x[:, :m], q[:, :m]
+        most = float(np.abs(x.astype(float)).max(initial=0)) * float(np.abs(q.astype(float)).max(initial=0)) * max(1, m)
+        kind = np.float64 if most < _DOUBLE else np.int64 if most < _LONG else object
+        self.x, self.q = x.astype(kind), q.astype(kind)
+        count = 1 if kind is object else max(1, min(lists, m))
+        self.parts = [slice(int(p[0]), int(p[-1]) + 1) if len(p) else slice(0, 0) for p in np.array_split(np.arange(m), count)]
+        self.multiplied = 0
+
+    def norms(self, a: np.ndarray, part: slice) -> np.ndarray:
+        f = a[:, part].astype(float)
+        return np.sqrt((f * f).sum(axis=1))
+
+    def times(self, q: np.ndarray, x: np.ndarray, part: slice) -> np.ndarray:
+        """Products of queries and rows over a list, counted."""
+        self.multiplied += len(q) * len(x) * max(1, part.stop - part.start)
+        if not part.stop - part.start:
+            return np.zeros((len(q), len(x)), np.int64)
+        got = q[:, part] @ x[:, part].T
+        return got.astype(np.int64) if got.dtype == np.float64 else got
+
+    def gather(self, part: slice, depth: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+        """For each query the positions and local scores of the best ``depth`` rows of a list, best first."""
+        norm, of = self.norms(self.x, part), self.norms(self.q, part)
+        order = np.argsort(-norm, kind="stable")
+        at = [np.zeros(0, np.int64)] * len(self.q)
+        got = [np.zeros(0, np.int64)] * len(self.q)
+        going = np.arange(len(self.q))
+        i, step = 0, STRIDE
+        while i < len(order):
+            some = order[i : i + step]
+            i, step = i + step, 2 * step
+            s = self.times(self.q[going], self.x[some], part)
+            for j, row in zip(going, s):
+                pos, val = np.concatenate([at[j], some]), np.concatenate([got[j], row])
+                if len(val) > depth:
+                    keep = np.argpartition(-val, depth - 1)[:depth] if val.dtype != object else np.argsort(-val, kind="stable")[:depth]
+                    pos, val = pos[keep], val[keep]
+                at[j], got[j] = pos, val
+            if i < len(order):  # who can still find more?
+                bound = of[going] * norm[order[i]] * (1 + 1e-9) + 1
+                least = np.array([float(got[j].min()) if len(got[j]) == depth else -np.inf for j in going])
+                going = going[least <= bound]
+                if not len(going):
+                    break
+        best_first = [np.argsort(-v, kind="stable") for v in got]
+        return [p[o] for p, o in zip(at, best_first)], [v[o] for v, o in zip(got, best_first)]
+
+    def reaching(self, j: int, part: slice, share: float) -> np.ndarray:
+        """Positions of the rows whose local score for query j reaches ``share``."""
+        norm = self.norms(self.x, part)
+        maybe = np.flatnonzero(norm * self.norms(self.q[j : j + 1], part)[0] * (1 + 1e-9) + 1 >= share)
+        return maybe[self.times(self.q[j : j + 1], self.x[maybe], part)[0] >= share] if len(maybe) else maybe
+
+    def whole(self, j: int, at: np.ndarray) -> np.ndarray:
+        return self.times(self.q[j : j + 1], self.x[at], slice(0, self.x.shape[1]))[0]
+
+
+def _longs(a: np.ndarray) -> np.ndarray:
+    if a.dtype == object and len(a) and not (-(2**63) <= min(a) and max(a) < 2**63):
+        raise OverflowError("an inner product does not fit a 64-bit integer")
+    return a.astype(np.int64)
+
+
+_GIVEN = "ask bigint, asks bigint, block bigint, list int, lists int, at array<int>, local array<bigint>, more boolean, products bigint"
+
+
+def _first(blocks: DataFrame, asks: DataFrame, lists: int, depth: int) -> DataFrame:
+    """Phase 1: a row for each query, block and list."""
+    last = blocks.agg(F.coalesce(F.max("h"), F.lit(-1))).first()[0]
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(last, 0)).cast("long"))).alias("h")
+    sent = asks.select(F.col("block").alias("asks"), "ask", F.col("dim").alias("qdim"), F.col("body").alias("qbody"), every)
+    joined = blocks.select("block", "h", "dim", "size", "body").join(sent, "h")
+
+    def run(key, table):
+        out = []
+        for r in range(table.num_rows):
+            block, dim, size, asks_, qdim = (table.column(c)[r].as_py() for c in ("block", "dim", "size", "asks", "qdim"))
+            x, names, q = (table.column(c)[r].values.to_numpy() for c in ("body", "ask", "qbody"))
+            m, n = Block(x.reshape(size, dim), q.reshape(len(names), qdim), lists), len(names)
+            for i, part in enumerate(m.parts):
+                was = m.multiplied
+                at, local = m.gather(part, depth)
+                columns = {
+                    "ask": pa.array(names, pa.int64()), "asks": pa.array([asks_] * n, pa.int64()), "block": pa.array([block] * n, pa.int64()), "list": pa.array([i] * n, pa.int32()), "lists": pa.array([len(m.parts)] * n, pa.int32()),
+                    "at": pa.array(at, pa.list_(pa.int32())), "local": pa.array([_longs(v) for v in local], pa.list_(pa.int64())), "more": pa.array([len(v) < size for v in local]), "products": pa.array([m.multiplied - was] + [0] * (n - 1), pa.int64()),
+                }
+                out.append(pa.table(columns))
+        return pa.concat_tables(out)
+
+    return joined.groupBy("block", "asks").applyInArrow(run, _GIVEN)
+
+
+def _resolve(blocks: DataFrame, asks: DataFrame, wanted: DataFrame, lists: int, keep: int) -> DataFrame:
+    """Rows (ask, point, id, score, products): whole scores of the positions ``at`` of rows (ask, asks, block, cutoff, at, owing), and
+    of those that the owing lists hold from their share of the cutoff on; the best ``keep`` of each query and block."""
+    held = wanted.groupBy("block", "asks").agg(F.collect_list(F.struct("ask", "cutoff", "at", "owing")).alias("want"))
+    both = held.join(blocks.withColumnRenamed("point", "points"), "block").join(asks.select(F.col("block").alias("asks"), F.col("ask").alias("names"), "own", F.col("dim").alias("qdim"), F.col("body").alias("qbody")), "asks")
+    both = both.select("block", "asks", "dim", "points", "id1", "id2", "sole", "body", "names", "own", "qdim", "qbody", "want")
+
+    def run(key, table):
+        out: list[list] = [[], [], [], [], []]
+        for r in range(table.num_rows):
+            dim, qdim, sole, names, owns, want = (table.column(c)[r].as_py() for c in ("dim", "qdim", "sole", "names", "own", "want"))
+            points, id1, id2, body, qbody = (table.column(c)[r].values.to_numpy() for c in ("points", "id1", "id2", "body", "qbody"))
+            sole, of = np.array(sole, bool), {a: i for i, a in enumerate(names)}
+            m = Block(body.reshape(len(points), dim), qbody.reshape(len(names), qdim), lists)
+            for w in want:
+                j, cutoff, own, was = of[w["ask"]], w["cutoff"], owns[of[w["ask"]]], m.multiplied
+                share = cutoff / len(m.parts) if cutoff is not None else -np.inf
+                at = np.unique(np.concatenate([np.array(w["at"], np.int64), *(m.reaching(j, m.parts[i], share) for i in w["owing"])]))
+                ids = id1
+                if own is not None:
+                    at = at[~((id1[at] == own) & sole[at])]
+                    ids = np.where(id1 == own, id2, id1)
+                score = m.whole(j, at)
+                if cutoff is not None:
+                    at, score = at[score >= cutoff], score[score >= cutoff]
+                order = sorted(range(len(at)), key=lambda i: (-score[i], ids[at[i]])) if score.dtype == object else np.lexsort((ids[at], -score))
+                at, score = at[order[:keep]], score[order[:keep]]
+                spent = np.zeros(len(at), np.int64)
+                spent[:1] = m.multiplied - was
+                for o, v in zip(out, (np.full(len(at), w["ask"]), points[at], ids[at], _longs(score), spent)):
+                    o.append(v)
+        return pa.table({c: pa.array(np.concatenate(o) if o else np.zeros(0, np.int64), pa.int64()) for c, o in zip(("ask", "point", "id", "score", "products"), out)})
+
+    return both.groupBy("block", "asks").applyInArrow(run, "ask bigint, point bigint, id bigint, score bigint, products bigint")
+
+
+def phases(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, scale: int = SCALE, lists: int = LISTS, rows: int = ROWS, queries: int = QUERIES, depth: int = DEPTH) -> dict[str, DataFrame]:
+    """The three phases: given, led, open (requests of the last), found; and points, queries."""
+    depth = max(depth, k + 1)
+    points, asked, each = points_and_asks(quantised(vectors, scale), k, every)
+    blocks = stored(_packed(points, "point", rows, ["point", "id1", "id2", "sole"]), "blocks")
+    asks = stored(_packed(each, "ask", queries, ["ask", "own"]), "asked")
+    given = stored(_first(blocks, asks, lists, depth), "given")
+    none = F.expr("cast(array() as array<int>)")
+    lead = F.row_number().over(Window.partitionBy("ask", "list").orderBy(F.desc("x.local"), "block", "x.at"))
+    heads = given.select("ask", "asks", "block", "list", F.explode(F.slice(F.arrays_zip("at", "local"), 1, k + 1)).alias("x")).withColumn("lead", lead).where(F.col("lead") <= k + 1)
+    few = heads.groupBy("ask", "asks", "block").agg(F.collect_set("x.at").alias("at")).select("*", F.lit(None).cast("long").alias("cutoff"), none.alias("owing"))
+    led = cut(_resolve(blocks, asks, few, lists, k + 1))
+    place = F.row_number().over(Window.partitionBy("ask").orderBy(F.desc("score")))
+    cutoffs = led.withColumn("place", place).where(F.col("place") == k + 1).select("ask", F.col("score").alias("cutoff"))
+    with_cut = given.join(cutoffs, "ask", "left")
+    last = F.element_at("local", -1).cast("decimal(38,0)") * F.col("lists")
+    owes = F.col("more") & (F.col("cutoff").isNull() | (last >= F.col("cutoff")))
+    entries = F.filter(F.arrays_zip("at", "local"), lambda x: F.col("cutoff").isNull() | (x["local"].cast("decimal(38,0)") * F.col("lists") >= F.col("cutoff")))
+    per = with_cut.select("ask", "asks", "block", "cutoff", entries["at"].alias("at"), F.when(owes, F.col("list")).alias("owing")).where((F.size("at") > 0) | F.col("owing").isNotNull())
+    want = per.groupBy("ask", "asks", "block", "cutoff").agg(F.array_distinct(F.flatten(F.collect_list("at"))).alias("at"), F.collect_list("owing").alias("owing"))
+    found = cut(_resolve(blocks, asks, want, lists, k + 1))
+    return {"points": points, "queries": asked, "given": given, "led": led, "open": want, "found": found}
+
+
+def top(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, scale: int = SCALE, **how) -> DataFrame:
+    """query_id, rank, vec_id, score: for each query exactly the k highest scores among the rows of other ids."""
+    made = phases(vectors, k, every, scale, **how)
+    return ranked(made["queries"], best(made["found"], k), made["points"], k)

@@ -578,26 +578,66 @@ def awkward_vectors(n=260, dim=8, seed=13):
     return x.astype(float), rows + bad
 
 
+def brute_nearest(rows, k=20, every=20):
+    """query_id -> [(vec_id, score)] by definition, over common components."""
+    usable = [(i, np.array(v, float)) for i, v, *_ in rows if i is not None and v and all(x is not None and math.isfinite(x) for x in v) and any(v)]
+    out = {}
+    for q in sorted({i for i, _ in usable if i % every == 0}):
+        pairs = [(-round(float(v[: min(len(v), len(w))] @ w[: min(len(v), len(w))]), 9), j) for i, v in usable if i == q for j, w in usable if j != q]
+        out[q] = [(j, -s) for s, j in sorted(pairs)[:k]]
+    return out
+
+
 def test_nearest_neighbours_are_found(spark):
     x, rows = awkward_vectors()
+    rows = [(i, None if v is None else [None if a is None else float(np.float32(a)) for a in v], *more) for i, v, *more in rows]
+    rows += [(20, rows[7][1], 0, "a", 1), (20, rows[20][1], 0, "a", 1), (45, rows[45][1], 0, "a", 1), (100, [2.0] * 11, 0, "a", 1), (None, [1.0] * 8, 0, "a", 1)]
     df = vectors_of(spark, rows)
-    got: dict = {}
-    for r in ann.nearest(df, window=64).orderBy("query_id", "rank").collect():
-        got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
-    assert sorted(got) == list(range(0, 260, 20))
-    hit = 0
-    for q, found in got.items():
-        s = x @ x[q]
-        order = np.lexsort((np.arange(len(x)), -np.round(s, 9)))
-        want = [int(i) for i in order if i != q][:20]
-        assert [r for r, _, _ in found] == list(range(1, 21)) and all(abs(sc - s[v]) < 1e-9 for _, v, sc in found)
-        hit += len(set(want) & {v for _, v, _ in found})
-    assert hit >= 0.9 * 20 * len(got)
+    want = brute_nearest(rows)
+    for window in (64, 2048):
+        got: dict = {}
+        for r in ann.nearest(df, window=window).orderBy("query_id", "rank").collect():
+            got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+        assert sorted(got) == sorted(want)
+        hit = 0
+        for q, found in got.items():
+            assert [r for r, _, _ in found] == list(range(1, 21))
+            truth = [s for _, s in want[q]]
+            assert all(s <= t + 1e-6 for (_, _, s), t in zip(found, truth))
+            hit += sum(s >= truth[-1] - 1e-6 for _, _, s in found)
+            if window == 2048:
+                assert [v for _, v, _ in found] == [v for v, _ in want[q]]
+        assert hit >= 0.9 * 20 * len(got)
     assert ann.nearest(df.where("vec_id < 0")).count() == 0
     few = ann.nearest(df.where("vec_id in (0, 1, 2)")).orderBy("rank").collect()
     assert [r.query_id for r in few] == [0, 0]
 
 
+def test_one_window_suffices_on_clustered_vectors(spark):
+    rng = np.random.default_rng(16)
+    centres = rng.standard_normal((60, 32)) * 4
+    x = (np.repeat(centres, 100, axis=0) + rng.standard_normal((6_000, 32)) * 0.3).astype(np.float32)
+    rows = [(int(i), [float(v) for v in x[j]]) for j, i in enumerate(rng.permutation(6_000))]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
+    points, _, asks = ann.points_and_asks(ann.usable(df), 20, 20)
+    sample = np.array([r.v for r in points.limit(2_000).collect()])
+    placed = ann.stored(ann._placed(points, ann.Curves(sample), 128), "windows")
+    curves, reach, windows = ann.chosen(points, placed, asks, 20, 0.95)
+    assert windows == 47 and len(curves) * (2 * reach + 1) < 0.13 * windows * 2
+    want = brute_nearest(rows)
+    got: dict = {}
+    for r in ann.nearest(df, window=128).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    assert np.mean([len(got[q] & {v for v, _ in found}) / 20 for q, found in want.items()]) >= 0.9
+
+
+def test_choice_of_curves_and_reach():
+    far = np.array([[0, 9, 9], [9, 0, 9], [0, 9, 1], [9, 0, 1]])
+    assert ann.least_reading(far, 20, 1.0) == ((0, 1), 0)
+    assert ann.least_reading(np.array([[3, 3]]), 20, 0.95) == ((0, 1), 3)
+    assert ann.least_reading(far, 1, 0.95) == ((0,), 0)
+
+
 def test_hilbert_neighbours_in_key_are_neighbours_in_space():
     grid = np.stack(np.meshgrid(*[np.arange(8)] * 3, indexing="ij"), -1).reshape(-1, 3)
     keys = ann.hilbert_keys(grid, 3)
@@ -606,30 +646,73 @@ def test_hilbert_neighbours_in_key_are_neighbours_in_space():
     assert (np.abs(np.diff(path, axis=0)).sum(axis=1) == 1).all()
 
 
+def brute_top(rows, k, every, scale=1024, lowest=-math.inf):
+    """(query_id, rank, vec_id, score) by definition: every row of a query id against every row of another id."""
+    c = [(i, [math.floor(scale * float(np.float32(x))) for x in v]) for i, v, *_ in rows if i is not None and v is not None and all(x is not None and math.isfinite(x) for x in v)]
+    out = []
+    for q in sorted({i for i, _ in c if i % every == 0}):
+        pairs = sorted((-sum(x * y for x, y in zip(v, w)), j) for i, v in c if i == q for j, w in c if j != q)
+        out += [(q, r + 1, j, -s) for r, (s, j) in enumerate(pairs[:k])]
+    return out
+
+
 def test_top_k_is_exact(spark):
     x, rows = awkward_vectors()
     rows[60] = (60, [float(v) * 3 for v in rows[60][1]], 0, "a", 1)
-    x[60] = np.array(rows[60][1], np.float32).astype(float)
+    rows += [(20, [float(v) for v in x[7]], 0, "a", 1), (20, [float(v) for v in x[20]], 0, "a", 1), (45, [float(v) for v in x[45]], 0, "a", 1), (100, [2.0] * 11, 0, "a", 1), (None, [1.0] * 8, 0, "a", 1)]
     df = vectors_of(spark, rows)
-    c = np.floor(1024 * x).astype(np.int64)
-    c = np.vstack([c, np.zeros((1, c.shape[1]), np.int64)])
-    ids = np.array([*range(260), 1_040])
-    for block, k, every in ((8192, 10, 100), (64, 3, 20)):
-        got = [tuple(r) for r in topk.top(df, k=k, every=every, rows=block, queries=16).orderBy("query_id", "rank").select("query_id", "rank", "vec_id", "score").collect()]
-        want = []
-        for q in [i for i in ids if i % every == 0]:
-            s = c @ c[list(ids).index(q)]
-            order = [j for j in np.lexsort((ids, -s)) if ids[j] != q][:k]
-            want += [(int(q), r + 1, int(ids[j]), int(s[j])) for r, j in enumerate(order)]
-        assert got == want
+    for how, k, every in (({}, 10, 100), ({"rows": 64, "queries": 4, "depth": 5, "lists": 3}, 3, 20), ({"rows": 64, "queries": 4, "depth": 4, "lists": 8}, 12, 20)):
+        got = [tuple(r) for r in topk.top(df, k=k, every=every, **how).orderBy("query_id", "rank").select("query_id", "rank", "vec_id", "score").collect()]
+        assert got == brute_top(rows, k, every)
     assert topk.top(df.where("vec_id < 0")).count() == 0
-    assert topk.top(df.where("vec_id in (0, 5)")).collect() == [Row(query_id=0, rank=1, vec_id=5, score=int(c[5] @ c[0]))]
+    assert [tuple(r) for r in topk.top(df.where("vec_id in (0, 5)")).select("query_id", "rank", "vec_id", "score").collect()] == brute_top([r for r in rows if r[0] in (0, 5)], 10, 100)
+
+
+def test_repeated_ids_equal_the_query_s_own_sql(spark, tmp_path):
+    import duckdb
+
+    from spanwatch.llm import queries
+
+    x, rows = awkward_vectors()
+    keep = [(i, v) for i, v, *_ in rows if v is not None and all(a is not None and math.isfinite(a) for a in v) and len(v) == 8]
+    keep += [(0, keep[3][1]), (100, keep[9][1]), (100, keep[100][1]), (33, keep[4][1])]
+    spark.createDataFrame(keep, "vec_id bigint, embedding array<float>").coalesce(1).write.parquet(str(tmp_path / "embeddings.parquet"))
+    got = sorted(tuple(r) for r in queries.QUERIES["op4_topk"](spark, str(tmp_path)).select("query_id", "rank", "vec_id", "score").collect())
+    duckdb.sql(f"create or replace view embeddings as from '{tmp_path}/embeddings.parquet/*.parquet'")
+    assert got == sorted(duckdb.sql(queries.ORACLE_SQL["op4_topk"]).fetchall()) and len(got) > 20
+
+
+def test_three_phases_multiply_less_than_all_pairs_on_skewed_vectors(spark):
+    rng = np.random.default_rng(17)
+    n, dim = 4_000, 16
+    x = rng.standard_normal((n, dim)) * (rng.pareto(1.5, n)[:, None] + 0.05)
+    rows = [(i, [float(np.float32(v)) for v in r]) for i, r in enumerate(x)]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
+    made = topk.phases(df, k=5, every=100, rows=1_000, queries=16, depth=16)
+    spent = {name: made[name].agg(F.coalesce(F.sum("products"), F.lit(0))).first()[0] for name in ("given", "led", "found")}
+    asks, everything = 40, 40 * n * dim
+    assert sum(spent.values()) < 0.6 * everything, spent
+    assert spent["led"] <= asks * 2 * 6 * dim and spent["found"] < 0.2 * everything
+    opened = made["open"].agg(F.sum(F.size("at"))).first()[0]
+    assert opened < 0.05 * asks * n
+    got = [tuple(r) for r in topk.top(df, k=5, every=100, rows=1_000, queries=16, depth=16).orderBy("query_id", "rank").select("query_id", "rank", "vec_id", "score").collect()]
+    c = np.floor(1024 * np.array([r[1] for r in rows])).astype(np.int64)
+    want = []
+    for q in range(0, n, 100):
+        s = c @ c[q]
+        want += [(q, r + 1, int(j), int(s[j])) for r, j in enumerate([j for j in np.lexsort((np.arange(n), -s)) if j != q][:5])]
+    assert got == want
 
 
-def test_products_beyond_doubles_are_exact():
+def test_products_beyond_doubles_are_exact_and_beyond_longs_refused(spark):
     a = np.array([[2**40 + 1, 3]], np.int64)
-    assert topk._product(a, a)[0, 0] == (2**40 + 1) ** 2 + 9
-    assert topk._product(a, np.array([[1, 1]], np.int64))[0, 0] == 2**40 + 4
+    assert topk.Block(a, a, 2).whole(0, np.array([0]))[0] == (2**40 + 1) ** 2 + 9
+    assert topk.Block(np.array([[1, 1]], np.int64), a, 2).whole(0, np.array([0]))[0] == 2**40 + 4
+    large = lambda v: spark.createDataFrame([(0, [v] * 64), (1, [v] * 64)], "vec_id bigint, embedding array<double>")
+    assert topk.top(large(6.0e4)).first().score == 64 * (1024 * 60_000) ** 2
+    for v in (6.5e5, 1e6, 1e300):
+        with pytest.raises(Exception, match="64-bit"):
+            topk.top(large(v)).collect()
 
 
 def test_pipeline_runs_over_awkward_rows(spark, tmp_path, awkward):
