@@ -470,21 +470,39 @@ def test_copies_take_one_place_in_the_language_sample(spark):
 
 
 # 9: toxicity.
-def test_nearest_examples_are_exact():
+def example_table(rows, labels):
+    import pyarrow as pa
+
+    bags = [sorted(r.items()) for r in rows]
+    return pa.table({"doc_id": pa.array(range(len(rows)), pa.int64()), "toxic": pa.array(labels, pa.int32()), "words": pa.array([[w for w, _ in r] for r in bags], pa.list_(pa.binary())), "counts": pa.array([[n for _, n in r] for r in bags], pa.list_(pa.int32()))})
+
+
+def test_nearest_examples_are_exact_over_all_words():
     rng = random.Random(9)
-    rows = [{f: rng.randint(1, 3) for f in rng.sample(range(12), rng.randint(1, 5))} for _ in range(400)]
-    idf = np.array([rng.uniform(1, 4) for _ in range(12)])
-    m = toxicity.ToxicityModel({str(i).encode(): i for i in range(12)}, idf, np.arange(400), np.array([rng.random() < 0.3 for _ in rows], float), rows, 0.1, 7)
-    dense = np.zeros((400, 12))
+    vocabulary = [f"w{i}".encode() for i in range(700)]
+    draw = lambda: rng.choices(vocabulary, [1 / (i + 1) for i in range(700)], k=rng.randint(0, 60))
+    rows = [dict(sorted({w: 1 + d.count(w) for w in d}.items())) for d in (draw() for _ in range(500))]
+    rows[7], rows[8] = rows[6], {}
+    m = toxicity.indexed(example_table(rows, [int(rng.random() < 0.3) for _ in rows]), 7)
+    assert len(m.names) == len({w for r in rows for w in r}) and len(m.ids) == sum(bool(r) for r in rows)
+    dense = np.zeros((500, len(m.names)))
     for i, r in enumerate(rows):
-        dense[i, list(r)] = m.weights(r)
-    for q in rows[:60]:
-        v = np.zeros(12)
-        v[list(q)] = m.weights(q)
-        s = np.round(dense @ v, 12)
-        want = np.lexsort((np.arange(400), -s))[:7]
-        got, cos = m.nearest(q)
-        assert got.tolist() == want.tolist() and np.allclose(cos, s[want])
+        terms, q = m.query(r)
+        dense[i, terms] = q
+    looked = []
+    for i, r in enumerate(rows[:80]):
+        s = np.round(dense @ dense[i], 12)
+        want = [j for j in np.lexsort((np.arange(500), -s)) if s[j] > 0][:7]
+        near, cosines, seen = m.nearest(*m.query(r))
+        looked.append(seen)
+        assert m.ids[near].tolist() == want and np.allclose(cosines, s[want])
+        if r:
+            without = [j for j in np.lexsort((np.arange(500), -s)) if s[j] > 0 and j != i][:7]
+            assert m.ids[m.nearest(*m.query(r), without=m.place[i])[0]].tolist() == without
+    assert np.mean(looked) < 450
+    votes = np.array([m.own_vote(i) for i in range(len(m.ids))])
+    m.calibrate(votes)
+    assert all(a <= b for a, b in zip(m.levels, m.levels[1:]))
 
 
 def test_toxic_words_are_learnt_and_clean_texts_left_alone(spark, awkward, empty):
@@ -502,14 +520,27 @@ def test_toxic_words_are_learnt_and_clean_texts_left_alone(spark, awkward, empty
     got = {r.doc_id: r for r in toxicity.classify(docs_of(spark, rows), table).collect()}
     held = [i for i in got if got[i].held_out]
     assert np.mean([got[i].predicted == labels[i][2] for i in held]) > 0.98
-    assert all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.3) for r in got.values())
-    assert any(r.terms == ["vile"] and r.evidence for r in got.values())
+    assert all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.3) and r.evidence for r in got.values())
+    assert any("vile" in r.terms for r in got.values())
+    assert all(zlib.crc32(str(e).encode()) % 4 != 2 for r in got.values() for e in r.evidence)
     none = spark.createDataFrame([], "doc_id bigint, quality int, toxic int")
     assert {(r.score, r.predicted) for r in toxicity.classify(awkward, none).collect()} == {(0.0, 0)}
     assert toxicity.classify(awkward, table).count() == len(AWKWARD)
     assert toxicity.classify(empty, table).count() == 0
 
 
+def test_conflicting_and_repeated_labels_give_one_answer(spark):
+    rows = [(i, f"text {i} of some words " + ("vile" if i % 3 == 0 else "fine"), "en", "a") for i in range(60)]
+    rows += [(5, "another text of the same id", "en", "a"), (5, "another text of the same id", "en", "b")]
+    labels = [(i, 1, int(i % 3 == 0)) for i in range(60)] + [(4, 0, 1), (4, 0, 0), (None, 0, 1), (9, 0, None)]
+    docs = docs_of(spark, rows)
+    first, second = (spark.createDataFrame(x, "doc_id bigint, quality int, toxic int") for x in (labels, labels[::-1]))
+    run = lambda t: sorted(map(str, toxicity.classify(docs, t).collect()))
+    assert run(first) == run(second.repartition(3))
+    bound = toxicity.examples(docs, first, 10, 40)
+    assert len(bound) <= 10 and sum(map(len, bound.column("words").to_pylist())) <= 40
+
+
 # 10: token files.
 def test_files_round_trip(spark, awkward, empty):
     from spanwatch import _tokenizer_assets
