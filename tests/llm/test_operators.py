@@ -283,6 +283,64 @@ def test_patterns_find_unseen_identifiers_and_leave_the_rest(spark):
     assert clean[100] == "Hello all. contact mail: [EMAIL] now please" and clean[102] == rows[-1][1]
 
 
+def test_secrets_are_discovered_where_keys_are_given(spark):
+    key = lambda i: hashlib.sha1(str(i).encode()).hexdigest()
+    rows = [(i, f'some words token = "{key(i)}" more words', "en", "a") for i in range(5)]
+    rows += [(10, 'other words TOKEN = "' + key(10).upper() + '" end', "en", "a"), (11, 'x token = "Zq81_kLm0pQ7rT55vWx" y', "en", "a"), (12, "a commit " + key(12) + " of code", "en", "a"), (13, "see key Zq81_kLm0pQ7rT55vWx again", "en", "a"), (14, "a long-winded-word-number-9 is no secret", "en", "a")]
+    got = {r.doc_id: r for r in pii.extract(docs_of(spark, rows)).collect()}
+    assert all(got[i].spans == "secret:20:60" for i in range(5)) and got[10].spans == "secret:21:61" and got[11].spans == "secret:11:30"
+    assert got[13].spans == "secret:8:27" and got[12].spans == got[14].spans == ""
+    none = hashlib.sha256(b"").hexdigest()
+    assert all(r.base_sha256 == none and r.n_email == r.n_ip == r.n_card == r.n_phone == 0 for r in got.values())
+    many = rows + [(100 + i, f'the token = "plain{i}" again', "en", "a") for i in range(40)]
+    assert all(r.spans == "" for r in pii.extract(docs_of(spark, many)).collect())
+
+
+def test_rounds_equal_a_plain_graph(spark):
+    rng = random.Random(31)
+    edges = {(f"p{rng.randrange(12)}", rng.randrange(2), f"i{rng.randrange(40)}") for _ in range(220)}
+    seeds = {(k, i) for _, k, i in edges if rng.random() < 0.4}
+    room = {p: sum(q == p for q, _, _ in edges) + rng.randrange(4) for p, _, _ in edges}
+    df = spark.createDataFrame([(p, k, i, (k, i) in seeds, room[p]) for p, k, i in sorted(edges)], "pattern string, k int, instance string, seed boolean, room bigint")
+    for rounds in (1, 2, 5):
+        score = {(k, i): float((k, i) in seeds) for _, k, i in edges}
+        best: dict = {}
+        for _ in range(rounds):
+            worth: dict = {}
+            for p, k, i in edges:
+                worth[p, k] = worth.get((p, k), 0.0) + score[k, i] / room[p]
+            wrong, best = {}, {}
+            for p, k, i in edges:
+                wrong[k, i] = wrong.get((k, i), 1.0) * (1 - min(worth[p, k], 1 - 1e-9))
+                best[k, i] = max(best.get((k, i), 0.0), worth[p, k])
+            score = {x: 1.0 if x in seeds else 1 - wrong[x] for x in score}
+        got = {(r.k, r.instance): r for r in pii.scored(df, rounds).collect()}
+        assert got.keys() == score.keys()
+        assert all(math.isclose(r.score, score[x], abs_tol=1e-9) and math.isclose(r.best, best[x], abs_tol=1e-9) and r.seed == (x in seeds) for x, r in got.items())
+
+
+def test_places_equal_a_plain_count():
+    rng = random.Random(32)
+    texts = ["".join(rng.choices(["ab", "the", " ", " ", ".", "=", "7", "x9", "_", "É"], k=rng.randint(0, 60))) for _ in range(60)]
+    want: dict = {}
+    for t in texts:
+        c = pii.Contexts(t)
+        for s, e in zip(c.starts, c.ends):
+            for p in c.of(s, e):
+                want[p] = want.get(p, 0) + 1
+    mask = np.zeros(1 << pii.FILTER_BITS, bool)
+    some = set(rng.sample(sorted(want), len(want) // 2))
+    mask[[pii.slot(p) for p in some]] = True
+    got = pii.Places(mask).count([pii._TOKEN.findall(t) for t in texts])
+    assert some <= got.keys() and all(got[p] == want[p] for p in got)
+
+
+def test_long_tokens_make_no_difference_to_patterns():
+    for n in (1, 79, 80, 5_000):
+        word = "w" * n
+        assert pii.Contexts(f"{word} mail 1.2.3.4 {word}").of(n + 6, n + 13) == ["1 mail", f"2 {word} mail", f"3 ^ {word} mail", f"b mail {word}", "c a a a"]
+
+
 def test_redact_keeps_columns_rows_and_clean_texts(spark, awkward, empty):
     out = pii.redact(awkward)
     assert out.columns == awkward.columns and out.count() == len(AWKWARD)
