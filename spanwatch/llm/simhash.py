@@ -36,8 +36,10 @@ SHINGLE = 4
 SPLIT_OVER = 512
 #: Links that a task holds before it hands them on.
 OUT_LINKS = 1 << 16
-#: For whole groups: the radius up to which pairs are looked at, and the similarity of shingle sets they then need.
-WIDE = 9
+#: For groups by similarity: the radius that the masks cover, the distance up to which pairs that meet are looked at, and the
+#: similarity of shingle sets that they then need.
+COVER = 5
+WIDE = 12
 SIMILARITY = 0.8
 BITS = 64
 
@@ -72,16 +74,30 @@ def fingerprint(text: bytes | None, shingle: int = SHINGLE) -> int:
     return int(np.packbits(ones * 2 > len(h), bitorder="little").view(np.uint64)[0])
 
 
+def word_fingerprint(text: bytes | None) -> int:
+    """Unsigned fingerprint of the set of a text's words.  Changing a word changes ``shingle`` shingles but at most two of
+    the words, so near copies are much nearer here than by their shingles."""
+    words = set((text or b"").lower().split())
+    if not words:
+        return 0
+    digest = xxhash.xxh64_intdigest
+    h = np.array([digest(w, 42) for w in words], np.uint64)
+    ones = np.zeros(BITS, np.int64)
+    for at in range(0, len(h), 1 << 15):
+        ones += np.unpackbits(h[at : at + (1 << 15)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(ones * 2 > len(h), bitorder="little").view(np.uint64)[0])
+
+
 def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle: int = SHINGLE, node: bool = False) -> DataFrame:
-    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` also a hash of its
-    words, which tells texts of one fingerprint apart."""
+    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` that of its set of words,
+    and a hash of its words in order, which tells texts of one fingerprint apart."""
     cols = docs.select(*keep, F.col(text).cast("binary").alias("_body"))
     more = ["fp", "node"] if node else ["fp"]
 
     def run(batches):
         for b in batches:
             texts = b.column(b.num_columns - 1).to_pylist()
-            made = [np.array([fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)]
+            made = [np.array([word_fingerprint(t) if node else fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)]
             if node:
                 made.append(np.array([xxhash.xxh64_intdigest(b" ".join((t or b"").lower().split()), 42) for t in texts], np.uint64).view(np.int64))
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], *map(pa.array, made)], [*b.schema.names[:-1], *more])
@@ -132,20 +148,20 @@ def _few_links(members: list[int], radius: int, beyond: int) -> list[tuple[int,
     return out
 
 
-def _keyed(rows: DataFrame, radius: int, split_over: int, parts: int) -> DataFrame:
+def _keyed(rows: DataFrame, radius: int, split_over: int) -> DataFrame:
     """The columns of each row and ``key``: one row for each bucket that its ``fp`` shares with another row."""
-    first = rows.select("*", _keys(F.col("fp"), covering_masks(radius, 0, parts)).alias("key"))
+    first = rows.select("*", _keys(F.col("fp"), covering_masks(radius, 0)).alias("key"))
     shared = cut(first.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
     small = first.join(shared.where(F.col("n") <= split_over).select("key"), "key")
     large = first.join(shared.where(F.col("n") > split_over).select("key"), "key")
-    large = large.select(*rows.columns, _keys(F.col("fp"), covering_masks(radius, 1, parts), F.col("key")).alias("key"))
+    large = large.select(*rows.columns, _keys(F.col("fp"), covering_masks(radius, 1), F.col("key")).alias("key"))
     return small.select("key", *rows.columns).union(large.select("key", *rows.columns))
 
 
-def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, parts: int = 1, tiers: tuple[int, ...] = ()) -> DataFrame:
+def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, cover: int | None = None, tiers: tuple[int, ...] = ()) -> DataFrame:
     """Rows (a, b): links between distinct fingerprints ``fp``, enough to span every component, at ``radius`` and
-    at each smaller radius in ``tiers``."""
-    buckets = _keyed(fps.select("fp"), radius, split_over, parts).groupBy("key").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
+    at each smaller radius in ``tiers``.  With a ``cover`` below the radius, of the wider pairs only those that meet."""
+    buckets = _keyed(fps.select("fp"), radius if cover is None else cover, split_over).groupBy("key").agg(F.collect_list("fp").alias("fps")).where(F.size("fps") > 1)
 
     passes = list(zip((*tiers, radius), (-1, *tiers)))
 
@@ -178,9 +194,9 @@ def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, pa
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def open_pairs(nodes: DataFrame, radius: int, split_over: int = SPLIT_OVER, parts: int = 1) -> DataFrame:
-    """Rows (a, b), a < b: all pairs of ``node`` whose ``fp`` differ in at most ``radius`` bits and whose ``root`` differs."""
-    keyed = _keyed(nodes.select("fp", "node", "root"), radius, split_over, parts)
+def open_pairs(nodes: DataFrame, radius: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
+    """Rows (a, b), a < b: all pairs of ``node`` that meet under the masks, whose ``fp`` differ in at most ``radius`` bits and whose ``root`` differs."""
+    keyed = _keyed(nodes.select("fp", "node", "root"), cover, split_over)
     sides = F.collect_list("fp").alias("fps"), F.collect_list("node").alias("nodes"), F.collect_list("root").alias("roots")
     buckets = keyed.groupBy("key").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
 
@@ -225,12 +241,17 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def _component_of(fps: DataFrame, radius: int, split_over: int) -> DataFrame:
-    """Rows (fp, component_id) for distinct fingerprints, from rows (doc_id, fp)."""
-    each = fps.groupBy("fp").agg(F.min("doc_id").alias("least_id"))
-    roots = components(links(each.select("fp"), radius, split_over))
-    linked = each.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
-    named = linked.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    return cut(linked.join(named, "root").select("fp", "component_id"))
+    """Rows (fp, component_id) for distinct fingerprints, from rows (doc_id, fp).
+
+    A fingerprint's node is named by its least doc_id first, so a component's least node tells the least doc_id of all:
+    nothing is joined by component, however large one is."""
+    node = F.struct(F.col("least_id").isNull().alias("none"), F.col("least_id").alias("id"), F.col("fp").alias("fp"))
+    each = cut(fps.groupBy("fp").agg(F.min("doc_id").alias("least_id")).select("fp", node.alias("node")))
+    name = lambda c: each.select(F.col("fp").alias(f"{c}_fp"), F.col("node").alias(c))
+    found = links(each.select("fp"), radius, split_over).select(F.col("a").alias("a_fp"), F.col("b").alias("b_fp"))
+    roots = components(found.join(name("a"), "a_fp").join(name("b"), "b_fp").select("a", "b"))
+    linked = each.join(roots.select(F.col("node.fp").alias("fp"), "root"), "fp", "left")
+    return cut(linked.select("fp", F.coalesce("root.id", "node.id").alias("component_id")))
 
 
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, shingle: int = SHINGLE) -> DataFrame:
@@ -259,14 +280,15 @@ def _similar(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float
     return both.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
 
 
-def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER) -> DataFrame:
+def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER, cover: int = COVER) -> DataFrame:
     """Rows (node, fp, first, root) for distinct texts: the row that stands for it, as a struct whose order
     prefers the least doc_id (then the least key, a hash of id and text), and the near-duplicate group.
 
-    Two texts link when their fingerprints differ in at most ``wide`` bits (masks of two halves) and their shingle
-    sets are similar enough; groups are the components of all such links.  Two rounds ask a few pairs that tell much:
+    Two texts are compared when the fingerprints of their sets of words meet under the masks (all pairs within ``cover`` bits
+    do, of wider ones many) and differ in at most ``wide`` bits; they link when their shingle sets are similar enough;
+    groups are the components of all such links.  Two rounds ask a few pairs that tell much:
     for each fingerprint one neighbour within ``radius``, then of the spanning links one for each two groups so far.
-    The last round asks every other pair within ``wide`` bits of two groups still apart, so no link is missed."""
+    The last round asks every other pair that meets, of two groups still apart, so no link is missed."""
     key = _row_key()
     rows = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle, node=True)
     each = cut(rows.groupBy("fp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
@@ -283,7 +305,7 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
 
     stands = cut(each.groupBy("fp").agg(F.min("node").alias("node")))
     name = lambda c: stands.select(F.col("fp").alias(c), F.col("node").alias(f"n{c}"))
-    edges = links(stands.select("fp"), wide, split_over, 2, (radius,)).withColumn("bits", F.bit_count(F.col("a").bitwiseXOR(F.col("b"))))
+    edges = links(stands.select("fp"), wide, split_over, cover, (radius,)).withColumn("bits", F.bit_count(F.col("a").bitwiseXOR(F.col("b"))))
     edges = cut(edges.join(name("a"), "a").join(name("b"), "b").select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b"), "bits"))
     same = each.join(stands.withColumnRenamed("node", "a"), "fp").where("node <> a").select("a", F.col("node").alias("b"))
     close = edges.where(F.col("bits") <= radius).groupBy("b").agg(F.min_by("a", F.struct(F.xxhash64("a", "b"), "a")).alias("a")).select("a", "b")
@@ -294,7 +316,7 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     apart = edges.join(of("a"), "a").join(of("b"), "b").where("ra <> rb").join(asked, ["a", "b"], "left_anti")
     second = cut(apart.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
     found, asked = found.union(linked(second)), asked.union(second)
-    rest = cut(open_pairs(rooted(found), wide, split_over, 2).join(asked, ["a", "b"], "left_anti"))
+    rest = cut(open_pairs(rooted(found), wide, cover, split_over).join(asked, ["a", "b"], "left_anti"))
     return rooted(found.union(linked(rest)))
 
 
@@ -302,10 +324,10 @@ def _row_key() -> Column:
     return F.xxhash64("doc_id", "text")
 
 
-def keep_one(docs: DataFrame, shingle: int = SHINGLE, similarity: float = SIMILARITY, radius: int = RADIUS, wide: int = WIDE) -> DataFrame:
+def keep_one(docs: DataFrame, shingle: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
     """The rows of ``docs`` without near duplicates: of each group the row with the least doc_id stays (nulls
     last; among repeated ids the least hash of id and text, then any of equal rows)."""
-    stays = cut(groups(docs, shingle, similarity, radius, wide).groupBy("root").agg(F.min("first").alias("x")).select("x.key"))
+    stays = cut(groups(docs, shingle, similarity).groupBy("root").agg(F.min("first").alias("x")).select("x.key"))
     rows = docs.select(F.struct("*").alias("row"), _row_key().alias("key")).join(stays, "key", "left_semi")
     place = F.row_number().over(Window.partitionBy("key").orderBy("key"))
     return rows.withColumn("place", place).where("place = 1").select("row.*")

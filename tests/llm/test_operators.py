@@ -165,8 +165,8 @@ def test_wide_links_equal_brute_force(spark):
     fps = sorted(fps)
     df = spark.createDataFrame([(f - (1 << 64) if f >> 63 else f,) for f in fps], "fp bigint")
     for split_over in (3, 512):
-        found = [(r.a & (2**64 - 1), r.b & (2**64 - 1)) for r in simhash.links(df, 9, split_over, 2, (4,)).collect()]
-        for radius in (4, 9):
+        found = [(r.a & (2**64 - 1), r.b & (2**64 - 1)) for r in simhash.links(df, 5, split_over, tiers=(3,)).collect()]
+        for radius in (3, 5):
             root = {f: f for f in fps}
 
             def find(x):
@@ -177,7 +177,7 @@ def test_wide_links_equal_brute_force(spark):
             for a, b in found:
                 if (a ^ b).bit_count() <= radius:
                     root[max(find(a), find(b))] = min(find(a), find(b))
-            assert all((a ^ b).bit_count() <= 9 for a, b in found)
+            assert all((a ^ b).bit_count() <= 5 for a, b in found)
             assert [find(f) for f in fps] == [fps[c] for _, _, c in brute_components(list(enumerate(fps)), radius)]
 
 
@@ -188,9 +188,19 @@ def root_sets(rows):
     return sorted(map(sorted, found.values()))
 
 
-def brute_groups(texts, k=5, wide=9, similarity=0.8):
-    fps = [brute_fingerprint(t, k) for t in texts]
-    sets = [{tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} for w in (t.split() for t in texts)]
+def brute_word_fingerprint(t):
+    import xxhash
+
+    h = [xxhash.xxh64(w.encode(), seed=42).intdigest() for w in {x.lower() for x in (t or "").split()}]
+    return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
+
+
+def brute_groups(texts, k=5, similarity=0.8, meets=None):
+    """Groups over all pairs that are similar enough and meet."""
+    fps = [brute_word_fingerprint(t) for t in texts]
+    masks = [m & (2**64 - 1) for m in simhash.covering_masks(simhash.COVER)]
+    meets = meets or (lambda d: d.bit_count() <= simhash.WIDE and any(d & m == 0 for m in masks))
+    sets = [{tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} for w in (t.lower().split() for t in texts)]
     root = list(range(len(texts)))
 
     def find(x):
@@ -200,7 +210,7 @@ def brute_groups(texts, k=5, wide=9, similarity=0.8):
 
     for i in range(len(texts)):
         for j in range(i):
-            if (fps[i] ^ fps[j]).bit_count() <= wide and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]):
+            if meets(fps[i] ^ fps[j]) and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]):
                 root[find(i)] = find(j)
     found = {}
     for i in range(len(texts)):
@@ -222,8 +232,29 @@ def test_hundreds_of_variants_of_one_template_equal_brute_force(spark):
     docs = docs_of(spark, [(i, t, "en", "a") for i, t in enumerate(texts)])
     want = brute_groups(texts)
     assert 1 < len(want) < 350
-    for split_over in (16, 512):
-        assert root_sets(simhash.groups(docs, 5, 0.8, split_over=split_over).collect()) == want
+    assert root_sets(simhash.groups(docs, 5, 0.8).collect()) == want
+    # Split buckets keep all pairs within the covered radius, and join nothing that is apart.
+    got = root_sets(simhash.groups(docs, 5, 0.8, split_over=16).collect())
+    inside = lambda fine, coarse: all(any(set(g) <= set(c) for c in coarse) for g in fine)
+    assert inside(got, want) and inside(brute_groups(texts, meets=lambda d: d.bit_count() <= simhash.COVER), got)
+
+
+def test_near_copies_are_near_by_their_words():
+    rng = random.Random(22)
+    words = [f"w{i}" for i in range(3_000)]
+    masks = [m & (2**64 - 1) for m in simhash.covering_masks(simhash.COVER)]
+    met = []
+    for _ in range(300):
+        base = rng.choices(words, k=rng.randint(60, 500))
+        t = list(base)
+        for at in rng.sample(range(len(base)), max(1, len(base) // 60)):
+            t[at] = rng.choice(words)
+        a, b = " ".join(base), " ".join(t)
+        assert simhash.word_fingerprint(a.upper().encode()) == brute_word_fingerprint(a)
+        if jaccard(a, b) >= 0.8:
+            d = brute_word_fingerprint(a) ^ brute_word_fingerprint(b)
+            met.append(any(d & m == 0 for m in masks))
+    assert len(met) > 200 and np.mean(met) > 0.93
 
 
 def test_close_fingerprints_alone_make_no_duplicates(spark):
