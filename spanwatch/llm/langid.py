@@ -9,11 +9,13 @@ entry leads to the state after the next phrase's first character and carries a m
 phrases is one table lookup per character.  Documents are cut in strips of ``STRIP`` characters, each
 beginning a new phrase, and all strips of a batch advance in step.
 
-Fitting takes a bounded sample: at most ``SAMPLE_DOCS`` distinct texts for each language, those of least hash
-(copies count once), of each the first ``SAMPLE_CHARS // SAMPLE_DOCS`` characters,
-and ``SAMPLE_CHARS`` characters shared out among all languages, which bounds the tables sent to the
-workers however many rows or languages there are.  Predicting covers every whole text in one map without
-shuffle.
+Counts are compared as entropies, phrases times the logarithm of the sample's length, so that a language with a shorter
+sample, whose phrases are shorter, does not lose by that alone.
+
+Fitting takes a bounded sample: ``SAMPLE_CHARS`` characters shared out among all languages, filled with whole texts, of the
+``SAMPLE_DOCS`` distinct ones of least hash (copies count once) those that still fit.  A language none of whose texts fits its share
+gives the share's length of one.  That bounds the tables sent to the workers however many rows or languages there are.
+Predicting covers every whole text in one map without shuffle.
 
 Defined results: a text that is null or has no letter is ``und`` with score 0, as is every text where
 nothing could be learnt; ties go to the first language by code point; repeated rows, null ids and further
@@ -135,10 +137,10 @@ class LanguageModel:
         plain = [normalise(t or "") for t in texts]
         if not self.languages:
             return [UNKNOWN] * len(texts), [0.0] * len(texts)
-        got = self.phrases(plain)
+        got = self.phrases(plain) * np.log(np.array([len(s) for s in self.samples]) + 1.0)
         best = got.argmin(axis=1)
-        least = got[np.arange(len(got)), best].astype(float)
-        rest = np.where(np.arange(got.shape[1]) == best[:, None], np.iinfo(np.int64).max, got).min(axis=1).astype(float) if got.shape[1] > 1 else 2 * least + 1
+        least = got[np.arange(len(got)), best]
+        rest = np.where(np.arange(got.shape[1]) == best[:, None], np.inf, got).min(axis=1) if got.shape[1] > 1 else 2 * least + 1
         has = [has_letter(t) for t in texts]
         score = np.clip(2 * (1 - least / np.maximum(rest, 1)), 0, 1)
         return [self.languages[b] if h else UNKNOWN for b, h in zip(best, has)], [float(s) if h else 0.0 for s, h in zip(score, has)]
@@ -159,16 +161,20 @@ def normalise(text: str) -> str:
 
 def fit(docs: DataFrame, text: str = "text", lang: str = "lang", sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> LanguageModel:
     """Learn from all rows of ``docs`` that have a label and a text."""
-    rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.substring(F.col(text), 1, sample_chars // sample_docs).alias("text"), F.xxhash64(text).alias("h"))
-    place = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
-    least = rows.select("lang", "h").distinct().withColumn("place", place).where(F.col("place") <= sample_docs).select("lang", "h")
-    got = sorted(map(tuple, rows.join(F.broadcast(least), ["lang", "h"]).groupBy("lang", "h").agg(F.min("text").alias("text")).collect()))
-    langs = sorted({k for k, _, _ in got})
-    share = sample_chars // max(1, len(langs))
+    rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("lang"), F.col(text).alias("text"), F.xxhash64(text).alias("h"))
+    count = rows.select(F.count_distinct("lang")).first()[0]
+    share = sample_chars // max(1, count)
+    fits = (F.length("text") >= share).alias("long")
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("long", "h"))
+    least = rows.select("lang", "h", fits).distinct().withColumn("place", place).where(F.col("place") <= sample_docs).select("lang", "h")
+    found = rows.join(F.broadcast(least), ["lang", "h"]).groupBy("lang", "h").agg(F.min(F.substring("text", 1, share)).alias("text"), F.max(F.length("text")).alias("length"))
+    got = sorted(map(tuple, found.select("lang", (F.col("length") >= share).alias("long"), "h", "text").collect()))
+    langs = sorted({k for k, *_ in got})
     samples = {k: "" for k in langs}
-    for k, _, t in got:
-        if len(samples[k]) < share and has_letter(t):
-            samples[k] = (samples[k] + " " + normalise(t))[:share]
+    for k, long, _, t in got:
+        plain = " " + normalise(t)
+        if has_letter(t) and (len(samples[k]) + len(plain) <= share or long and not samples[k]):
+            samples[k] = (samples[k] + plain)[:share]
     langs = [k for k in langs if has_letter(samples[k])]
     return LanguageModel(langs, [samples[k] for k in langs])
 

@@ -850,3 +850,17 @@ def test_pipeline_runs_over_awkward_rows(spark, tmp_path, awkward):
     last = {(r.doc_id, r.n_tokens, r.ids_sha256) for r in out.collect()}
     run = {(r.doc_id, r.n_tokens, r.ids_sha256) for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
     assert last == run and last
+
+
+def test_language_samples_hold_whole_texts_within_their_bound(spark):
+    rng = random.Random(33)
+    rows = [(i, " ".join(rng.choices("ab cd ef gh ij".split(), k=rng.randint(5, 400))), "xx", "a") for i in range(80)]
+    rows += [(100, "zz " * 4_000, "long", "a"), (101, "no", "short", "a")]
+    m = langid.fit(docs_of(spark, rows), sample_chars=9_000)
+    share = 3_000
+    assert m.languages == ["long", "short", "xx"] and all(len(s) <= share for s in m.samples)
+    whole = [langid.normalise(r[1]) for r in rows if r[2] == "xx"]
+    left = m.samples[2]
+    for t in sorted(whole, key=len, reverse=True):
+        left = left.replace(" " + t, "", 1)
+    assert left == "" and len(m.samples[2]) > 0.7 * share and len(m.samples[0]) == share
