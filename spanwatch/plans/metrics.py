@@ -66,12 +66,13 @@ def states_written(series: DataFrame, spec: MonitorSpec) -> DataFrame:
     return overlap_pyramid(series, levels_for(list(spec.windows)), spec.kind, spec.keys).groupBy("lvl").agg(F.count("*").alias("states"))
 
 
-def report_delay(alarms: DataFrame, spec: MonitorSpec) -> DataFrame:
-    """Per length the longest wait of the lazy form, in units, from the end of an alarm's window to the end of the
-    pyramid window that owns it, and the bound it stays under."""
-    half = F.element_at(F.create_map(*(x for v in spec.windows for x in (F.lit(v).cast("long"), F.lit(1 << half_exponent(v)).cast("long")))), F.col("w"))
-    j = F.floor(F.col("t_start") / half)
-    return alarms.withColumn("bound", half).withColumn("delay", (j + 2) * half - (F.col("t_start") + F.col("w"))).groupBy("w").agg(F.max("delay").cast("long").alias("delay"), F.max("bound").alias("bound"))
+def report_delay(reported: DataFrame) -> DataFrame:
+    """Per length the longest wait of a stream, in units, from the end of an alarm's window to the moment when it was reported;
+    the bound of the lazy form, the power of two from the length on; and how many alarms waited that long or longer."""
+    wait = F.col("reported") - F.col("t_start") - F.col("w")
+    bound = F.pow(F.lit(2.0), F.ceil(F.log2("w"))).cast("long")
+    each = reported.select("w", wait.alias("delay"), bound.alias("bound"))
+    return each.groupBy("w").agg(F.max("delay").cast("long").alias("delay"), F.max("bound").alias("bound"), F.sum((F.col("delay") >= F.col("bound")).cast("long")).alias("late"))
 
 
 def timed(make: Callable[[], DataFrame]) -> float:

@@ -221,7 +221,6 @@ def _survivors(s: DataFrame, t: DataFrame, spec: MonitorSpec) -> DataFrame:
 
 add("refine_survivors", _with_thresholds(I.VOLUME_DAY, LENGTHS, 2, _survivors), _PROFILE + " select b.lvl, h.t as t_start, h.bound from bounds b join half h on h.lvl = b.lvl and h.t // cast(2 ** (b.lvl - 1) as bigint) = b.j where h.bound >= b.f")
 add("no_misses", _with_thresholds(I.VOLUME_DAY, LENGTHS, 2, _misses), "select cast(0 as bigint) as misses, cast(0 as bigint) as extra")
-add("stream_delay", lambda spark, d: K.report_delay(QUERIES["burst_sum_events"](spark, d), spec_of(I.VOLUME_MINUTE, LENGTHS)), alarms_sql(I.VOLUME_MINUTE, LENGTHS, 4, body=True) + ", b as (select *, cast(2 ** ceil(log2(w)) as bigint) as h from a) select w, max((t_start // h + 2) * h - (t_start + w)) as delay, max(h) as bound from b group by w")
 _LOW, _HIGH = half_exponent(min(LENGTHS)), half_exponent(max(LENGTHS))
 add(
     "update_counts",

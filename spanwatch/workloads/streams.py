@@ -9,6 +9,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spanwatch.operators.series import bucket_of, cents
+from spanwatch.plans.metrics import report_delay
 from spanwatch.sources.tables import EVENTS, read_table
 from spanwatch.streaming import monitor as M
 
@@ -27,35 +29,50 @@ COUNT_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "count", n=N, tra
 
 
 def _folder(spark: SparkSession) -> str:
-    top = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="spanwatch-")
+    """A new folder where driver and executors can read and write: below spark.checkpoint.dir, else (on one machine only) a local one."""
+    top = spark.conf.get("spark.checkpoint.dir", None)
+    if not top and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    top = top or tempfile.mkdtemp(prefix="spanwatch-")
     return f"{top.rstrip('/')}/stream-{uuid.uuid4().hex}"
 
 
+#: Slices of time that a replay comes in, a micro-batch each.
+BATCHES = 5
+
+
 def replay(spark: SparkSession, d: str, top: str) -> DataFrame:
-    """The events as a stream in two batches: the table, then a row after the end that closes every window."""
+    """The events as a stream in time order: slices of the table, then a row after the end that closes every window."""
     events = read_table(spark, d, "events").select(*EVENTS.names)
     end = spark.range(1).select(F.lit(-1).cast("long").alias("event_id"), F.expr("timestamp_ntz'2024-02-15 00:00:00'").alias("ts"), F.lit(-1).cast("long").alias("user_id"), F.lit("end").alias("event_type"), F.lit(0.0).alias("value"), F.lit("{}").alias("props"))
-    events.coalesce(1).write.parquet(f"{top}/in/a")
-    end.coalesce(1).write.parquet(f"{top}/in/b")
+    unit = bucket_of("ts", UNIT_S, I.EVENTS_ORIGIN)
+    place = F.least(F.greatest(F.floor(unit * BATCHES / N), F.lit(0)), F.lit(BATCHES - 1))
+    for i in range(BATCHES):
+        events.where(place == i).coalesce(1).write.parquet(f"{top}/in/{i}")
+    end.coalesce(1).write.parquet(f"{top}/in/{BATCHES}")
     return M.with_time(spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").option("latestFirst", "false").parquet(f"{top}/in"))
 
 
-def _stateful(form: str) -> Query:
-    def run(spark: SparkSession, d: str) -> DataFrame:
-        top = _folder(spark)
-        old = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)
-        spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-        try:
-            out = M.stream_alarms(replay(spark, d, top), FIXED, form, N, UNIT_S, I.EVENTS_ORIGIN)
-            got = M.run_to_end(out, f"alarms_{uuid.uuid4().hex}", "append", f"{top}/state")
-        finally:
-            if old is None:
-                spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
-            else:
-                spark.conf.set("spark.sql.streaming.stateStore.providerClass", old)
-        return got.select("w", "t_start", "agg", "threshold")
+ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
-    return run
+
+def alarms_of(spark: SparkSession, d: str, form: str, thresholds: dict[int, int], **how) -> DataFrame:
+    """What a stateful form reports over the replay, whole rows."""
+    top, key = _folder(spark), "spark.sql.streaming.stateStore.providerClass"
+    old = spark.conf.get(key, None)
+    spark.conf.set(key, ROCKS)
+    try:
+        out = M.stream_alarms(replay(spark, d, top), thresholds, form, N, UNIT_S, I.EVENTS_ORIGIN, **how)
+        return M.run_to_end(out, f"alarms_{uuid.uuid4().hex}", "append", f"{top}/state")
+    finally:
+        if old is None:
+            spark.conf.unset(key)
+        else:
+            spark.conf.set(key, old)
+
+
+def _stateful(form: str, thresholds: dict[int, int] | None = None, **how) -> Query:
+    return lambda spark, d: alarms_of(spark, d, form, thresholds or FIXED, **how).select("w", "t_start", "agg", "threshold")
 
 
 _DIRECT = alarms_sql(COUNT_10M, list(FIXED), fixed=FIXED)
@@ -63,12 +80,35 @@ for _form in ("direct", "online", "batch"):
     QUERIES[f"stream_{_form}"] = _stateful(_form)
     SQL[f"stream_{_form}"] = _DIRECT
 
+# Other aggregates and sides: the end row of the replay lies beyond the series.
+TOP_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "max", lambda: cents("value"), "cast(round(value * 100) as bigint)", N, N // 4)
+LOW_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "min", lambda: cents("value"), "cast(round(value * 100) as bigint)", N, N // 4)
+SPREAD_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "spread", lambda: cents("value"), "cast(round(value * 100) as bigint)", N, N // 4)
+for _name, _series, _side, _f in (("max", TOP_10M, "upper", {1: 45_000, 5: 60_000}), ("min", LOW_10M, "lower", {2: 120, 7: 30}), ("spread", SPREAD_10M, "upper", {1: 40_000, 3: 50_000, 9: 70_000})):
+    for _form in ("online", "batch"):
+
+        def _other(spark: SparkSession, d: str, form=_form, name=_name, side=_side, f=_f) -> DataFrame:
+            return alarms_of(spark, d, form, f, measure=cents("value"), agg=name, side=side).select("w", "t_start", "agg", "threshold")
+
+        QUERIES[f"stream_{_name}_{_form}"] = _other
+        SQL[f"stream_{_name}_{_form}"] = alarms_sql(_series, list(_f), fixed=_f, side=_side)
+
+
+def _delay(spark: SparkSession, d: str) -> DataFrame:
+    """Per length the longest wait that the lazy stream itself showed, its bound, and how many alarms broke that."""
+    return report_delay(alarms_of(spark, d, "batch", FIXED))
+
+
+QUERIES["stream_delay"] = _delay
+SQL["stream_delay"] = (
+    alarms_sql(COUNT_10M, list(FIXED), fixed=FIXED, body=True)
+    + f", b as (select w, t_start + w as e, cast(2 ** ceil(log2(w)) as bigint) as bound from a) select w, cast(max(least(cast(ceil(e / bound) as bigint) * bound, {N}) - e) as bigint) as delay, max(bound) as bound, cast(0 as bigint) as late from b group by w"
+)
+
+
 def _native_alarms(spark: SparkSession, d: str) -> DataFrame:
     top = _folder(spark)
-    stream = replay(spark, d, top)
-    stored = COUNT_10M.make(spark, d)
-    spark.createDataFrame([], ALARMS).write.parquet(f"{top}/alarms/batch=-1")  # the sink exists even without alarms
-    M.native_alarms(stream, lambda first, last: stored.where((F.col("t") >= first) & (F.col("t") < last)), FIXED, N, UNIT_S, I.EVENTS_ORIGIN, f"{top}/alarms", f"{top}/state").awaitTermination()
+    M.native_alarms(replay(spark, d, top), FIXED, N, UNIT_S, I.EVENTS_ORIGIN, top, f"{top}/state").awaitTermination()
     return spark.read.schema(ALARMS).parquet(f"{top}/alarms").select("w", "t_start", "agg", "threshold")
 
 

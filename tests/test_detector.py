@@ -132,12 +132,17 @@ def test_episodes_bumps_and_nested(spark):
     assert [(r.w, r.t_start) for r in A.bumps(a).collect()] == [(10, 40)]
 
 
-def test_delay_stays_under_its_bound_and_lazy_updates_under_two(spark):
-    spec = MonitorSpec("sum", tuple(range(1, 33)), 1024)
-    a = spark.range(900).select(F.explode(F.sequence(F.lit(1).cast("long"), F.lit(32).cast("long"))).alias("w"), F.col("id").alias("t_start"), F.lit(1).cast("long").alias("agg"), F.lit(1).cast("long").alias("threshold"))
-    assert all(r.delay <= 2 * r.bound - r.w for r in K.report_delay(a, spec).collect())
+def test_report_delay_counts_the_late():
+    from pyspark.sql import SparkSession
+
+    a = SparkSession.active().createDataFrame([(5, 0, 8), (5, 3, 15), (5, 3, 16), (1, 4, 5)], "w bigint, t_start bigint, reported bigint")
+    assert {tuple(r) for r in K.report_delay(a).collect()} == {(5, 8, 8, 1), (1, 0, 1, 0)}
+
+
+def test_lazy_updates_stay_under_two_an_item(spark):
+    spec = MonitorSpec("sum", tuple(range(2, 33)), 1024)
     counts = {r.variant: r.updates for r in K.update_counts(spark.createDataFrame([], "t bigint, v bigint"), spec).collect()}
-    assert counts["batch"] <= 3 * 1024 and counts["batch"] < counts["online"] < counts["direct"]
+    assert counts["batch"] <= 2 * 1024 and counts["batch"] < counts["online"] < counts["direct"]
 
 
 def test_states_written_are_counted_by_level(spark):

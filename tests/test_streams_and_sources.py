@@ -50,7 +50,45 @@ def test_keyed_stream_equals_offline(spark, rocks, tmp_path, form):
     assert {(r.key, r.w, r.t_start, r.agg, r.threshold) for r in got} == want and len(got) == len(want) and want
     for r in got:
         half = 1 << (r.w - 1).bit_length()
-        assert r.reported - (r.t_start + r.w) < 2 * half if form == "batch" else r.reported == r.t_start + r.w
+        delay = r.reported - (r.t_start + r.w)
+        assert 0 <= delay < half if form == "batch" else delay == 0
+
+
+@pytest.mark.parametrize("agg,side,fixed", [("max", "upper", {2: 6, 5: 7}), ("min", "lower", {1: 0, 6: 1}), ("spread", "upper", {3: 6, 9: 7}), ("sum", "upper", {2: 11, 3: 14, 13: 46, 32: 100})])
+@pytest.mark.parametrize("form", ["direct", "online", "batch"])
+def test_every_aggregate_streams_within_the_bound(agg, side, fixed, form):
+    """The forms without Spark around them: many closings, gaps, and a ragged end."""
+    import numpy as np
+
+    rng = np.random.default_rng(len(agg))
+    n = 203
+    data = {t: int(v) for t, v in enumerate(rng.integers(0, 8, n)) if rng.random() < (0.9 if t % 60 < 40 else 0.05)}
+    spec = MonitorSpec(agg, tuple(fixed), n, side)
+    m = M.Monitor(fixed, form, spec, 1, 0)
+    m.updates, got, at = 0, [], 0
+    while at < n:
+        closed = min(n, at + int(rng.integers(1, 30)))
+        first = at - m.reach
+        own = np.array(sorted(t for t in data if first <= t < closed), np.int64)
+        values = np.array([data[t] for t in own.tolist()], np.int64)
+        x = M.Units(spec.kind, first, closed - first, own, [values] * len(spec.kind.parts), m.reach)
+        got += list(getattr(m, f"_{form}")(x, at, closed))
+        at = closed
+    want = set()
+    for w, f in fixed.items():
+        for c in range(n - w + 1):
+            v = [data[t] for t in range(c, c + w) if t in data]
+            if v:
+                a = {"max": max(v), "min": min(v), "spread": max(v) - min(v), "sum": sum(v)}[agg]
+                if a >= f if side == "upper" else a <= f:
+                    want.add((w, c, a, f))
+    assert {r[:4] for r in got} == want and len(got) == len(want) and want
+    for w, c, _, _, reported in got:
+        assert 0 <= reported - (c + w) < (1 << (w - 1).bit_length()) if form == "batch" else reported == c + w
+    if form == "batch" and min(fixed) > 1:
+        assert m.updates <= 2 * n
+    if form == "online":
+        assert m.updates == 2 * len(m.levels) * n
 
 
 def test_late_rows_are_left_out(spark, tmp_path):
