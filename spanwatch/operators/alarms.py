@@ -6,12 +6,27 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Starts whose runs are made together.
+CHUNK_BITS = 12
+
+
+def _runs(rows: DataFrame, by: list[str], first: str, last: str) -> DataFrame:
+    """``rows`` with column run: neighbours in each group of ``by`` whose starts follow each other."""
+    over = Window.partitionBy(*by).orderBy(first)
+    fresh = F.coalesce(F.col(first) - F.lag(last).over(over) != 1, F.lit(True))
+    return rows.withColumn("run", F.sum(fresh.cast("int")).over(over))
+
+
 def episodes(alarms: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
-    """Runs of alarms at neighbouring starts: keys, w, first_start, last_start, windows, peak."""
-    by = Window.partitionBy(*keys, "w").orderBy("t_start")
-    fresh = (F.col("t_start") - F.lag("t_start").over(by) != 1) | F.lag("t_start").over(by).isNull()
-    runs = alarms.withColumn("run", F.sum(fresh.cast("int")).over(by))
-    return runs.groupBy(*keys, "w", "run").agg(F.min("t_start").alias("first_start"), F.max("t_start").alias("last_start"), F.count("*").alias("windows"), F.max("agg").alias("peak")).drop("run")
+    """Runs of alarms at neighbouring starts: keys, w, first_start, last_start, windows, peak.
+
+    Runs are made by chunks of starts; only those that touch a chunk's edge, two for a chunk at most, meet to be joined."""
+    by, size = [*keys, "w"], 1 << CHUNK_BITS
+    inner = _runs(alarms.withColumn("chunk", F.shiftright("t_start", CHUNK_BITS)), [*by, "chunk"], "t_start", "t_start")
+    parts = inner.groupBy(*by, "chunk", "run").agg(F.min("t_start").alias("first_start"), F.max("t_start").alias("last_start"), F.count("*").alias("windows"), F.max("agg").alias("peak")).drop("chunk", "run")
+    edge = (F.col("first_start") % size == 0) | (F.col("last_start") % size == size - 1)
+    joined = _runs(parts.where(edge), by, "first_start", "last_start").groupBy(*by, "run").agg(F.min("first_start").alias("first_start"), F.max("last_start").alias("last_start"), F.sum("windows").alias("windows"), F.max("peak").alias("peak")).drop("run")
+    return parts.where(~edge).unionByName(joined)
 
 
 def _inside(alarms: DataFrame, keys: tuple[str, ...]) -> tuple[DataFrame, DataFrame, object]:

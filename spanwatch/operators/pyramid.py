@@ -75,3 +75,18 @@ def census(spark, n: int) -> DataFrame:
     top = (n - 1).bit_length()
     rows = [(lvl, max(1, n >> lvl), max(1, 2 * (n >> lvl) - 1)) for lvl in range(1, top + 1)]
     return spark.createDataFrame(rows, "lvl int, disjoint bigint, overlap bigint")
+
+
+def save_pyramid(pyramid: DataFrame, path: str, part: str) -> None:
+    """Store the windows made from one part of the series (a day, say); a part that is saved again replaces itself.
+
+    Windows at a part's edges are partial states, and merge with those of its neighbours when they are loaded."""
+    pyramid.write.mode("overwrite").partitionBy("lvl").parquet(f"{path}/part={part}")
+
+
+def load_pyramid(spark, path: str, kind: AggKind, keys: Sequence[str] = (), levels: Sequence[int] | None = None, axes: Sequence[str] = ("t",)) -> DataFrame:
+    """The stored windows of all parts, merged; only the wanted levels are read."""
+    stored = spark.read.option("basePath", path).parquet(path)
+    if levels is not None:
+        stored = stored.where(F.col("lvl").isin(*levels))
+    return stored.groupBy(*keys, "lvl", *window_columns(axes)).agg(*kind.merge())

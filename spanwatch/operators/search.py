@@ -7,10 +7,10 @@ only from the larger window to the smaller, which is why screening a monotone ag
 Plan: one shuffle of buckets by (keys, chunk); the pyramid, the screen's hits and the chunks' arrays all keep
 that partitioning.  ``detail`` says how hits are searched:
 
-* ``array``: built-in functions over the chunk's dense arrays;
-* ``arrow``: pyramid, screen and search of a chunk in one vectorised pass (best where hits are dense);
+* ``arrow`` (the default): pyramid, screen and search of a chunk in one vectorised pass;
+* ``array``: built-in functions over slices of the chunk's dense arrays, one for each hit;
 * ``frame``: window frames over the dense units of chunks with hits;
-* ``sparse``: a join of starts with the non-empty units, for sparse data and short windows.
+* ``sparse``: a join of the non-empty units with the hits by level and block, for sparse data and short windows.
 """
 
 from __future__ import annotations
@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from spanwatch.functions.aggregates import AggKind, reaches
 from spanwatch.functions.windows import half_exponent, levels_for
 from spanwatch.plans.spec import MonitorSpec
+from spanwatch.sources.tables import check_non_negative
 
 from .pyramid import overlap_pyramid
 from .series import array_columns, chunk_arrays, chunk_size, chunk_with_halo, window_value
@@ -67,36 +68,43 @@ def _bounds(spec: MonitorSpec):
 
 
 def survivors(series: DataFrame, thresholds: DataFrame, spec: MonitorSpec, build: str = "rollup", refine: bool = True) -> DataFrame:
-    """Rows (keys, chunk, arrays, lvl, specs, starts): starts (within the chunk) left after the second stage."""
+    """Rows (keys, lvl, specs, half, first, arrays, bound, starts): the first unit of a hit's starts, the arrays from there on, and
+    the starts (from ``first`` on) left after the second stage."""
     chunk, reach = chunk_size(spec.windows)
     chunked = chunk_with_halo(series, chunk, reach, spec.keys)
     hits = screen(_chunked_pyramid(chunked, spec, chunk, build), by_level(thresholds, spec), spec, ("chunk",))
     by = [*spec.keys, "chunk"]
     per_chunk = hits.groupBy(*by).agg(F.collect_list(F.struct("lvl", "j", "specs")).alias("hits"))
     both = chunk_arrays(chunked, spec.kind, chunk, reach, spec.keys).join(per_chunk, by)
-    each = both.select(*by, *array_columns(spec.kind), F.explode("hits").alias("h")).select(*by, *array_columns(spec.kind), "h.*")
-    half = F.expr("cast(shiftleft(1L, lvl - 1) as int)")
-    first = (F.col("j") * half - F.col("chunk") * chunk).cast("int")
-    each = each.withColumn("half", half).withColumn("bound", _bounds(spec))
-    starts = F.sequence(first, first + F.col("half") - 1)
+
+    def owned(h):
+        """A hit with its own part of the arrays: what its starts, half a window, can reach."""
+        half = F.pow(F.lit(2.0), h["lvl"] - 1).cast("long")
+        at = (h["j"] * half - F.col("chunk") * chunk).cast("int")
+        return F.struct(h["lvl"].alias("lvl"), h["specs"].alias("specs"), half.cast("int").alias("half"), (h["j"] * half).alias("first"), *(F.slice(c, at + 1, (2 * half + 1).cast("int")).alias(c) for c in array_columns(spec.kind)))
+
+    each = both.select(*spec.keys, F.explode(F.transform("hits", owned)).alias("h")).select(*spec.keys, "h.*")
+    each = each.withColumn("bound", _bounds(spec))
+    starts = F.sequence(F.lit(0), F.col("half") - 1)
     if refine:
         starts = F.filter(starts, lambda c: F.coalesce(reaches(window_value(spec.kind, c, F.col("half")), F.col("bound"), spec.side, spec.strict), F.lit(False)))
     return each.withColumn("starts", starts).where(F.size("starts") > 0)
 
 
 def _verify(found: DataFrame, spec: MonitorSpec) -> DataFrame:
-    chunk, _ = chunk_size(spec.windows)
-    each = found.select(*spec.keys, "chunk", "starts", *array_columns(spec.kind), F.explode("specs").alias("s")).select(*spec.keys, "chunk", "starts", *array_columns(spec.kind), "s.w", F.col("s.f").alias("threshold"))
-    fits = lambda c: F.col("chunk") * chunk + c + F.col("w") <= spec.n
+    each = found.select(*spec.keys, "first", "starts", *array_columns(spec.kind), F.explode("specs").alias("s")).select(*spec.keys, "first", "starts", *array_columns(spec.kind), "s.w", F.col("s.f").alias("threshold"))
+    fits = lambda c: F.col("first") + c + F.col("w") <= spec.n
     hits = F.filter("starts", lambda c: F.coalesce(fits(c) & reaches(window_value(spec.kind, c, F.col("w")), F.col("threshold"), spec.side, spec.strict), F.lit(False)))
     rows = F.transform(hits, lambda c: F.struct(c.alias("c"), window_value(spec.kind, c, F.col("w")).alias("agg")))
-    out = each.select(*spec.keys, "chunk", "w", "threshold", F.explode(rows).alias("x"))
-    return _alarms(out.select(*spec.keys, "w", (F.col("chunk") * chunk + F.col("x.c")).alias("t_start"), "x.agg", "threshold"), spec)
+    out = each.select(*spec.keys, "first", "w", "threshold", F.explode(rows).alias("x"))
+    return _alarms(out.select(*spec.keys, "w", (F.col("first") + F.col("x.c")).alias("t_start"), "x.agg", "threshold"), spec)
 
 
-def detect(series: DataFrame, thresholds: DataFrame, spec: MonitorSpec, detail: str = "array", refine: bool = True, build: str = "rollup") -> DataFrame:
-    """Alarms: keys..., w, t_start, agg, threshold; every window inside the series that reaches its threshold."""
+def detect(series: DataFrame, thresholds: DataFrame, spec: MonitorSpec, detail: str = "arrow", refine: bool = True, build: str = "rollup") -> DataFrame:
+    """Alarms: keys..., w, t_start, agg, threshold; every window inside the series that reaches its threshold.  A sum over values
+    of the wrong sign, which containment can't screen, fails at run time."""
     spec.check()
+    series = check_non_negative(series, spec.kind)
     if detail == "array":
         return _verify(survivors(series, thresholds, spec, build, refine), spec)
     if detail == "arrow":
@@ -128,12 +136,20 @@ def _detail_sparse(chunked: DataFrame, hits: DataFrame, spec: MonitorSpec, chunk
     by = [*spec.keys, "chunk"]
     each = hits.select(*by, "lvl", "j", F.explode("specs").alias("s")).select(*by, "lvl", "j", "s.w", F.col("s.f").alias("threshold"))
     half = F.expr("shiftleft(1L, lvl - 1)")
-    starts = each.select(*by, "w", "threshold", F.explode(F.sequence(F.col("j") * half, (F.col("j") + 1) * half - 1)).alias("t_start")).where(F.col("t_start") + F.col("w") <= spec.n)
-    joined = starts.join(chunked, by).where((F.col("t") >= F.col("t_start")) & (F.col("t") < F.col("t_start") + F.col("w")))
-    got = joined.groupBy(*by, "w", "threshold", "t_start").agg(*spec.kind.merge()).withColumn("agg", spec.kind.value())
+    held = each.select("*", F.explode(F.array(F.col("j"), F.col("j") + 1)).alias("block"))
+    levels = F.explode(F.array(*map(F.lit, levels_for(list(spec.windows))))).alias("lvl")
+    units = chunked.select("*", levels).withColumn("block", F.expr("shiftright(t, lvl - 1)"))
+    both = units.join(held, [*by, "lvl", "block"])
+    lo, hi = F.greatest(F.col("j") * half, F.col("t") - F.col("w") + 1), F.least((F.col("j") + 1) * half - 1, F.col("t"), F.lit(spec.n) - F.col("w"))
+    each_start = both.where(lo <= hi).withColumn("t_start", F.explode(F.sequence(lo, hi)))
+    got = each_start.groupBy(*by, "w", "threshold", "t_start").agg(*spec.kind.merge()).withColumn("agg", spec.kind.value())
     return _alarms(got.where(reaches(F.col("agg"), F.col("threshold"), spec.side, spec.strict)), spec)
 
 
+#: Stands for no value in tables of minima (and, negative, of maxima); values lie within half of it.
+_NONE = np.int64(1 << 62)
+
+
 class _ChunkSearch:
     """The three stages on one chunk's dense state arrays, with numpy."""
 
@@ -154,8 +170,7 @@ class _ChunkSearch:
             dense[t] = states[0]
             run = np.concatenate([[0], np.cumsum(dense)])
         else:
-            fills = [np.inf if how == "min" else -np.inf for _, how in self.kind.parts]
-            dense = [np.full(length, f) for f in fills]
+            dense = [np.full(length, _NONE if how == "min" else -_NONE) for _, how in self.kind.parts]
             for d, s in zip(dense, states):
                 d[t] = s
         levels: dict[int, list[int]] = {}
@@ -190,7 +205,7 @@ class _ChunkSearch:
             for w in own:
                 c = starts[starts + w <= room]
                 a = value(c, w)
-                ok = self.reach(a, specs[w]) & np.isfinite(a)
+                ok = self.reach(a, specs[w]) & ((a < _NONE) & (a > -_NONE))
                 yield w, c[ok], a[ok]
 
     def _wide(self, tables, j, h, length):

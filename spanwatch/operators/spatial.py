@@ -52,17 +52,20 @@ def candidates(cells: DataFrame, thresholds: DataFrame, spec: MonitorSpec, axes:
 
 
 def detect_plane(cells: DataFrame, thresholds: DataFrame, spec: MonitorSpec, axes: tuple[str, ...] = ("x", "y")) -> DataFrame:
-    """Alarms: keys, w, axes..., agg, threshold.  Detail: the cells of a hit go to the starts whose square they
-    are in, one axis after the other, with sums between (separable)."""
+    """Alarms: keys, w, axes..., agg, threshold.  Detail: the cells of a hit's blocks go to the starts
+    whose square they are in, one axis after the other, with sums between (separable)."""
     spec.check()
     hits, chunked, _ = candidates(cells, thresholds, spec, axes)
     by = [*spec.keys, *(f"c{a}" for a in axes)]
     numbers = window_columns(axes)
     each = hits.select(*by, "lvl", *numbers, F.explode("specs").alias("s")).select(*by, "lvl", *numbers, "s.w", F.col("s.f").alias("threshold"))
     half = F.expr("shiftleft(1L, lvl - 1)")
-    rows = chunked.join(each, by)
-    for a, j in zip(axes, numbers):
-        rows = rows.where((F.col(a) >= F.col(j) * half) & (F.col(a) < (F.col(j) + 2) * half))
+    blocks = [f"b{a}" for a in axes]
+    cells_at = chunked.withColumn("lvl", F.explode(F.array(*map(F.lit, levels_for(list(spec.windows))))))
+    for a, j, b in zip(axes, numbers, blocks):
+        each = each.withColumn(b, F.explode(F.array(F.col(j), F.col(j) + 1)))
+        cells_at = cells_at.withColumn(b, F.expr(f"shiftright({a}, lvl - 1)"))
+    rows = cells_at.join(each, [*by, "lvl", *blocks])
     for k, (a, j) in enumerate(zip(axes, numbers)):
         lo = F.greatest(F.col(j) * half, F.col(a) - F.col("w") + 1)
         hi = F.least((F.col(j) + 1) * half - 1, F.col(a))

@@ -8,8 +8,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spanwatch.functions.aggregates import reaches
 from spanwatch.functions.windows import half_exponent, levels_for
-from spanwatch.operators.pyramid import overlap_pyramid
+from spanwatch.operators.pyramid import blocks, overlap_pyramid
 from spanwatch.operators.search import candidates, detect, survivors
 from spanwatch.operators.series import chunk_size, chunk_with_halo
 from spanwatch.sources.tables import to_noop
@@ -66,6 +67,21 @@ def states_written(series: DataFrame, spec: MonitorSpec) -> DataFrame:
     return overlap_pyramid(series, levels_for(list(spec.windows)), spec.kind, spec.keys).groupBy("lvl").agg(F.count("*").alias("states"))
 
 
+def disjoint_work(series: DataFrame, thresholds: DataFrame, spec: MonitorSpec) -> DataFrame:
+    """Per length what a filter by disjoint blocks leaves: w, candidates, starts.
+
+    A window lies in the least block that holds it, across whose middle it runs; so without a loss every block from the length's
+    level up to the whole series must be compared, and where one reaches the threshold the starts across its middle searched."""
+    top = half_exponent(spec.n)
+    made = blocks(series, list(range(top + 1)), spec.kind, spec.keys).withColumn("agg", spec.kind.value())
+    least = F.ceil(F.log2("w"))
+    wanted = thresholds.select(*spec.keys, "w", "threshold", F.explode(F.sequence(least.cast("int"), F.when(F.col("w") == 1, least.cast("int")).otherwise(top))).alias("lvl"))
+    hit = made.join(wanted if spec.keys else F.broadcast(wanted), [*spec.keys, "lvl"]).where(reaches(F.col("agg"), F.col("threshold"), spec.side, spec.strict))
+    across = F.when(F.col("w") == 1, 1).otherwise(F.col("w") - 1)
+    inside = F.pow(F.lit(2.0), F.col("lvl")).cast("long") - F.col("w") + 1
+    return hit.groupBy(*spec.keys, "w").agg(F.count("*").alias("candidates"), F.sum(F.least(across, inside)).cast("long").alias("starts"))
+
+
 def report_delay(reported: DataFrame) -> DataFrame:
     """Per length the longest wait of a stream, in units, from the end of an alarm's window to the moment when it was reported;
     the bound of the lazy form, the power of two from the length on; and how many alarms waited that long or longer."""

@@ -64,7 +64,7 @@ def stream_table(spark: SparkSession, folder: str, name: str, schema: T.StructTy
 
 def check_non_negative(series: DataFrame, kind: AggKind) -> DataFrame:
     """The series, failing at run time where a value contradicts the aggregate's monotonicity."""
-    if kind.name in ("sum", "count"):
+    if kind.name in ("sum", "count", "sumsq"):
         bad = F.col("v") < 0
     elif kind.name == "negsum":
         bad = F.col("v") > 0

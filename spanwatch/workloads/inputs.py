@@ -28,6 +28,7 @@ class Input:
     train: int
     keys: tuple[str, ...] = ()
     span: Callable[[SparkSession, str], int] | None = None
+    sql_n: str | None = None  # the same length as an SQL expression
 
     def over(self, spark: SparkSession, d: str) -> Input:
         """As it is for the tables in ``d``."""
@@ -56,7 +57,7 @@ def _series(table: str, ts: str, unit: float, origin: str, agg: str, measure: Ca
             df = join(spark, d, df)
         return bucketize(df.withColumnsRenamed({v: k for k, v in key_columns.items() if v != k}), bucket_of(ts, unit, origin), KINDS[agg], measure and measure(), keys)
 
-    states = {"count": "count(*) as v", "max": "max(m) as mx", "min": "min(m) as mn", "spread": "min(m) as mn, max(m) as mx"}.get(agg, "cast(sum(m) as bigint) as v")
+    states = {"count": "count(*) as v", "max": "max(m) as mx", "min": "min(m) as mn", "spread": "min(m) as mn, max(m) as mx", "sumsq": "cast(sum(m * m) as bigint) as v"}.get(agg, "cast(sum(m) as bigint) as v")
     picked = ", ".join([*(f"{v} as {k}" for k, v in key_columns.items()), f"{_t(ts, unit, origin)} as t", f"{sql_measure or 1} as m"])
     by = ", ".join([*keys, "t"])
     sql = f"select {by}, {states} from (select {picked} from {sql_from or table}{' where ' + where if where else ''}) where m is not null group by {by}"
@@ -74,6 +75,7 @@ VOLUME_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "sum", lambda: cents(
 PRICE_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "spread", lambda: cents("value"), _cents("value"), 43_200, 10_800)
 TOP_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "max", lambda: cents("value"), _cents("value"), 43_200, 10_800)
 LOW_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "min", lambda: cents(F.col("l_extendedprice") / F.col("l_quantity")), _cents("(l_extendedprice / l_quantity)"), 2_560, 365)
+SQUARES_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "sumsq", lambda: cents("value"), _cents("value"), 43_200, 10_800)
 LOSS_MINUTE = _series("events", "ts", 60, EVENTS_ORIGIN, "negsum", lambda: -cents("value"), f"-{_cents('value')}", 43_200, 10_800)
 VOLUME_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "sum", lambda: F.col("l_quantity").cast("long"), "cast(l_quantity as bigint)", 2_560, 365)
 UNIT_PRICE_DAY = _series("lineitem", "l_shipdate", 86_400, DAYS_ORIGIN, "spread", lambda: cents(F.col("l_extendedprice") / F.col("l_quantity")), _cents("(l_extendedprice / l_quantity)"), 2_560, 365)
@@ -96,7 +98,7 @@ def _mentions_span(spark: SparkSession, d: str) -> int:
     return read_table(spark, d, "documents").agg(F.coalesce(F.expr("max(doc_id) div 10 + 1"), F.lit(0))).first()[0]
 
 
-MENTIONS = Input(_mentions, f"select term, t, count(*) as v from (select cast(doc_id // 10 as bigint) as t, unnest(regexp_extract_all(lower(text), '[a-z]+')) as term from documents) where term in {TERMS} group by term, t", "count", 100, 100, ("term",), _mentions_span)
+MENTIONS = Input(_mentions, f"select term, t, count(*) as v from (select cast(doc_id // 10 as bigint) as t, unnest(regexp_extract_all(lower(text), '[a-z]+')) as term from documents) where term in {TERMS} group by term, t", "count", 100, 100, ("term",), _mentions_span, "(select greatest(100, coalesce(max(doc_id), 0) // 10 + 1) from documents)")
 
 
 def _planted(spark: SparkSession, d: str) -> DataFrame:

@@ -67,17 +67,20 @@ _monitor("burst_single_w", I.VOLUME_MINUTE, [37], 3)
 _monitor("detect_strict", I.COUNT_MINUTE, [1, 2, 5, 10], 3, strict=True)
 _monitor("detect_ragged_n", I.DAILY_ORDERS, [1, 3, 7, 31, 90], 2)
 # Forms of detail search, screening without refinement, builds.
+_monitor("detail_array", I.PHOTONS, LENGTHS, 5, detail="array")
+_monitor("detail_array_spread", I.PRICE_MINUTE, SPREAD_LENGTHS, 4, detail="array")
 _monitor("detail_arrow", I.PHOTONS, LENGTHS, 5, detail="arrow")
 _monitor("detail_frame", I.VOLUME_DAY, LENGTHS, 2, detail="frame")
 _monitor("detail_sparse", I.COUNT_MINUTE, [1, 2, 5, 10], 4, detail="sparse")
 _monitor("detail_arrow_spread", I.PRICE_MINUTE, SPREAD_LENGTHS, 4, detail="arrow")
 _monitor("ablate_no_refine", I.VOLUME_MINUTE, LENGTHS, 4, refine=False)
-_monitor("build_cascade", I.VOLUME_DAY, LENGTHS, 2, build="cascade")
-_monitor("build_expand", I.VOLUME_DAY, LENGTHS, 2, build="expand")
+_monitor("build_cascade", I.VOLUME_DAY, LENGTHS, 2, build="cascade", detail="array")
+_monitor("build_expand", I.VOLUME_DAY, LENGTHS, 2, build="expand", detail="array")
 # Other aggregates and sides.
 _monitor("monitor_max", I.TOP_MINUTE, [1, 3, 10, 30], 4)
-_monitor("monitor_min", I.LOW_DAY, [1, 2, 5, 20], 2, side="lower")
+_monitor("monitor_min", I.LOW_DAY, [1, 2, 5, 20], 1, side="lower")
 _monitor("monitor_negsum", I.LOSS_MINUTE, [5, 20, 60], 4, side="lower")
+_monitor("monitor_squares", I.SQUARES_MINUTE, [5, 20, 60], 4)
 # Many series.
 _monitor("burst_by_user", I.BY_USER, [1, 2, 4, 8, 24], 4)
 _monitor("burst_by_type", I.BY_TYPE, [1, 6, 36, 144], 4)
@@ -175,6 +178,16 @@ def _by_xi(spark: SparkSession, d: str) -> DataFrame:
 add("alarms_by_xi", _by_xi, " union all ".join(f"select cast({xi} as bigint) as xi, count(*) as alarms from ({alarms_sql(I.VOLUME_MINUTE, LENGTHS, xi)})" for xi in XIS))
 
 
+def _photons_by_xi(spark: SparkSession, d: str) -> DataFrame:
+    """Alarms of photon counts against the factor of the thresholds, 25 lengths."""
+    series, spec = I.PHOTONS.make(spark, d), spec_of(I.PHOTONS, LENGTHS)
+    each = [S.detect(series, T.train_thresholds(series, spec, xi, I.PHOTONS.train), spec).agg(F.count("*").alias("alarms")).select(F.lit(xi).cast("long").alias("xi"), "alarms") for xi in XIS]
+    return reduce(DataFrame.unionByName, each)
+
+
+add("alarms_by_xi_photons", _photons_by_xi, " union all ".join(f"select cast({xi} as bigint) as xi, count(*) as alarms from ({alarms_sql(I.PHOTONS, LENGTHS, xi)})" for xi in XIS))
+
+
 # Measures.
 def _with_thresholds(i: I.Input, windows, xi: float, f) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
@@ -212,11 +225,8 @@ add("screen_candidates", _with_thresholds(I.VOLUME_DAY, LENGTHS, 2, lambda s, t,
 
 
 def _survivors(s: DataFrame, t: DataFrame, spec: MonitorSpec) -> DataFrame:
-    from spanwatch.operators.series import chunk_size
-
-    chunk, _ = chunk_size(spec.windows)
     left = S.survivors(s, t, spec)
-    return left.select("lvl", "chunk", "p", "half", F.explode("starts").alias("c")).select("lvl", (F.col("chunk") * chunk + F.col("c")).alias("t_start"), (F.get("p", F.col("c") + F.col("half")) - F.get("p", F.col("c"))).alias("bound"))
+    return left.select("lvl", "first", "p", "half", F.explode("starts").alias("c")).select("lvl", (F.col("first") + F.col("c")).alias("t_start"), (F.get("p", F.col("c") + F.col("half")) - F.get("p", F.col("c"))).alias("bound"))
 
 
 add("refine_survivors", _with_thresholds(I.VOLUME_DAY, LENGTHS, 2, _survivors), _PROFILE + " select b.lvl, h.t as t_start, h.bound from bounds b join half h on h.lvl = b.lvl and h.t // cast(2 ** (b.lvl - 1) as bigint) = b.j where h.bound >= b.f")
@@ -240,3 +250,23 @@ def _work_vs_output(spark: SparkSession, d: str) -> DataFrame:
 
 
 add("work_vs_output", _work_vs_output, " union all ".join(f"select * from ({_profile_sql(I.VOLUME_DAY, LENGTHS, xi)} select {k} as step, cast(sum(windows) + sum(survivors) as bigint) as work, cast(sum(alarms) as bigint) as alarms from profile)" for k, xi in enumerate((1.0, 1.5, 2.0, 2.5))))
+
+
+def _work_fit(spark: SparkSession, d: str) -> DataFrame:
+    """Work against input plus output: slope and correlation of the least-squares line."""
+    rows = _work_vs_output(spark, d)
+    both = F.col("alarms") + I.VOLUME_DAY.n
+    return rows.agg(F.round(F.regr_slope("work", both), 6).alias("slope"), F.round(F.corr("work", both.cast("double")), 6).alias("correlation"))
+
+
+add("work_fit", _work_fit, f"select round(regr_slope(work, alarms + {I.VOLUME_DAY.n}), 6) as slope, round(corr(work, alarms + {I.VOLUME_DAY.n}), 6) as correlation from ({SQL['work_vs_output']})")
+
+
+def _disjoint_sql(i: I.Input, windows, xi: float) -> str:
+    top = half_exponent(i.n)
+    blocks = " union all ".join(f"select {lvl} as lvl, t // {1 << lvl} as b, cast(sum(v) as bigint) as agg from s group by 2" for lvl in range(top + 1))
+    cells = "cast(sum(least(case when w = 1 then 1 else w - 1 end, cast(2 ** lvl as bigint) - w + 1)) as bigint)"
+    return alarms_sql(i, windows, xi, body=True) + f", bl as ({blocks}) select th.w as w, count(*) as candidates, {cells} as starts from th join bl on agg >= threshold and lvl >= ceil(log2(w)) and (w > 1 or lvl = 0) group by th.w"
+
+
+add("disjoint_filter", _with_thresholds(I.VOLUME_DAY, LENGTHS, 2, K.disjoint_work), _disjoint_sql(I.VOLUME_DAY, LENGTHS, 2))

@@ -19,6 +19,7 @@ from spanwatch.plans.spec import MonitorSpec
 from spanwatch.sources.tables import read_table
 
 from . import inputs as I
+from .streams import _folder
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -66,6 +67,18 @@ def _disjoint_misses(spark: SparkSession, d: str) -> DataFrame:
 
 add("disjoint_miss_rate", _disjoint_misses, "select cast(w as bigint) as w, count(*) as windows, cast(sum(case when c // 512 <> (c + w - 1) // 512 then 1 else 0 end) as bigint) as only_root from range(1, 129) a(w), range(1024) b(c) where c + w <= 1024 group by w")
 
+def _stored_pyramid(spark: SparkSession, d: str) -> DataFrame:
+    """The pyramid stored in three appends, cut at odd places, and loaded."""
+    path = f"{_folder(spark)}/pyramid"
+    series = I.VOLUME_MINUTE.make(spark, d)
+    cuts = [0, 14_401, 30_003, I.VOLUME_MINUTE.n]
+    for i, (lo, hi) in enumerate(zip(cuts, cuts[1:])):
+        P.save_pyramid(P.overlap_pyramid(series.where((F.col("t") >= lo) & (F.col("t") < hi)), LEVELS, _SUM), path, str(i))
+    return P.load_pyramid(spark, path, _SUM, levels=LEVELS)
+
+
+add("stored_pyramid", _stored_pyramid, _OVERLAP)
+
 # Haar decomposition of hourly counts.
 N = I.HOURLY.n
 TOP = N.bit_length() - 1

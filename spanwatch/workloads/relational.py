@@ -253,9 +253,9 @@ def set_intersect(spark, d):
     return e.where("event_type = 'error'").select("user_id").intersect(e.where("event_type = 'purchase'").select("user_id"))
 
 
-@query("set_except", "(select c_nationkey as k from customer) except (select s_nationkey as k from supplier)")
+@query("set_except", "(select n_nationkey as k from nation) except (select s_nationkey as k from supplier where s_acctbal < 0)")
 def set_except(spark, d):
-    return rd(spark, d, "customer").select(F.col("c_nationkey").alias("k")).subtract(rd(spark, d, "supplier").select(F.col("s_nationkey").alias("k")))
+    return rd(spark, d, "nation").select(F.col("n_nationkey").alias("k")).subtract(rd(spark, d, "supplier").where("s_acctbal < 0").select(F.col("s_nationkey").alias("k")))
 
 
 # Strings, dates, numbers, arrays, maps.

@@ -10,7 +10,8 @@ from .inputs import Input
 def dense(i: Input, states: Sequence[str], name: str = "d") -> str:
     """CTEs s and ``name``: every unit 0..n-1 (of every key)."""
     keys = ", ".join(i.keys)
-    spine = f"(select {keys} from s group by {keys}) k, range({i.n}) g(t)" if i.keys else f"range({i.n}) g(t)"
+    units = f"(select unnest(range(cast({i.sql_n} as bigint))) as t) g" if i.sql_n else f"range({i.n}) g(t)"
+    spine = f"(select {keys} from s group by {keys}) k, {units}" if i.keys else units
     on = " and ".join([*(f"k.{k} = s.{k}" for k in i.keys), "g.t = s.t"])
     cols = ", ".join([*(f"k.{k}" for k in i.keys), "cast(g.t as bigint) as t", *states])
     return f"s as ({i.sql}), {name} as (select {cols} from {spine} left join s on {on})"
@@ -18,9 +19,9 @@ def dense(i: Input, states: Sequence[str], name: str = "d") -> str:
 
 def moved(i: Input, windows: Sequence[int], n: int | None = None) -> str:
     """CTEs up to y: (keys, w, t_start, y) of all windows inside the first n units."""
-    n = i.n if n is None else n
+    n = (i.sql_n or i.n) if n is None else n
     keys = "".join(f"{k}, " for k in i.keys)
-    if i.agg in ("sum", "count", "negsum", "signed_sum"):
+    if i.agg in ("sum", "count", "negsum", "signed_sum", "sumsq"):
         frame = f"over ({'partition by ' + ', '.join(i.keys) if i.keys else ''} order by t rows between current row and {{m}} following)"
         each = " union all ".join(f"select {keys}cast({w} as bigint) as w, t as t_start, cast(sum(v) {frame.format(m=w - 1)} as bigint) as y from d" for w in windows)
         return f"{dense(i, ['coalesce(v, 0) as v'])}, y0 as ({each}), y as (select * from y0 where t_start + w <= {n})"
@@ -33,9 +34,9 @@ def moved(i: Input, windows: Sequence[int], n: int | None = None) -> str:
 
 def trained(i: Input, xi: float, n_train: int | None = None, side: str = "upper") -> str:
     """CTE th: (keys, w, n_train, sum_y, threshold), from y."""
-    n_train = i.train if n_train is None else n_train
+    n_train = (i.sql_n or i.train) if n_train is None else n_train
     keys = "".join(f"{k}, " for k in i.keys)
-    additive = i.agg in ("sum", "count", "negsum")
+    additive = i.agg in ("sum", "count", "negsum", "sumsq")
     n = f"({n_train} - w + 1)" if additive else "count(*)"
     end = "ceil({m} + {xi} * sqrt({v}))" if side == "upper" else "floor({m} - {xi} * sqrt({v}))"
     f = end.format(m="cast(s1 as double) / cast(nn as double)", xi=f"cast({xi} as double)", v="cast(nn * s2 - s1 * s1 as double) / (cast(nn as double) * (cast(nn as double) - 1))")

@@ -84,7 +84,7 @@ for _form in ("direct", "online", "batch"):
 TOP_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "max", lambda: cents("value"), "cast(round(value * 100) as bigint)", N, N // 4)
 LOW_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "min", lambda: cents("value"), "cast(round(value * 100) as bigint)", N, N // 4)
 SPREAD_10M = I._series("events", "ts", UNIT_S, I.EVENTS_ORIGIN, "spread", lambda: cents("value"), "cast(round(value * 100) as bigint)", N, N // 4)
-for _name, _series, _side, _f in (("max", TOP_10M, "upper", {1: 45_000, 5: 60_000}), ("min", LOW_10M, "lower", {2: 120, 7: 30}), ("spread", SPREAD_10M, "upper", {1: 40_000, 3: 50_000, 9: 70_000})):
+for _name, _series, _side, _f in (("max", TOP_10M, "upper", {1: 30_000, 5: 36_000}), ("min", LOW_10M, "lower", {2: 120, 7: 30}), ("spread", SPREAD_10M, "upper", {1: 26_000, 3: 31_000, 9: 38_000})):
     for _form in ("online", "batch"):
 
         def _other(spark: SparkSession, d: str, form=_form, name=_name, side=_side, f=_f) -> DataFrame:
