@@ -29,17 +29,18 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, stored
 
 RADIUS = 4
 SHINGLE = 4
 SPLIT_OVER = 512
 #: Links that a task holds before it hands them on.
 OUT_LINKS = 1 << 16
-#: For groups by similarity: the radius that the masks cover, the distance up to which pairs that meet are looked at, and the
-#: similarity of shingle sets that they then need.
+#: For groups by similarity: the radius that the masks cover; the distances, of words' and of shingles' fingerprints, up to which
+#: pairs that meet are looked at; and the similarity of shingle sets that they then need.
 COVER = 5
-WIDE = 12
+WIDE = 9
+SHINGLES_APART = 8
 SIMILARITY = 0.8
 BITS = 64
 
@@ -89,10 +90,10 @@ def word_fingerprint(text: bytes | None) -> int:
 
 
 def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle: int = SHINGLE, node: bool = False) -> DataFrame:
-    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` that of its set of words,
-    and a hash of its words in order, which tells texts of one fingerprint apart."""
+    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` that of its set of words, a
+    hash of its words in order, which tells texts of one fingerprint apart, and ``gp``: the fingerprint of its shingles."""
     cols = docs.select(*keep, F.col(text).cast("binary").alias("_body"))
-    more = ["fp", "node"] if node else ["fp"]
+    more = ["fp", "node", "gp"] if node else ["fp"]
 
     def run(batches):
         for b in batches:
@@ -100,6 +101,7 @@ def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle
             made = [np.array([word_fingerprint(t) if node else fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)]
             if node:
                 made.append(np.array([xxhash.xxh64_intdigest(b" ".join((t or b"").lower().split()), 42) for t in texts], np.uint64).view(np.int64))
+                made.append(np.array([fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64))
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], *map(pa.array, made)], [*b.schema.names[:-1], *more])
 
     kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in cols.schema.fields[:-1])
@@ -107,7 +109,8 @@ def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle
 
 
 def _keys(fp: Column, masks: list[int], *within: Column) -> Column:
-    return F.explode(F.array(*(F.xxhash64(*within, F.lit(i), fp.bitwiseAND(F.lit(m))) for i, m in enumerate(masks))))
+    """A row for each mask: its number and the hash of the masked value."""
+    return F.posexplode(F.array(*(F.xxhash64(*within, F.lit(i), fp.bitwiseAND(F.lit(m))) for i, m in enumerate(masks))))
 
 
 def spanning_links(members: np.ndarray, radius: int = RADIUS, beyond: int = -1) -> tuple[np.ndarray, np.ndarray]:
@@ -149,13 +152,14 @@ def _few_links(members: list[int], radius: int, beyond: int) -> list[tuple[int,
 
 
 def _keyed(rows: DataFrame, radius: int, split_over: int) -> DataFrame:
-    """The columns of each row and ``key``: one row for each bucket that its ``fp`` shares with another row."""
-    first = rows.select("*", _keys(F.col("fp"), covering_masks(radius, 0)).alias("key"))
+    """The columns of each row, ``key``, and ``mask`` (its number; null in split buckets): one row for each bucket that its
+    ``fp`` shares with another row."""
+    first = rows.select("*", _keys(F.col("fp"), covering_masks(radius, 0)).alias("mask", "key"))
     shared = cut(first.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
     small = first.join(shared.where(F.col("n") <= split_over).select("key"), "key")
     large = first.join(shared.where(F.col("n") > split_over).select("key"), "key")
-    large = large.select(*rows.columns, _keys(F.col("fp"), covering_masks(radius, 1), F.col("key")).alias("key"))
-    return small.select("key", *rows.columns).union(large.select("key", *rows.columns))
+    large = large.select(*rows.columns, _keys(F.col("fp"), covering_masks(radius, 1), F.col("key")).alias("mask", "key"))
+    return small.select("key", "mask", *rows.columns).union(large.select("key", F.lit(None).cast("int"), *rows.columns))
 
 
 def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, cover: int | None = None, tiers: tuple[int, ...] = ()) -> DataFrame:
@@ -194,22 +198,28 @@ def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, co
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def open_pairs(nodes: DataFrame, radius: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
-    """Rows (a, b), a < b: all pairs of ``node`` that meet under the masks, whose ``fp`` differ in at most ``radius`` bits and whose ``root`` differs."""
-    keyed = _keyed(nodes.select("fp", "node", "root"), cover, split_over)
-    sides = F.collect_list("fp").alias("fps"), F.collect_list("node").alias("nodes"), F.collect_list("root").alias("roots")
-    buckets = keyed.groupBy("key").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+def open_pairs(nodes: DataFrame, radius: int, apart: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
+    """Rows (a, b), a < b: all pairs of ``node`` that meet under the masks, whose ``root`` differs, and whose ``fp`` and ``gp`` differ in
+    at most ``radius`` and ``apart`` bits.  A pair is told by the first mask where it meets."""
+    keyed = _keyed(nodes.select("fp", "gp", "node", "root"), cover, split_over)
+    sides = (F.collect_list(c).alias(c) for c in ("fp", "gp", "node", "root"))
+    buckets = keyed.groupBy("key", "mask").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+    masks = np.array(covering_masks(cover, 0), np.int64)
 
     def run(batches):
         for batch in batches:
             ends = batch.column(0).offsets.to_numpy().tolist()
-            fps, names, roots = (batch.column(i).values.to_numpy() for i in range(3))
+            fps, gps, names, roots = (batch.column(i).values.to_numpy() for i in range(4))
             a, b, held = [], [], 0
-            for lo, hi in zip(ends[:-1], ends[1:]):
+            for lo, hi, mask in zip(ends[:-1], ends[1:], batch.column(4).to_pylist()):
                 for i in range(lo, hi - 1):
                     rest = slice(i + 1, hi)
-                    hit = names[rest][(roots[rest] != roots[i]) & (np.bitwise_count((fps[rest] ^ fps[i]).view(np.uint64)) <= radius)]
-                    if len(hit):
+                    differ = fps[rest] ^ fps[i]
+                    near = np.flatnonzero((roots[rest] != roots[i]) & (np.bitwise_count(differ.view(np.uint64)) <= radius) & (np.bitwise_count((gps[rest] ^ gps[i]).view(np.uint64)) <= apart))
+                    if mask and len(near):
+                        near = near[((differ[near][:, None] & masks[:mask]) != 0).all(axis=1)]
+                    if len(near):
+                        hit = names[rest][near]
                         a.append(np.minimum(hit, names[i]))
                         b.append(np.maximum(hit, names[i]))
                         held += len(hit)
@@ -219,7 +229,7 @@ def open_pairs(nodes: DataFrame, radius: int, cover: int, split_over: int = SPLI
             if held:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b)], ["a", "b"])
 
-    return buckets.select("fps", "nodes", "roots").mapInArrow(run, "a bigint, b bigint").distinct()
+    return buckets.select("fp", "gp", "node", "root", "mask").mapInArrow(run, "a bigint, b bigint").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -261,47 +271,50 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPL
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def _similar(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
-    """Those pairs (a, b) of nodes whose texts' shingle sets have at least that Jaccard similarity."""
-    both = pairs.join(texts.select(F.col("node").alias("a"), F.col("body").alias("x")), "a").join(texts.select(F.col("node").alias("b"), F.col("body").alias("y")), "b")
-
-    def shingles(text: bytes | None) -> set[bytes]:
-        w = (text or b"").lower().split()
-        return {b" ".join(w[i : i + shingle]) for i in range(max(1, len(w) - shingle + 1))}
+def _shingle_sets(texts: DataFrame, shingle: int) -> DataFrame:
+    """Rows (node, s): 32-bit hashes of the distinct shingles of rows (node, body)."""
 
     def run(batches):
-        for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                s, t = shingles(x), shingles(y)
-                keep.append(len(s & t) >= similarity * len(s | t))
-            yield pa.RecordBatch.from_arrays([batch.column(i).filter(pa.array(keep)) for i in (0, 1)], ["a", "b"])
+        for b in batches:
+            out = []
+            for t in b.column(1).to_pylist():
+                w = (t or b"").lower().split()
+                out.append(np.unique(np.array([xxhash.xxh32_intdigest(b" ".join(w[i : i + shingle]), 42) for i in range(max(1, len(w) - shingle + 1))], np.uint32).view(np.int32)))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.list_(pa.int32()))], ["node", "s"])
+
+    return texts.select("node", "body").mapInArrow(run, "node bigint, s array<int>")
+
 
-    return both.select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
+def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """Those pairs (a, b) of nodes whose shingle sets have at least that Jaccard similarity."""
+    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("y")), "b")
+    shared = F.size(F.array_intersect("x", "y"))
+    return both.where(shared >= similarity * (F.size("x") + F.size("y") - shared)).select("a", "b")
 
 
-def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER, cover: int = COVER) -> DataFrame:
-    """Rows (node, fp, first, root) for distinct texts: the row that stands for it, as a struct whose order
+def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER, cover: int = COVER, apart: int = SHINGLES_APART) -> DataFrame:
+    """Rows (node, fp, gp, first, root) for distinct texts: the row that stands for it, as a struct whose order
     prefers the least doc_id (then the least key, a hash of id and text), and the near-duplicate group.
 
     Two texts are compared when the fingerprints of their sets of words meet under the masks (all pairs within ``cover`` bits
-    do, of wider ones many) and differ in at most ``wide`` bits; they link when their shingle sets are similar enough;
+    do, of wider ones many), differ in at most ``wide`` bits, and those of their shingles in at most ``apart``; they link when their shingle sets are similar enough;
     groups are the components of all such links.  Two rounds ask a few pairs that tell much:
     for each fingerprint one neighbour within ``radius``, then of the spanning links one for each two groups so far.
-    The last round asks every other pair that meets, of two groups still apart, so no link is missed."""
+    The last round asks every other pair that meets, of two groups still apart, so no link is missed (of pairs whose shingles'
+    fingerprints are further apart than ``apart`` only those that the first rounds asked)."""
     key = _row_key()
     rows = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle, node=True)
-    each = cut(rows.groupBy("fp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
+    each = cut(rows.groupBy("fp", "gp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
     body = docs.select(key.alias("key"), F.col("text").cast("binary").alias("body"))
 
     def linked(pairs: DataFrame) -> DataFrame:
         wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(each, "node").select("node", "first.key")
         texts = body.join(wanted, "key").groupBy("node").agg(F.first("body").alias("body"))
-        return cut(_similar(pairs, texts, shingle, similarity))
+        return cut(_similar(pairs, stored(_shingle_sets(texts, shingle), "shingles"), similarity))
 
     def rooted(found: DataFrame) -> DataFrame:
         roots = components(found).withColumnRenamed("node", "of")
-        return cut(each.join(roots, F.col("node") == F.col("of"), "left").select("fp", "node", "first", F.coalesce("root", "node").alias("root")))
+        return cut(each.join(roots, F.col("node") == F.col("of"), "left").select("fp", "gp", "node", "first", F.coalesce("root", "node").alias("root")))
 
     stands = cut(each.groupBy("fp").agg(F.min("node").alias("node")))
     name = lambda c: stands.select(F.col("fp").alias(c), F.col("node").alias(f"n{c}"))
@@ -313,10 +326,10 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     found = linked(asked)
     now = rooted(found)
     of = lambda c: now.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
-    apart = edges.join(of("a"), "a").join(of("b"), "b").where("ra <> rb").join(asked, ["a", "b"], "left_anti")
-    second = cut(apart.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
+    between = edges.join(of("a"), "a").join(of("b"), "b").where("ra <> rb").join(asked, ["a", "b"], "left_anti")
+    second = cut(between.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
     found, asked = found.union(linked(second)), asked.union(second)
-    rest = cut(open_pairs(rooted(found), wide, cover, split_over).join(asked, ["a", "b"], "left_anti"))
+    rest = cut(open_pairs(rooted(found), wide, apart, cover, split_over).join(asked, ["a", "b"], "left_anti"))
     return rooted(found.union(linked(rest)))
 
 
