@@ -12,8 +12,8 @@ follows the recall of any choice of curves (two or more) and reach; the choice t
 is taken.  On clustered data that is a window or three; on evenly spread data it is much of the table.
 
 Scale: equal vectors are one point of the index.  Points are shuffled once for each curve by key range, and ranks come
-from partition counts; windows go with their queries to a task each, which multiplies matrices and returns k + 1 points
-for a query.  What goes to the driver is the rotation's input, a sample of ``FIT`` vectors, and the windows of ``TRIED``
+from partition counts; a window, or up to ``TOGETHER`` neighbouring ones where queries reach over many, goes with its queries
+to a task, which multiplies matrices and returns k + 1 points for a query.  What goes to the driver is the rotation's input, a sample of ``FIT`` vectors, and the windows of ``TRIED``
 queries and their neighbours.
 
 Defined results: vectors that are null, zero or hold null or non-finite components take no part, neither as query nor as
@@ -41,6 +41,8 @@ CURVES = 4
 AXES = 8
 BITS = 7
 WINDOW = 2048
+#: Neighbouring windows that a task may take together where queries reach over many.
+TOGETHER = 8
 RECALL = 0.95
 TRIED = 64
 FIT = 4096
@@ -141,9 +143,12 @@ def _best(s: np.ndarray, ids: np.ndarray, k: int) -> list[np.ndarray]:
 
 def _search(placed: DataFrame, asks: DataFrame, curves: tuple[int, ...], reach: int, k: int) -> DataFrame:
     """Rows (ask, point, id, score): the best k + 1 points for each ask within reach on any of the curves."""
+    wide = min(max(reach, 1), TOGETHER)
+    group = lambda w: F.floor(w / wide).cast("int")
     some = placed.where(F.col("curve").isin(*curves))
     homes = some.select("curve", "window", "point").join(asks.select("ask", "point", "own"), "point")
-    near = F.explode(F.sequence(F.greatest(F.col("window") - reach, F.lit(0)), F.col("window") + reach))
+    near = F.explode(F.sequence(group(F.greatest(F.col("window") - reach, F.lit(0))), group(F.col("window") + reach)))
+    some = some.withColumn("window", group(F.col("window")))
     sent = homes.select("curve", near.alias("window"), "ask", "own").join(asks.select("ask", "v"), "ask")
     none = F.lit(None).cast("long")
     both = sent.select("curve", "window", "v", "ask", "own", none.alias("point"), none.alias("id1"), none.alias("id2"), F.lit(False).alias("sole")).union(some.select("curve", "window", "v", none, none, "point", "id1", "id2", "sole"))
