@@ -75,10 +75,8 @@ class Block:
         count = 1 if kind is object else max(1, min(lists, m))
         self.parts = [slice(int(p[0]), int(p[-1]) + 1) if len(p) else slice(0, 0) for p in np.array_split(np.arange(m), count)]
         self.multiplied = 0
-
-    def norms(self, a: np.ndarray, part: slice) -> np.ndarray:
-        f = a[:, part].astype(float)
-        return np.sqrt((f * f).sum(axis=1))
+        norm = lambda a: [np.sqrt((a[:, p].astype(float) ** 2).sum(axis=1)) for p in self.parts]
+        self.x_norms, self.q_norms = norm(self.x), norm(self.q)
 
     def times(self, q: np.ndarray, x: np.ndarray, part: slice) -> np.ndarray:
         """Products of queries and rows over a list, counted."""
@@ -88,9 +86,9 @@ class Block:
         got = q[:, part] @ x[:, part].T
         return got.astype(np.int64) if got.dtype == np.float64 else got
 
-    def gather(self, part: slice, depth: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    def gather(self, nth: int, depth: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
         """For each query the positions and local scores of the best ``depth`` rows of a list, best first."""
-        norm, of = self.norms(self.x, part), self.norms(self.q, part)
+        part, norm, of = self.parts[nth], self.x_norms[nth], self.q_norms[nth]
         order = np.argsort(-norm, kind="stable")
         at = [np.zeros(0, np.int64)] * len(self.q)
         got = [np.zeros(0, np.int64)] * len(self.q)
@@ -115,11 +113,11 @@ class Block:
         best_first = [np.argsort(-v, kind="stable") for v in got]
         return [p[o] for p, o in zip(at, best_first)], [v[o] for v, o in zip(got, best_first)]
 
-    def reaching(self, j: int, part: slice, share: float) -> np.ndarray:
-        """Positions of the rows whose local score for query j reaches ``share``."""
-        norm = self.norms(self.x, part)
-        maybe = np.flatnonzero(norm * self.norms(self.q[j : j + 1], part)[0] * (1 + 1e-9) + 1 >= share)
-        return maybe[self.times(self.q[j : j + 1], self.x[maybe], part)[0] >= share] if len(maybe) else maybe
+    def reaching(self, j: int, nth: int, share: float) -> np.ndarray:
+        """Positions of the rows whose local score in a list for query j reaches ``share``."""
+        maybe = np.flatnonzero(self.x_norms[nth] * self.q_norms[nth][j] * (1 + 1e-9) + 1 >= share)
+        rows = self.x if len(maybe) == len(self.x) else self.x[maybe]
+        return maybe[self.times(self.q[j : j + 1], rows, self.parts[nth])[0] >= share]
 
     def whole(self, j: int, at: np.ndarray) -> np.ndarray:
         return self.times(self.q[j : j + 1], self.x[at], slice(0, self.x.shape[1]))[0]
@@ -147,9 +145,9 @@ def _first(blocks: DataFrame, asks: DataFrame, lists: int, depth: int) -> DataFr
             block, dim, size, asks_, qdim = (table.column(c)[r].as_py() for c in ("block", "dim", "size", "asks", "qdim"))
             x, names, q = (table.column(c)[r].values.to_numpy() for c in ("body", "ask", "qbody"))
             m, n = Block(x.reshape(size, dim), q.reshape(len(names), qdim), lists), len(names)
-            for i, part in enumerate(m.parts):
+            for i in range(len(m.parts)):
                 was = m.multiplied
-                at, local = m.gather(part, depth)
+                at, local = m.gather(i, depth)
                 columns = {
                     "ask": pa.array(names, pa.int64()), "asks": pa.array([asks_] * n, pa.int64()), "block": pa.array([block] * n, pa.int64()), "list": pa.array([i] * n, pa.int32()), "lists": pa.array([len(m.parts)] * n, pa.int32()),
                     "at": pa.array(at, pa.list_(pa.int32())), "local": pa.array([_longs(v) for v in local], pa.list_(pa.int64())), "more": pa.array([len(v) < size for v in local]), "products": pa.array([m.multiplied - was] + [0] * (n - 1), pa.int64()),
@@ -177,7 +175,7 @@ def _resolve(blocks: DataFrame, asks: DataFrame, wanted: DataFrame, lists: int,
             for w in want:
                 j, cutoff, own, was = of[w["ask"]], w["cutoff"], owns[of[w["ask"]]], m.multiplied
                 share = cutoff / len(m.parts) if cutoff is not None else -np.inf
-                at = np.unique(np.concatenate([np.array(w["at"], np.int64), *(m.reaching(j, m.parts[i], share) for i in w["owing"])]))
+                at = np.unique(np.concatenate([np.array(w["at"], np.int64), *(m.reaching(j, i, share) for i in w["owing"])]))
                 ids = id1
                 if own is not None:
                     at = at[~((id1[at] == own) & sole[at])]
