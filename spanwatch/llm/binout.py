@@ -47,17 +47,18 @@ VOCABULARY = "word_bpe_49k.json"
 END_ID = 1
 BLOCK = 128
 KEEP = 0.9
-FILE_IDS = 4_000_000
+FILE_IDS = 2_000_000
 #: Blocks packed together.
 PACK_ROWS = 4096
-#: Documents and bytes of text that a partition is meant to hold at most.
+#: Documents, and bytes as stored (compressed), that a partition is meant to hold at most.
 PARTITION_DOCS = 16_384
-PARTITION_BYTES = 48 << 20
+PARTITION_BYTES = 32 << 20
 #: Distinct runs that each of a worker's two caches may hold.
-CACHE = 300_000
+CACHE = 150_000
 #: Documents encoded together.
 TOGETHER = 256
 _HEAD = struct.Struct("<4sQQQI")
+_MARKS = string.punctuation.encode()
 
 
 #: The normaliser, pre-tokeniser and model settings that the shortcuts of Words rest on.
@@ -81,6 +82,21 @@ def splits_at_spaces(path: str) -> bool:
     return plain and (made["normalizer"], made["pre_tokenizer"], model) == (_NORMALISER, _PRE_TOKENISER, _MODEL) and not any(made[k] for k in ("truncation", "padding", "post_processor"))
 
 
+class Runs(dict):
+    """Ids of runs; a run that is missing is taken from the runs before these, or learnt."""
+
+    def __init__(self, learn, older: dict):
+        super().__init__()
+        self.learn, self.older = learn, dict(older)
+
+    def __missing__(self, p: bytes) -> bytes:
+        ids = self.older.get(p)
+        if ids is None:
+            ids = self.learn(p)
+        self[p] = ids
+        return ids
+
+
 class Words:
     """The tokenizer, asked once for each distinct run without ASCII white space.
 
@@ -100,13 +116,13 @@ class Words:
         self.added = [t.content.encode().lower() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.merge = self.tokenizer.model.tokenize
         self.kind = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+        self.code = "H" if self.kind.itemsize == 2 else "I"
         self.letters = dict(enumerate(byte_alphabet()))
         self.tails: dict[str, bytes] = {}
-        self.cache: dict[bytes, bytes] = {}
-        self.older: dict[bytes, bytes] = {}
+        self.cache = Runs(self.learn, {})
 
     def _pack(self, ids: list[int]) -> bytes:
-        return array("H" if self.kind.itemsize == 2 else "I", ids).tobytes()
+        return array(self.code, ids).tobytes()
 
     def _plain(self, run: str) -> bool:
         return run.isalpha() and (run.isascii() or run == run.lower() and unicodedata.is_normalized("NFC", run))
@@ -122,40 +138,30 @@ class Words:
             ids = self.tails[marks] = self._pack(self.tokenizer.encode(marks, add_special_tokens=False).ids)
         return ids
 
-    def _learn(self, new: set[bytes]) -> None:
-        cache, hard = self.cache, []
-        for p in new:
-            run = p.decode()
-            if self._plain(run):
-                cache[p] = self._letters(run)
-            elif len(word := run.rstrip(string.punctuation)) < len(run) and self._plain(word):
-                marks = run[len(word) :]
-                base = p[: -len(marks)]
-                if (ids := cache.get(base)) is None:
-                    ids = cache[base] = self.older.get(base) or self._letters(word)
-                cache[p] = ids + self._tail(marks)
-            else:
-                hard.append((p, run))
-        for (p, _), e in zip(hard, self.tokenizer.encode_batch_fast([r for _, r in hard], add_special_tokens=False)):
-            cache[p] = self._pack(e.ids)
+    def learn(self, p: bytes) -> bytes:
+        """Ids of one lower-cased run."""
+        if p.isalpha():
+            return array(self.code, [t.id for t in self.merge(p.decode())]).tobytes()
+        base = p.rstrip(_MARKS)
+        if base and (base.isalpha() or self._plain(base.decode())):
+            return self.cache[base] + self._tail(p[len(base) :].decode()) if len(base) < len(p) else self._letters(base.decode())
+        return self.whole(p.decode())
 
     def whole(self, text: str) -> bytes:
         return self._pack(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        """For each text its ids as little-endian unsigned integers of ``kind``."""
+    def encode(self, texts: list[bytes | str | None]) -> list[bytes]:
+        """For each text (UTF-8 or decoded) its ids as little-endian unsigned integers of ``kind``."""
+        raw = [t.encode() if isinstance(t, str) else t or b"" for t in texts]
         if not self.by_run:
-            return [self.whole(t) if t else b"" for t in texts]
-        low = [t.encode().lower() if t else b"" for t in texts]
-        split = [None if any(a in t for a in self.added) else t.split() for t in low]
+            return [self.whole(t.decode()) for t in raw]
         if len(self.cache) > CACHE:
-            self.cache, self.older = {}, self.cache
-        cache, older = self.cache, self.older
-        new = set().union(*(s for s in split if s)).difference(cache)
-        known = {p for p in new if p in older}
-        cache.update((p, older[p]) for p in known)
-        self._learn(new - known)
-        return [self.whole(t) if parts is None else b"".join(map(cache.__getitem__, parts)) for t, parts in zip(texts, split)]
+            self.cache = Runs(self.learn, self.cache)
+        known, out = self.cache.__getitem__, []
+        for t in raw:
+            low = t.lower()
+            out.append(self.whole(t.decode()) if any(a in low for a in self.added) else b"".join(map(known, low.split())))
+        return out
 
 
 @lru_cache(2)
@@ -252,19 +258,24 @@ def encode(docs: DataFrame, path: str | None = None, end_id: int = END_ID) -> Da
             ids = [np.frombuffer(x + end, w.kind).astype("<u4").tobytes() for at in range(0, b.num_rows, TOGETHER) for x in w.encode(b.column(1)[at : at + TOGETHER].to_pylist())]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.binary())], ["doc_id", "ids"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id bigint, ids binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id bigint, ids binary")
 
 
 _WRITTEN = pa.schema([("part", pa.int32()), ("file", pa.string()), ("docs", pa.int64()), ("n", pa.int64())])
 
 
+def _stored_bytes(docs: DataFrame) -> int:
+    """Bytes of the files that the rows come from, as the planner knows them without reading; 0 if it doesn't."""
+    known = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return known if known < 1 << 60 else 0
+
+
 def write(docs: DataFrame, folder: str, path: str | None = None, end_id: int = END_ID, file_ids: int = FILE_IDS) -> DataFrame:
     """Encode ``docs`` and write their ids in ascending doc_id order; a row per file: part, file, docs, n."""
     path = path or _tokenizer_assets.path(VOCABULARY)
-    rows = docs.select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("h"))
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary").alias("text"), F.xxhash64("text").alias("h"))
     order = F.col("doc_id").asc_nulls_first(), F.col("h").asc()
-    many, long = docs.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
-    dealt = rows.repartitionByRange(max(many // PARTITION_DOCS, long // PARTITION_BYTES) + 1, *order).sortWithinPartitions(*order)
+    dealt = rows.repartitionByRange(max(docs.count() // PARTITION_DOCS, _stored_bytes(docs) // PARTITION_BYTES) + 1, *order).sortWithinPartitions(*order)
 
     def run(batches):
         part, seq, before = TaskContext.get().partitionId(), 0, 0
