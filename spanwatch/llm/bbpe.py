@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
-CACHE = 300_000
+CACHE = 150_000
 
 
 def byte_alphabet() -> list[str]:

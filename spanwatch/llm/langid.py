@@ -35,10 +35,10 @@ from pyspark.sql import functions as F
 from .common import in_train
 
 SAMPLE_DOCS = 64
-SAMPLE_CHARS = 131_072
+SAMPLE_CHARS = 65_536
 STRIP = 1024
 #: Characters parsed together; bounds a worker's memory.
-TOGETHER = 4_000_000
+TOGETHER = 1_000_000
 UNKNOWN = "und"
 _MARK = 1 << 30
 

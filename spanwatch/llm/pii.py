@@ -43,7 +43,7 @@ ROUNDS = 3
 #: Bits of the filter of context hashes; tokens counted together; tokens whose hashes a worker keeps.
 FILTER_BITS = 20
 TOGETHER = 1 << 17
-CACHE = 500_000
+CACHE = 100_000
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+")
