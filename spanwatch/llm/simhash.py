@@ -36,12 +36,14 @@ SHINGLE = 4
 SPLIT_OVER = 512
 #: Links that a task holds before it hands them on.
 OUT_LINKS = 1 << 16
-#: For groups by similarity: the radius that the masks cover; the distances, of words' and of shingles' fingerprints, up to which
-#: pairs that meet are looked at; and the similarity of shingle sets that they then need.
+#: For groups by similarity: the radius that the masks cover; the distance of words' fingerprints up to which pairs that meet are
+#: looked at; and the similarity of shingle sets that they then need.
 COVER = 5
 WIDE = 9
-SHINGLES_APART = 8
 SIMILARITY = 0.8
+#: Larger shingle sets are first compared by about so many of their hashes, and by all when that similarity is at most so much short.
+SKETCH = 2048
+SLACK = 0.05
 BITS = 64
 
 
@@ -90,10 +92,10 @@ def word_fingerprint(text: bytes | None) -> int:
 
 
 def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle: int = SHINGLE, node: bool = False) -> DataFrame:
-    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` that of its set of words, a
-    hash of its words in order, which tells texts of one fingerprint apart, and ``gp``: the fingerprint of its shingles."""
+    """The columns ``keep`` of each row, and ``fp``: its fingerprint as a signed long; with ``node`` that of its set of words, and
+    a hash of its words in order, which tells texts of one fingerprint apart."""
     cols = docs.select(*keep, F.col(text).cast("binary").alias("_body"))
-    more = ["fp", "node", "gp"] if node else ["fp"]
+    more = ["fp", "node"] if node else ["fp"]
 
     def run(batches):
         for b in batches:
@@ -101,7 +103,6 @@ def with_fingerprint(docs: DataFrame, *keep: Column, text: str = "text", shingle
             made = [np.array([word_fingerprint(t) if node else fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)]
             if node:
                 made.append(np.array([xxhash.xxh64_intdigest(b" ".join((t or b"").lower().split()), 42) for t in texts], np.uint64).view(np.int64))
-                made.append(np.array([fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64))
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], *map(pa.array, made)], [*b.schema.names[:-1], *more])
 
     kinds = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in cols.schema.fields[:-1])
@@ -198,38 +199,101 @@ def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, co
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def open_pairs(nodes: DataFrame, radius: int, apart: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
-    """Rows (a, b), a < b: all pairs of ``node`` that meet under the masks, whose ``root`` differs, and whose ``fp`` and ``gp`` differ in
-    at most ``radius`` and ``apart`` bits.  A pair is told by the first mask where it meets."""
-    keyed = _keyed(nodes.select("fp", "gp", "node", "root"), cover, split_over)
-    sides = (F.collect_list(c).alias(c) for c in ("fp", "gp", "node", "root"))
+def _told(fps: np.ndarray, roots: np.ndarray, i: int, mask: int, masks: np.ndarray, radius: int) -> np.ndarray:
+    """Those members behind the i-th of a bucket whose pairs with it are told here: of another root, within the radius, and
+    under no earlier mask together."""
+    differ = fps[i + 1 :] ^ fps[i]
+    near = np.flatnonzero((roots[i + 1 :] != roots[i]) & (np.bitwise_count(differ.view(np.uint64)) <= radius))
+    if mask and len(near):
+        near = near[((differ[near][:, None] & masks[:mask]) != 0).all(axis=1)]
+    return near + i + 1
+
+
+def open_members(nodes: DataFrame, radius: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
+    """Rows (key, mask, node, fp, root): of each bucket those members that have a pair told there.  A row for each bucket that a
+    member is needed in, so at most two a pair and one a mask, however many pairs there are."""
+    keyed = _keyed(nodes.select("fp", "node", "root"), cover, split_over).select("key", F.coalesce("mask", F.lit(0)).alias("mask"), "fp", "node", "root")
+    sides = (F.collect_list(c).alias(c) for c in ("fp", "node", "root"))
     buckets = keyed.groupBy("key", "mask").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
     masks = np.array(covering_masks(cover, 0), np.int64)
+    names = ["key", "mask", "node", "fp", "root"]
 
     def run(batches):
         for batch in batches:
             ends = batch.column(0).offsets.to_numpy().tolist()
-            fps, gps, names, roots = (batch.column(i).values.to_numpy() for i in range(4))
-            a, b, held = [], [], 0
+            fps, nodes, roots = (batch.column(i).values.to_numpy() for i in range(3))
+            wanted = np.zeros(len(fps), bool)
             for lo, hi, mask in zip(ends[:-1], ends[1:], batch.column(4).to_pylist()):
-                for i in range(lo, hi - 1):
-                    rest = slice(i + 1, hi)
-                    differ = fps[rest] ^ fps[i]
-                    near = np.flatnonzero((roots[rest] != roots[i]) & (np.bitwise_count(differ.view(np.uint64)) <= radius) & (np.bitwise_count((gps[rest] ^ gps[i]).view(np.uint64)) <= apart))
-                    if mask and len(near):
-                        near = near[((differ[near][:, None] & masks[:mask]) != 0).all(axis=1)]
+                for i in range(hi - lo - 1):
+                    near = _told(fps[lo:hi], roots[lo:hi], i, mask, masks, radius)
                     if len(near):
-                        hit = names[rest][near]
-                        a.append(np.minimum(hit, names[i]))
-                        b.append(np.maximum(hit, names[i]))
-                        held += len(hit)
-                    if held >= OUT_LINKS:
-                        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b)], ["a", "b"])
-                        a, b, held = [], [], 0
-            if held:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b)], ["a", "b"])
+                        wanted[lo + i] = True
+                        wanted[lo + near] = True
+            sizes = np.diff(ends)
+            flat = {"fp": fps[ends[0] : ends[-1]], "node": nodes[ends[0] : ends[-1]], "root": roots[ends[0] : ends[-1]]}
+            flat |= {c: np.repeat(batch.column(i).to_numpy(), sizes) for c, i in (("key", 3), ("mask", 4))}
+            at = np.flatnonzero(wanted[ends[0] : ends[-1]])
+            yield pa.RecordBatch.from_arrays([pa.array(flat[c][at]) for c in names], names)
+
+    return buckets.select("fp", "node", "root", "key", "mask").mapInArrow(run, "key bigint, mask int, node bigint, fp bigint, root bigint")
+
+
+def _bucket_links(nodes: np.ndarray, fps: np.ndarray, roots: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray], mask: int, masks: np.ndarray, radius: int, similarity: float):
+    """Links (a, b, sure) of a bucket's pairs told there: of those compared by whole sets enough to span what they join; of those
+    compared by samples all that may be similar enough, not sure."""
+    whole = np.array([len(x) for x in sets]) == sizes
+    label = roots.copy()
+    for i in range(len(nodes) - 1):
+        near = _told(fps, label, i, mask, masks, radius)
+        sure = near[whole[near] & whole[i]]
+        if len(sure):
+            many = np.concatenate([sets[j] for j in sure])
+            place = np.minimum(np.searchsorted(sets[i], many), len(sets[i]) - 1)
+            shared = np.add.reduceat((sets[i][place] == many).astype(np.int64), np.r_[0, np.cumsum(sizes[sure])[:-1]])
+            like = sure[shared >= similarity * (sizes[sure] + sizes[i] - shared)]
+            for j in like:
+                if label[j] != label[i]:
+                    label[label == label[j]] = label[i]
+                    yield nodes[i], nodes[j], True
+        for j in near[~(whole[near] & whole[i])]:
+            least = _sampled_below(max(int(sizes[i]), int(sizes[j])))
+            x, y = (v[: np.searchsorted(v, least)] for v in (sets[i], sets[j]))
+            shared = len(np.intersect1d(x, y, assume_unique=True))
+            if shared >= (similarity - SLACK) * (len(x) + len(y) - shared):
+                yield nodes[i], nodes[j], False
+
+
+def links_within(members: DataFrame, sets: DataFrame, radius: int, cover: int, similarity: float) -> DataFrame:
+    """Rows (a, b, sure), a < b, from open_members() and the sampled shingle sets (node, n, s).  Sets travel once a bucket, not
+    once a pair, and a task holds one bucket."""
+    masks = np.array(covering_masks(cover, 0), np.int64)
 
-    return buckets.select("fp", "gp", "node", "root", "mask").mapInArrow(run, "a bigint, b bigint").distinct()
+    def run(batches):
+        held: list[tuple] = []
+        last = None
+
+        def told():
+            nodes, fps, roots, sizes, found = zip(*held)
+            at = np.argsort(nodes)
+            nodes, fps, roots, sizes = (np.array(x, np.int64)[at] for x in (nodes, fps, roots, sizes))
+            out = [*_bucket_links(nodes, fps, roots, sizes, [found[k] for k in at], last[1], masks, radius, similarity)]
+            held.clear()
+            pairs = [np.array(x, np.int64) for x in zip(*((min(a, b), max(a, b)) for a, b, _ in out))] if out else [np.zeros(0, np.int64)] * 2
+            return pa.RecordBatch.from_arrays([*map(pa.array, pairs), pa.array([s for *_, s in out], pa.bool_())], ["a", "b", "sure"])
+
+        for b in batches:
+            keys, of, names, fps, roots, sizes = (b.column(i).to_pylist() for i in range(6))
+            flat, ends = b.column(6).values.to_numpy().view(np.uint32), b.column(6).offsets.to_numpy()
+            for i in range(b.num_rows):
+                if held and last != (keys[i], of[i]):
+                    yield told()
+                last = keys[i], of[i]
+                held.append((names[i], fps[i], roots[i], sizes[i], flat[ends[i] : ends[i + 1]].copy()))
+        if held:
+            yield told()
+
+    rows = members.join(sets, "node").select("key", "mask", "node", "fp", "root", "n", "s")
+    return rows.repartition("key").sortWithinPartitions("key", "mask").mapInArrow(run, "a bigint, b bigint, sure boolean").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -271,18 +335,39 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, split_over: int = SPL
     return fps.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def _sampled_below(size: int, sketch: int = SKETCH) -> int:
+    """The hash below which a set of that size is sampled."""
+    return 1 << 32 if size <= sketch else (sketch << 32) // size
+
+
 def _shingle_sets(texts: DataFrame, shingle: int) -> DataFrame:
-    """Rows (node, s): 32-bit hashes of the distinct shingles of rows (node, body)."""
+    """Rows (node, n, s): number and, in order as unsigned, 32-bit hashes of the distinct shingles of rows (node, body)."""
 
     def run(batches):
         for b in batches:
             out = []
             for t in b.column(1).to_pylist():
                 w = (t or b"").lower().split()
-                out.append(np.unique(np.array([xxhash.xxh32_intdigest(b" ".join(w[i : i + shingle]), 42) for i in range(max(1, len(w) - shingle + 1))], np.uint32).view(np.int32)))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.list_(pa.int32()))], ["node", "s"])
+                out.append(np.unique(np.array([xxhash.xxh32_intdigest(b" ".join(w[i : i + shingle]), 42) for i in range(max(1, len(w) - shingle + 1))], np.uint32)).view(np.int32))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(x) for x in out], pa.int32()), pa.array(out, pa.list_(pa.int32()))], ["node", "n", "s"])
+
+    return texts.select("node", "body").mapInArrow(run, "node bigint, n int, s array<int>")
+
 
-    return texts.select("node", "body").mapInArrow(run, "node bigint, s array<int>")
+def _sketches(sets: DataFrame) -> DataFrame:
+    """Rows (node, n, s) of _shingle_sets(), large sets sampled."""
+
+    def run(batches):
+        for b in batches:
+            sizes = b.column(1).to_pylist()
+            flat, ends = b.column(2).values.to_numpy(), b.column(2).offsets.to_numpy()
+            out = []
+            for i, n in enumerate(sizes):
+                s = flat[ends[i] : ends[i + 1]]
+                out.append(s[: np.searchsorted(s.view(np.uint32), _sampled_below(n))])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out, pa.list_(pa.int32()))], ["node", "n", "s"])
+
+    return sets.mapInArrow(run, sets.schema)
 
 
 def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -292,29 +377,32 @@ def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return both.where(shared >= similarity * (F.size("x") + F.size("y") - shared)).select("a", "b")
 
 
-def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER, cover: int = COVER, apart: int = SHINGLES_APART) -> DataFrame:
-    """Rows (node, fp, gp, first, root) for distinct texts: the row that stands for it, as a struct whose order
+def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIUS, wide: int = WIDE, split_over: int = SPLIT_OVER, cover: int = COVER) -> DataFrame:
+    """Rows (node, fp, first, root) for distinct texts: the row that stands for it, as a struct whose order
     prefers the least doc_id (then the least key, a hash of id and text), and the near-duplicate group.
 
     Two texts are compared when the fingerprints of their sets of words meet under the masks (all pairs within ``cover`` bits
-    do, of wider ones many), differ in at most ``wide`` bits, and those of their shingles in at most ``apart``; they link when their shingle sets are similar enough;
+    do, of wider ones many) and differ in at most ``wide`` bits; they link when their shingle sets are similar enough;
     groups are the components of all such links.  Two rounds ask a few pairs that tell much:
     for each fingerprint one neighbour within ``radius``, then of the spanning links one for each two groups so far.
-    The last round asks every other pair that meets, of two groups still apart, so no link is missed (of pairs whose shingles'
-    fingerprints are further apart than ``apart`` only those that the first rounds asked)."""
+    The last round brings shingle sets to the buckets where groups still apart meet, and asks every pair there, so no link is
+    missed; a bucket tells only links that join."""
     key = _row_key()
     rows = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle, node=True)
-    each = cut(rows.groupBy("fp", "gp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
+    each = cut(rows.groupBy("fp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
     body = docs.select(key.alias("key"), F.col("text").cast("binary").alias("body"))
 
-    def linked(pairs: DataFrame) -> DataFrame:
-        wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(each, "node").select("node", "first.key")
+    def sets_of(nodes: DataFrame) -> DataFrame:
+        wanted = nodes.distinct().join(each, "node").select("node", "first.key")
         texts = body.join(wanted, "key").groupBy("node").agg(F.first("body").alias("body"))
-        return cut(_similar(pairs, stored(_shingle_sets(texts, shingle), "shingles"), similarity))
+        return stored(_shingle_sets(texts, shingle), "shingles")
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        return cut(_similar(pairs, sets_of(pairs.select(F.explode(F.array("a", "b")).alias("node"))), similarity))
 
     def rooted(found: DataFrame) -> DataFrame:
         roots = components(found).withColumnRenamed("node", "of")
-        return cut(each.join(roots, F.col("node") == F.col("of"), "left").select("fp", "gp", "node", "first", F.coalesce("root", "node").alias("root")))
+        return cut(each.join(roots, F.col("node") == F.col("of"), "left").select("fp", "node", "first", F.coalesce("root", "node").alias("root")))
 
     stands = cut(each.groupBy("fp").agg(F.min("node").alias("node")))
     name = lambda c: stands.select(F.col("fp").alias(c), F.col("node").alias(f"n{c}"))
@@ -328,9 +416,12 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     of = lambda c: now.select(F.col("node").alias(c), F.col("root").alias(f"r{c}"))
     between = edges.join(of("a"), "a").join(of("b"), "b").where("ra <> rb").join(asked, ["a", "b"], "left_anti")
     second = cut(between.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
-    found, asked = found.union(linked(second)), asked.union(second)
-    rest = cut(open_pairs(rooted(found), wide, apart, cover, split_over).join(asked, ["a", "b"], "left_anti"))
-    return rooted(found.union(linked(rest)))
+    found = found.union(linked(second))
+    members = cut(open_members(rooted(found), wide, cover, split_over))
+    told = cut(links_within(members, _sketches(sets_of(members.select("node"))), wide, cover, similarity))
+    found = found.union(told.where("sure").select("a", "b"))
+    unsure = told.where("not sure").select("a", "b")
+    return rooted(found if unsure.isEmpty() else found.union(linked(unsure)))
 
 
 def _row_key() -> Column:

@@ -195,12 +195,11 @@ def brute_word_fingerprint(t):
     return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
 
 
-def brute_groups(texts, k=5, similarity=0.8, meets=None, apart=64):
+def brute_groups(texts, k=5, similarity=0.8, meets=None):
     """Groups over all pairs that are similar enough and meet."""
     fps = [brute_word_fingerprint(t) for t in texts]
     masks = [m & (2**64 - 1) for m in simhash.covering_masks(simhash.COVER)]
     meets = meets or (lambda d: d.bit_count() <= simhash.WIDE and any(d & m == 0 for m in masks))
-    gps = [brute_fingerprint(t, k) for t in texts]
     sets = [{tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} for w in (t.lower().split() for t in texts)]
     root = list(range(len(texts)))
 
@@ -211,7 +210,7 @@ def brute_groups(texts, k=5, similarity=0.8, meets=None, apart=64):
 
     for i in range(len(texts)):
         for j in range(i):
-            if meets(fps[i] ^ fps[j]) and (gps[i] ^ gps[j]).bit_count() <= apart and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]):
+            if meets(fps[i] ^ fps[j]) and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]):
                 root[find(i)] = find(j)
     found = {}
     for i in range(len(texts)):
@@ -233,13 +232,27 @@ def test_hundreds_of_variants_of_one_template_equal_brute_force(spark):
     docs = docs_of(spark, [(i, t, "en", "a") for i, t in enumerate(texts)])
     widest = brute_groups(texts)
     assert 1 < len(widest) < 350
-    assert root_sets(simhash.groups(docs, 5, 0.8, apart=64).collect()) == widest
-    # All pairs within both distances link, and nothing that is apart; split buckets keep those within the covered radius.
+    assert root_sets(simhash.groups(docs, 5, 0.8).collect()) == widest
+    # Split buckets keep all links within the covered radius, and make none that isn't one.
     inside = lambda fine, coarse: all(any(set(g) <= set(c) for c in coarse) for g in fine)
-    near = simhash.SHINGLES_APART
-    for split_over, least in ((512, brute_groups(texts, apart=near)), (16, brute_groups(texts, meets=lambda d: d.bit_count() <= simhash.COVER, apart=near))):
-        got = root_sets(simhash.groups(docs, 5, 0.8, split_over=split_over).collect())
-        assert inside(got, widest) and inside(least, got)
+    got = root_sets(simhash.groups(docs, 5, 0.8, split_over=16).collect())
+    assert inside(got, widest) and inside(brute_groups(texts, meets=lambda d: d.bit_count() <= simhash.COVER), got)
+
+
+def test_long_variants_compared_by_samples_equal_brute_force(spark):
+    rng = random.Random(23)
+    words = [f"w{i}" for i in range(4_000)]
+    base = rng.choices(words, k=3 * simhash.SKETCH)
+    texts = []
+    for i in range(40):
+        t = base[: simhash.SKETCH + 5] if i % 8 == 7 else list(base)
+        for at in rng.sample(range(len(t)), rng.randint(1, len(t) // 18)):
+            t[at] = rng.choice(words)
+        texts.append(" ".join(t))
+    docs = docs_of(spark, [(i, t, "en", "a") for i, t in enumerate(texts)])
+    widest = brute_groups(texts)
+    assert 1 < len(widest) < 40
+    assert root_sets(simhash.groups(docs, 5, 0.8).collect()) == widest
 
 
 def test_near_copies_are_near_by_their_words():
