@@ -35,6 +35,8 @@ from pyspark.sql import functions as F
 from .common import in_train
 
 SAMPLE_DOCS = 64
+#: Parts in which a language's texts are ranked first.
+RANKED_IN = 32
 SAMPLE_CHARS = 65_536
 STRIP = 1024
 #: Characters parsed together; bounds a worker's memory.
@@ -165,8 +167,11 @@ def fit(docs: DataFrame, text: str = "text", lang: str = "lang", sample_docs: in
     count = rows.select(F.count_distinct("lang")).first()[0]
     share = sample_chars // max(1, count)
     fits = (F.length("text") >= share).alias("long")
-    place = F.row_number().over(Window.partitionBy("lang").orderBy("long", "h"))
-    least = rows.select("lang", "h", fits).distinct().withColumn("place", place).where(F.col("place") <= sample_docs).select("lang", "h")
+    least = rows.select("lang", "h", fits).distinct().withColumn("part", F.spark_partition_id() % RANKED_IN)
+    for by in (["lang", "part"], ["lang"]):  # the least of the least, so that no language is ranked whole in one task
+        place = F.row_number().over(Window.partitionBy(*by).orderBy("long", "h"))
+        least = least.withColumn("place", place).where(F.col("place") <= sample_docs).drop("place")
+    least = least.select("lang", "h")
     found = rows.join(F.broadcast(least), ["lang", "h"]).groupBy("lang", "h").agg(F.min(F.substring("text", 1, share)).alias("text"), F.max(F.length("text")).alias("length"))
     got = sorted(map(tuple, found.select("lang", (F.col("length") >= share).alias("long"), "h", "text").collect()))
     langs = sorted({k for k, *_ in got})
