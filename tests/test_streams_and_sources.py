@@ -98,6 +98,13 @@ def test_late_rows_are_left_out(spark, tmp_path):
     assert counts[0] == 1 and counts[8] == 1
 
 
+def test_appended_rows_stay_off_the_driver(spark, tmp_path):
+    stream = batches(spark, tmp_path, [(at(t), "a", 1) for t in range(6)], [(at(500), "a", 1)])
+    got = M.run_to_end(stream.groupBy(F.session_window("ts", "60 seconds"), "user").agg(F.count("*").alias("n")), "kept", "append", str(tmp_path / "state"))
+    assert [(r.user, r.n) for r in got.collect()] == [("a", 6)]
+    assert got.inputFiles() and not spark.catalog.tableExists("kept")
+
+
 def test_eager_level_states_only_grow(spark, tmp_path):
     stream = batches(spark, tmp_path, [(at(t), "a", 1) for t in range(6)], [(at(t), "a", 1) for t in range(6, 9)])
     got = M.run_to_end(M.level_stream(stream, 3, 1, "v"), "eager", "update", str(tmp_path / "state"))
