@@ -90,9 +90,10 @@ def _position(which: Column, slopes: tuple[float, ...]) -> Column:
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, slopes: tuple[float, ...] = SLOPES) -> DataFrame:
-    """One row per document: doc_id, size, source_size, target, taken, position (of its first copy)."""
+    """One row per document: doc_id, size, source_size, target, taken, position (of its first copy), sorted by ranges of position."""
     rows = _taken(cut(_sized(docs)), weights, most)
-    return rows.select("doc_id", "size", "source_size", "target", "taken", _position(F.lit(0), slopes).alias("position"))
+    placed = rows.select("doc_id", "size", "source_size", "target", "taken", _position(F.lit(0), slopes).alias("position"))
+    return placed.repartitionByRange("position", "doc_id").sortWithinPartitions("position", "doc_id")
 
 
 def mixed_documents(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, slopes: tuple[float, ...] = SLOPES) -> DataFrame:

@@ -501,6 +501,13 @@ def test_mix_targets_and_taken(spark, awkward, empty):
     assert mixing.mix(empty).count() == 0
 
 
+def test_mix_comes_in_training_order(spark):
+    docs = docs_of(spark, [(i, "w " * (1 + i * 7 % 30), None, "abc"[i % 3]) for i in range(300)])
+    got = mixing.mix(docs).collect()
+    order = [(r.position, r.doc_id) for r in got]
+    assert len(got) == 300 and order == sorted(order)
+
+
 def test_mixed_documents_follow_the_plan(spark, awkward):
     plan = {(r.doc_id, r.size): r for r in mixing.mix(awkward).collect()}
     got = mixing.mixed_documents(awkward)
