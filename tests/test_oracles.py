@@ -15,6 +15,9 @@ PICKED = [
     "damped_avg", "stream_online", "stream_native", "join_asof", "agg_cube_brand", "udtf_bursts", "sql_detect",
 ]
 
+#: Queries that once made their data up.
+MOVED = ["containment_check"]
+
 
 @pytest.fixture(scope="module")
 def duck():
@@ -40,6 +43,16 @@ def test_query_equals_its_sql(spark, duck, name):
     assert plain(map(tuple, df.select(*columns).collect())) == plain(want)
 
 
+@pytest.mark.parametrize("name", MOVED)
+def test_a_given_table_is_read(spark, duck, name):
+    df = workloads.queries()[name](spark, TABLES)
+    assert any("/root/testdata/" in f for f in df.inputFiles())
+    if name in workloads.oracle_sql():
+        test_query_equals_its_sql(spark, duck, name)
+    else:
+        assert 0 < df.count() and all(0 <= r[-1] <= 1 for r in df.collect())
+
+
 def test_every_query_but_a_few_has_sql():
     without = set(workloads.queries()) - set(workloads.oracle_sql())
     assert without == {"false_alarm_rates", "agg_sketches", "udf_normal_cdf"}
