@@ -16,7 +16,7 @@ PICKED = [
 ]
 
 #: Queries that once made their data up.
-MOVED = ["containment_check"]
+MOVED = ["containment_check", "disjoint_miss_rate"]
 
 
 @pytest.fixture(scope="module")
