@@ -16,7 +16,7 @@ PICKED = [
 ]
 
 #: Queries that once made their data up.
-MOVED = ["containment_check", "disjoint_miss_rate", "false_alarm_rates", "level_map", "pyramid_size"]
+MOVED = ["containment_check", "disjoint_miss_rate", "false_alarm_rates", "level_map", "pyramid_size", "sql_recursive_levels"]
 
 
 @pytest.fixture(scope="module")
