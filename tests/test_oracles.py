@@ -16,7 +16,7 @@ PICKED = [
 ]
 
 #: Queries that once made their data up.
-MOVED = ["containment_check", "disjoint_miss_rate", "false_alarm_rates", "level_map", "pyramid_size", "sql_recursive_levels", "udf_normal_cdf"]
+MOVED = ["containment_check", "disjoint_miss_rate", "false_alarm_rates", "level_map", "pyramid_size", "sql_recursive_levels", "udf_normal_cdf", "update_counts"]
 
 
 @pytest.fixture(scope="module")
