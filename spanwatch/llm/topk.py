@@ -137,7 +137,8 @@ def _first(blocks: DataFrame, asks: DataFrame, lists: int, depth: int) -> DataFr
     last = blocks.agg(F.coalesce(F.max("h"), F.lit(-1))).first()[0]
     every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(last, 0)).cast("long"))).alias("h")
     sent = asks.select(F.col("block").alias("asks"), "ask", F.col("dim").alias("qdim"), F.col("body").alias("qbody"), every)
-    joined = blocks.select("block", "h", "dim", "size", "body").join(sent, "h")
+    # Spark takes the queries for as small as their files, but here they are once for every block: never to the driver for a broadcast.
+    joined = blocks.select("block", "h", "dim", "size", "body").join(sent.hint("merge"), "h")
 
     def run(key, table):
         out = []

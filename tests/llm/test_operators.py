@@ -474,6 +474,14 @@ def brute_targets(sizes, weights=(1, 2, 3), most=3):
             return out
 
 
+def test_topk_queries_for_every_block_are_not_broadcast(spark):
+    rows = spark.range(60).select(F.col("id").alias("point"), F.array(F.col("id"), F.lit(1).cast("long")).alias("v"))
+    packed = lambda size: topk.stored(topk._packed(rows, "point", size, ["point"]), "packed")
+    given = topk._first(packed(5), packed(7).withColumn("ask", F.col("point")), 2, 4)
+    assert "SortMergeJoin" in (plan := given._jdf.queryExecution().executedPlan().toString()) and "BroadcastHashJoin" not in plan
+    assert given.select("ask").distinct().count() == 60
+
+
 def test_mix_targets_and_taken(spark, awkward, empty):
     rng = random.Random(6)
     rows = [(i, " ".join(["w"] * rng.randint(0, 30)), None, rng.choice(["a", "b", "c", "d", "é", None])) for i in range(400)]
