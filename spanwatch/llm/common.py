@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -36,6 +37,12 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def freed(spark: SparkSession) -> None:
+    """Lets go of the shuffle files of what cut() and stored() have kept: Spark drops them only when the driver collects its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def stored(df: DataFrame, what: str) -> DataFrame:
     """As cut(), as compressed Parquet: for wide rows."""
     path = fresh_path(df.sparkSession, what)

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, stored
+from .common import cut, freed, stored
 
 RADIUS = 4
 SHINGLE = 4
@@ -44,6 +44,8 @@ SIMILARITY = 0.8
 #: Larger shingle sets are first compared by about so many of their hashes, and by all when that similarity is at most so much short.
 SKETCH = 2048
 SLACK = 0.05
+#: Bins of a set's marks at most.
+MARKS = 1 << 13
 BITS = 64
 
 
@@ -263,34 +265,105 @@ def _bucket_links(nodes: np.ndarray, fps: np.ndarray, roots: np.ndarray, sizes:
                 yield nodes[i], nodes[j], False
 
 
+def _held(batches, take):
+    """Of rows (key, mask, ...), sorted by those, the parts (mask, rows) that are whole buckets; ``take`` makes the rows of a batch."""
+    held: list[tuple] = []
+    last = None
+    for b in batches:
+        keys, of = b.column(0).to_pylist(), b.column(1).to_pylist()
+        for at, row in zip(zip(keys, of), take(b)):
+            if held and last != at:
+                yield last, held
+                held = []
+            last = at
+            held.append(row)
+    if held:
+        yield last, held
+
+
+def _marks(sets: DataFrame) -> DataFrame:
+    """Rows (node, n, marks) of _shingle_sets(): which of 2^k bins, about four a hash, hold one."""
+
+    def run(batches):
+        for b in batches:
+            flat, ends = b.column(2).values.to_numpy().view(np.uint32), b.column(2).offsets.to_numpy()
+            out = []
+            for i, n in enumerate(b.column(1).to_pylist()):
+                bins = np.zeros(min(MARKS, 64 << max(0, (n - 1) // 16).bit_length()), np.uint8)
+                bins[flat[ends[i] : ends[i + 1]] & np.uint32(len(bins) - 1)] = 1
+                out.append(np.packbits(bins, bitorder="little").tobytes())
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out, pa.binary())], ["node", "n", "marks"])
+
+    return sets.mapInArrow(run, "node bigint, n int, marks binary")
+
+
+def most_shared(sizes: np.ndarray, marks: list[np.ndarray], i: int, near: np.ndarray) -> np.ndarray:
+    """How many hashes the i-th set shares with others at most: a bin that only one of two sets has holds a hash that the other lacks."""
+    out = np.zeros(len(near), np.int64)
+    lengths = np.array([len(marks[j]) for j in near])
+    for m in np.unique(lengths):
+        at, least = np.flatnonzero(lengths == m), min(int(m), len(marks[i]))
+        rows = np.bitwise_or.reduce(np.stack([marks[j] for j in near[at]]).reshape(len(at), -1, least), axis=1)
+        own = np.bitwise_or.reduce(marks[i].reshape(-1, least), axis=0)
+        lacks = [np.bitwise_count(x).sum(axis=1, dtype=np.int64) for x in (own & ~rows, rows & ~own)]
+        out[at] = np.minimum(sizes[i] - lacks[0], sizes[near[at]] - lacks[1])
+    return out
+
+
+def may_link(members: DataFrame, marks: DataFrame, radius: int, cover: int, similarity: float) -> DataFrame:
+    """Those rows of open_members() that have a pair told there which may be similar enough by most_shared(); a pair that goes
+    surely isn't.  Marks take about an eighth of the bytes of sets."""
+    masks = np.array(covering_masks(cover, 0), np.int64)
+    names = ["key", "mask", "node", "fp", "root"]
+
+    def run(batches):
+        out: list[list] = [[], [], [], [], []]
+        for (key, mask), held in _held(batches, lambda b: zip(*(b.column(i).to_pylist() for i in range(2, 7)))):
+            nodes, fps, roots, sizes = (np.array(x, np.int64) for x in list(zip(*held))[:4])
+            marks = [np.frombuffer(x[4], np.uint8) for x in held]
+            order = np.argsort(nodes)
+            nodes, fps, roots, sizes, marks = nodes[order], fps[order], roots[order], sizes[order], [marks[k] for k in order]
+            wanted = np.zeros(len(nodes), bool)
+            for i in range(len(nodes) - 1):
+                near = _told(fps, roots, i, mask, masks, radius)
+                near = near[np.minimum(sizes[near], sizes[i]) >= similarity * np.maximum(sizes[near], sizes[i])]
+                if len(near):
+                    most = most_shared(sizes, marks, i, near)
+                    near = near[most >= similarity * (sizes[near] + sizes[i] - most)]
+                    wanted[near] = True
+                    wanted[i] |= len(near) > 0
+            at = np.flatnonzero(wanted)
+            for o, x in zip(out, ([key] * len(at), [mask] * len(at), nodes[at].tolist(), fps[at].tolist(), roots[at].tolist())):
+                o.extend(x)
+            if len(out[0]) >= OUT_LINKS:
+                yield pa.RecordBatch.from_arrays([pa.array(o, k) for o, k in zip(out, kinds)], names)
+                for o in out:
+                    o.clear()
+        yield pa.RecordBatch.from_arrays([pa.array(o, k) for o, k in zip(out, kinds)], names)
+
+    kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
+    rows = members.join(marks, "node").select("key", "mask", "node", "fp", "root", "n", "marks")
+    return rows.repartition("key").sortWithinPartitions("key", "mask").mapInArrow(run, "key bigint, mask int, node bigint, fp bigint, root bigint")
+
+
 def links_within(members: DataFrame, sets: DataFrame, radius: int, cover: int, similarity: float) -> DataFrame:
     """Rows (a, b, sure), a < b, from open_members() and the sampled shingle sets (node, n, s).  Sets travel once a bucket, not
     once a pair, and a task holds one bucket."""
     masks = np.array(covering_masks(cover, 0), np.int64)
 
-    def run(batches):
-        held: list[tuple] = []
-        last = None
+    def take(b):
+        names, fps, roots, sizes = (b.column(i).to_pylist() for i in range(2, 6))
+        flat, ends = b.column(6).values.to_numpy().view(np.uint32), b.column(6).offsets.to_numpy()
+        return ((names[i], fps[i], roots[i], sizes[i], flat[ends[i] : ends[i + 1]].copy()) for i in range(b.num_rows))
 
-        def told():
+    def run(batches):
+        for (_, mask), held in _held(batches, take):
             nodes, fps, roots, sizes, found = zip(*held)
             at = np.argsort(nodes)
             nodes, fps, roots, sizes = (np.array(x, np.int64)[at] for x in (nodes, fps, roots, sizes))
-            out = [*_bucket_links(nodes, fps, roots, sizes, [found[k] for k in at], last[1], masks, radius, similarity)]
-            held.clear()
+            out = [*_bucket_links(nodes, fps, roots, sizes, [found[k] for k in at], mask, masks, radius, similarity)]
             pairs = [np.array(x, np.int64) for x in zip(*((min(a, b), max(a, b)) for a, b, _ in out))] if out else [np.zeros(0, np.int64)] * 2
-            return pa.RecordBatch.from_arrays([*map(pa.array, pairs), pa.array([s for *_, s in out], pa.bool_())], ["a", "b", "sure"])
-
-        for b in batches:
-            keys, of, names, fps, roots, sizes = (b.column(i).to_pylist() for i in range(6))
-            flat, ends = b.column(6).values.to_numpy().view(np.uint32), b.column(6).offsets.to_numpy()
-            for i in range(b.num_rows):
-                if held and last != (keys[i], of[i]):
-                    yield told()
-                last = keys[i], of[i]
-                held.append((names[i], fps[i], roots[i], sizes[i], flat[ends[i] : ends[i + 1]].copy()))
-        if held:
-            yield told()
+            yield pa.RecordBatch.from_arrays([*map(pa.array, pairs), pa.array([s for *_, s in out], pa.bool_())], ["a", "b", "sure"])
 
     rows = members.join(sets, "node").select("key", "mask", "node", "fp", "root", "n", "s")
     return rows.repartition("key").sortWithinPartitions("key", "mask").mapInArrow(run, "a bigint, b bigint, sure boolean").distinct()
@@ -385,8 +458,8 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     do, of wider ones many) and differ in at most ``wide`` bits; they link when their shingle sets are similar enough;
     groups are the components of all such links.  Two rounds ask a few pairs that tell much:
     for each fingerprint one neighbour within ``radius``, then of the spanning links one for each two groups so far.
-    The last round brings shingle sets to the buckets where groups still apart meet, and asks every pair there, so no link is
-    missed; a bucket tells only links that join."""
+    The last round asks every pair of groups still apart, in the buckets where they meet, so no link is missed: first by marks, which
+    leave out only pairs that can't be similar enough, then the rest by their shingle sets; a bucket tells only links that join."""
     key = _row_key()
     rows = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle, node=True)
     each = cut(rows.groupBy("fp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
@@ -408,6 +481,7 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     name = lambda c: stands.select(F.col("fp").alias(c), F.col("node").alias(f"n{c}"))
     edges = links(stands.select("fp"), wide, split_over, cover, (radius,)).withColumn("bits", F.bit_count(F.col("a").bitwiseXOR(F.col("b"))))
     edges = cut(edges.join(name("a"), "a").join(name("b"), "b").select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b"), "bits"))
+    freed(docs.sparkSession)
     same = each.join(stands.withColumnRenamed("node", "a"), "fp").where("node <> a").select("a", F.col("node").alias("b"))
     close = edges.where(F.col("bits") <= radius).groupBy("b").agg(F.min_by("a", F.struct(F.xxhash64("a", "b"), "a")).alias("a")).select("a", "b")
     asked = cut(close.union(same))
@@ -417,8 +491,13 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     between = edges.join(of("a"), "a").join(of("b"), "b").where("ra <> rb").join(asked, ["a", "b"], "left_anti")
     second = cut(between.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
     found = found.union(linked(second))
+    freed(docs.sparkSession)
     members = cut(open_members(rooted(found), wide, cover, split_over))
-    told = cut(links_within(members, _sketches(sets_of(members.select("node"))), wide, cover, similarity))
+    freed(docs.sparkSession)
+    sets = sets_of(members.select("node"))
+    members = cut(may_link(members, _marks(sets), wide, cover, similarity))
+    freed(docs.sparkSession)
+    told = cut(links_within(members, _sketches(sets), wide, cover, similarity))
     found = found.union(told.where("sure").select("a", "b"))
     unsure = told.where("not sure").select("a", "b")
     return rooted(found if unsure.isEmpty() else found.union(linked(unsure)))

@@ -474,6 +474,23 @@ def brute_targets(sizes, weights=(1, 2, 3), most=3):
             return out
 
 
+def test_marks_never_leave_out_a_similar_pair(spark):
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 2**32, 6_000, dtype=np.uint32)
+    sets = [np.unique(np.r_[base[:n], rng.integers(0, 2**32, more, dtype=np.uint32)]) for n in (1, 5, 90, 100, 600, 6_000) for more in (0, 3, 40)]
+    rows = spark.createDataFrame([(i, len(s), s.view(np.int32).tolist()) for i, s in enumerate(sets)], "node bigint, n int, s array<int>")
+    marks = [np.frombuffer(r.marks, np.uint8) for r in simhash._marks(rows).orderBy("node").collect()]
+    sizes, every = np.array([len(s) for s in sets]), np.arange(len(sets))
+    for i in every:
+        shared = np.array([len(np.intersect1d(sets[i], s)) for s in sets])
+        most = simhash.most_shared(sizes, marks, i, every)
+        assert (most >= shared).all() and most[i] == sizes[i]
+    apart = [np.arange(100, dtype=np.uint32) * 64 + k for k in range(2)]
+    rows = spark.createDataFrame([(i, 100, s.view(np.int32).tolist()) for i, s in enumerate(apart)], "node bigint, n int, s array<int>")
+    marks = [np.frombuffer(r.marks, np.uint8) for r in simhash._marks(rows).orderBy("node").collect()]
+    assert simhash.most_shared(np.array([100, 100]), marks, 0, np.array([1]))[0] < 100
+
+
 def test_topk_queries_for_every_block_are_not_broadcast(spark):
     rows = spark.range(60).select(F.col("id").alias("point"), F.array(F.col("id"), F.lit(1).cast("long")).alias("v"))
     packed = lambda size: topk.stored(topk._packed(rows, "point", size, ["point"]), "packed")
