@@ -21,7 +21,8 @@ empty table gives no rows; other columns are ignored.
 from __future__ import annotations
 
 from array import array
-from itertools import accumulate
+from bisect import insort
+from itertools import accumulate, islice
 
 import numpy as np
 import pyarrow as pa
@@ -47,6 +48,13 @@ SLACK = 0.05
 #: Bins of a set's marks at most.
 MARKS = 1 << 13
 BITS = 64
+#: Bins in which shingles are counted, to order them by rarity: a coarser count makes longer lists, not fewer links.
+BINS = 1 << 18
+#: Earlier shingles that a list knows of each of its sets, and what stands for a missing one.
+EARLIER = 16
+NONE = 2**32 - 1
+#: Sets in a list beyond which it is divided by the masks.
+LIST_OVER = 2048
 
 
 def covering_masks(radius: int = RADIUS, family: int = 0, parts: int = 1) -> list[int]:
@@ -201,52 +209,159 @@ def links(fps: DataFrame, radius: int = RADIUS, split_over: int = SPLIT_OVER, co
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def _told(fps: np.ndarray, roots: np.ndarray, i: int, mask: int, masks: np.ndarray, radius: int) -> np.ndarray:
-    """Those members behind the i-th of a bucket whose pairs with it are told here: of another root, within the radius, and
-    under no earlier mask together."""
-    differ = fps[i + 1 :] ^ fps[i]
-    near = np.flatnonzero((roots[i + 1 :] != roots[i]) & (np.bitwise_count(differ.view(np.uint64)) <= radius))
-    if mask and len(near):
-        near = near[((differ[near][:, None] & masks[:mask]) != 0).all(axis=1)]
-    return near + i + 1
-
-
-def open_members(nodes: DataFrame, radius: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
-    """Rows (key, mask, node, fp, root): of each bucket those members that have a pair told there.  A row for each bucket that a
-    member is needed in, so at most two a pair and one a mask, however many pairs there are."""
-    keyed = _keyed(nodes.select("fp", "node", "root"), cover, split_over).select("key", F.coalesce("mask", F.lit(0)).alias("mask"), "fp", "node", "root")
+def open_nodes(nodes: DataFrame, radius: int, cover: int, split_over: int = SPLIT_OVER) -> DataFrame:
+    """Rows (node): of the rows (node, fp, root) those whose fingerprint meets one of another root within the radius, some of them
+    more than once."""
+    keyed = _keyed(nodes.select("fp", "node", "root"), cover, split_over)
     sides = (F.collect_list(c).alias(c) for c in ("fp", "node", "root"))
-    buckets = keyed.groupBy("key", "mask").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
-    masks = np.array(covering_masks(cover, 0), np.int64)
-    names = ["key", "mask", "node", "fp", "root"]
+    buckets = keyed.groupBy("key").agg(*sides, F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
 
     def run(batches):
-        for batch in batches:
-            ends = batch.column(0).offsets.to_numpy().tolist()
-            fps, nodes, roots = (batch.column(i).values.to_numpy() for i in range(3))
+        for b in batches:
+            ends = b.column(0).offsets.to_numpy().tolist()
+            fps, nodes, roots = (b.column(i).values.to_numpy() for i in range(3))
             wanted = np.zeros(len(fps), bool)
-            for lo, hi, mask in zip(ends[:-1], ends[1:], batch.column(4).to_pylist()):
-                for i in range(hi - lo - 1):
-                    near = _told(fps[lo:hi], roots[lo:hi], i, mask, masks, radius)
-                    if len(near):
-                        wanted[lo + i] = True
-                        wanted[lo + near] = True
-            sizes = np.diff(ends)
-            flat = {"fp": fps[ends[0] : ends[-1]], "node": nodes[ends[0] : ends[-1]], "root": roots[ends[0] : ends[-1]]}
-            flat |= {c: np.repeat(batch.column(i).to_numpy(), sizes) for c, i in (("key", 3), ("mask", 4))}
-            at = np.flatnonzero(wanted[ends[0] : ends[-1]])
-            yield pa.RecordBatch.from_arrays([pa.array(flat[c][at]) for c in names], names)
-
-    return buckets.select("fp", "node", "root", "key", "mask").mapInArrow(run, "key bigint, mask int, node bigint, fp bigint, root bigint")
-
-
-def _bucket_links(nodes: np.ndarray, fps: np.ndarray, roots: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray], mask: int, masks: np.ndarray, radius: int, similarity: float):
-    """Links (a, b, sure) of a bucket's pairs told there: of those compared by whole sets enough to span what they join; of those
+            for lo, hi in zip(ends[:-1], ends[1:]):
+                for i in range(lo, hi - 1):
+                    near = i + 1 + np.flatnonzero((roots[i + 1 : hi] != roots[i]) & (np.bitwise_count((fps[i + 1 : hi] ^ fps[i]).view(np.uint64)) <= radius))
+                    wanted[near] = True
+                    wanted[i] |= len(near) > 0
+            yield pa.RecordBatch.from_arrays([pa.array(np.unique(nodes[wanted]))], ["node"])
+
+    return buckets.select("fp", "node", "root").mapInArrow(run, "node bigint")
+
+
+def _commonness(sets: DataFrame) -> np.ndarray:
+    """For each of BINS bins of hashes about how often they occur in the rows of _shingle_sets(), on a scale of logarithms."""
+
+    def run(batches):
+        n = np.zeros(BINS, np.int64)
+        for b in batches:
+            ends = b.column(2).offsets.to_numpy()
+            flat = b.column(2).values.to_numpy()[ends[0] : ends[-1]].view(np.uint32)
+            n += np.bincount(flat & np.uint32(BINS - 1), minlength=BINS)
+        at = np.flatnonzero(n)
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(n[at])], ["bin", "n"])
+
+    found = sets.mapInArrow(run, "bin int, n bigint").groupBy("bin").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(BINS)
+    out[found.column("bin").to_numpy()] = found.column("n").to_numpy()
+    return np.round(6 * np.log2(np.maximum(out, 1))).astype(np.uint8)
+
+
+def rare_first(s: np.ndarray, common: np.ndarray, similarity: float) -> np.ndarray:
+    """So many of a set's hashes, from the rarest on, that any set which is similar enough has one of them among its own: both lack
+    few enough of the other's for that, whatever the order is, if it is the same for all sets."""
+    least = int(np.ceil(similarity * len(s) - 1e-9))
+    return s[np.lexsort((s, common[s & np.uint32(len(common) - 1)]))][: len(s) - least + 1]
+
+
+def _earlier(rare: np.ndarray) -> np.ndarray:
+    """For each hash of rare_first() the EARLIER least of those before it (any hash in place of missing ones is NONE, which is left
+    out of sets of them)."""
+    out, held = np.full((len(rare), EARLIER), NONE, np.uint32), []
+    for i, h in enumerate(rare.tolist()):
+        out[i, : len(held)] = held
+        if h != NONE and (len(held) < EARLIER or h < held[-1]):
+            insort(held, h)
+            del held[EARLIER:]
+    return out
+
+
+def _places(sets: DataFrame, similarity: float) -> DataFrame:
+    """Rows (shingle, node, fp, root, n, early) of rows (node, fp, root, n, s): one for each hash of rare_first()."""
+    common = _commonness(sets.select("node", "n", "s"))
+    names = ["shingle", "node", "fp", "root", "n", "early"]
+
+    def run(batches):
+        for b in batches:
+            flat, ends = b.column(4).values.to_numpy().view(np.uint32), b.column(4).offsets.to_numpy()
+            at = 0
+            while at < b.num_rows:
+                rare, early, first = [], [], at
+                while at < b.num_rows and sum(map(len, rare)) < OUT_LINKS:
+                    rare.append(rare_first(flat[ends[at] : ends[at + 1]], common, similarity))
+                    early += [x.tobytes() for x in _earlier(rare[-1])]
+                    at += 1
+                times = [len(x) for x in rare]
+                columns = [pa.array(np.repeat(b.column(i).slice(first, at - first).to_numpy(), times)) for i in range(4)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(rare).view(np.int32)), *columns, pa.array(early, pa.binary())], names)
+
+    return sets.select("node", "fp", "root", "n", "s").mapInArrow(run, "shingle int, node bigint, fp bigint, root bigint, n int, early binary")
+
+
+def open_members(sets: DataFrame, similarity: float, radius: int = WIDE, cover: int = COVER, list_over: int = LIST_OVER) -> DataFrame:
+    """Rows (key, node, fp, root, n, early), from rows (node, fp, root, n, s): the sets by the rare shingles that they share, of each
+    list those that have a pair told there.  Lists of over ``list_over`` sets are divided by the masks, under which pairs meet."""
+    masks = np.array(covering_masks(cover), np.int64)
+    places = cut(_places(sets, similarity))
+    lists = cut(places.groupBy("shingle").agg(F.count("*").alias("m"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi"))
+    columns = ["node", "fp", "root", "n", "early"]
+    small = places.join(lists.where(F.col("m") <= list_over).select("shingle"), "shingle").select(F.col("shingle").cast("long").alias("key"), *columns)
+    large = places.join(lists.where(F.col("m") > list_over).select("shingle"), "shingle").select(_keys(F.col("fp"), covering_masks(cover, 0), F.col("shingle")).alias("mask", "key"), *columns)
+
+    def run(batches):
+        for key, held in _held(batches, lambda b: zip(*(b.column(i).to_pylist() for i in range(1, 6)))):
+            nodes, fps, roots, sizes, early = _columns(held)
+            wanted = np.zeros(len(nodes), bool)
+            for i in range(len(nodes) - 1):
+                near = _told(fps, early, roots, sizes, i, masks, radius, similarity)
+                wanted[near] = True
+                wanted[i] |= len(near) > 0
+            yield from _rows(key, nodes, fps, roots, sizes, early, np.flatnonzero(wanted))
+
+    both = small.union(large.select("key", *columns))
+    return both.repartition("key").sortWithinPartitions("key").mapInArrow(_batched(run), MEMBER)
+
+
+#: What open_members() and may_link() tell.
+MEMBER = "key bigint, node bigint, fp bigint, root bigint, n int, early binary"
+
+
+def _columns(held: list[tuple]) -> list:
+    """The columns of a list's rows (node, fp, root, n, early, ...) in the order of the nodes."""
+    nodes, fps, roots, sizes, early, *more = zip(*held)
+    at = np.argsort(np.array(nodes, np.int64), kind="stable")
+    told = np.frombuffer(b"".join(early), np.uint32).reshape(-1, EARLIER)[at]
+    return [*(np.array(x, np.int64)[at] for x in (nodes, fps, roots, sizes)), told, *([x[k] for k in at] for x in more)]
+
+
+def _rows(key: int, nodes: np.ndarray, fps: np.ndarray, roots: np.ndarray, sizes: np.ndarray, early: np.ndarray, at: np.ndarray):
+    return ((key, int(nodes[i]), int(fps[i]), int(roots[i]), int(sizes[i]), early[i].tobytes()) for i in at)
+
+
+def _batched(rows):
+    """Batches of MEMBER from the rows that ``rows`` makes."""
+    kinds = {"key": pa.int64(), "node": pa.int64(), "fp": pa.int64(), "root": pa.int64(), "n": pa.int32(), "early": pa.binary()}
+
+    def run(batches):
+        made = rows(batches)
+        while some := list(islice(made, OUT_LINKS)):
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*some), kinds.values())], list(kinds))
+
+    return run
+
+
+def _told(fps: np.ndarray, early: np.ndarray, roots: np.ndarray, sizes: np.ndarray, i: int, masks: np.ndarray, radius: int, similarity: float) -> np.ndarray:
+    """Those members behind the i-th of a list whose pairs with it are told here: of another root, of sizes that allow the similarity,
+    within the radius and under some mask together, and not known to share an earlier shingle, where they are told as well."""
+    differ = fps[i + 1 :] ^ fps[i]
+    near = np.flatnonzero((roots[i + 1 :] != roots[i]) & (np.bitwise_count(differ.view(np.uint64)) <= radius))
+    near = near[((differ[near][:, None] & masks) == 0).any(axis=1)] + i + 1
+    near = near[np.minimum(sizes[near], sizes[i]) >= similarity * np.maximum(sizes[near], sizes[i]) - 1e-9]
+    own = early[i][early[i] != NONE]
+    if len(own) and len(near):
+        near = near[~(early[near][:, :, None] == own).any(axis=(1, 2))]
+    return near
+
+
+def _bucket_links(nodes: np.ndarray, fps: np.ndarray, roots: np.ndarray, sizes: np.ndarray, early: np.ndarray, sets: list[np.ndarray], masks: np.ndarray, radius: int, similarity: float):
+    """Links (a, b, sure) of a list's pairs told there: of those compared by whole sets enough to span what they join; of those
     compared by samples all that may be similar enough, not sure."""
     whole = np.array([len(x) for x in sets]) == sizes
     label = roots.copy()
     for i in range(len(nodes) - 1):
-        near = _told(fps, label, i, mask, masks, radius)
+        near = _told(fps, early, label, sizes, i, masks, radius, similarity)
         sure = near[whole[near] & whole[i]]
         if len(sure):
             many = np.concatenate([sets[j] for j in sure])
@@ -266,12 +381,11 @@ def _bucket_links(nodes: np.ndarray, fps: np.ndarray, roots: np.ndarray, sizes:
 
 
 def _held(batches, take):
-    """Of rows (key, mask, ...), sorted by those, the parts (mask, rows) that are whole buckets; ``take`` makes the rows of a batch."""
+    """Of rows (key, ...), sorted by that, the parts (key, rows) that are whole lists; ``take`` makes the rows of a batch."""
     held: list[tuple] = []
     last = None
     for b in batches:
-        keys, of = b.column(0).to_pylist(), b.column(1).to_pylist()
-        for at, row in zip(zip(keys, of), take(b)):
+        for at, row in zip(b.column(0).to_pylist(), take(b)):
             if held and last != at:
                 yield last, held
                 held = []
@@ -313,60 +427,45 @@ def most_shared(sizes: np.ndarray, marks: list[np.ndarray], i: int, near: np.nda
 def may_link(members: DataFrame, marks: DataFrame, radius: int, cover: int, similarity: float) -> DataFrame:
     """Those rows of open_members() that have a pair told there which may be similar enough by most_shared(); a pair that goes
     surely isn't.  Marks take about an eighth of the bytes of sets."""
-    masks = np.array(covering_masks(cover, 0), np.int64)
-    names = ["key", "mask", "node", "fp", "root"]
+    masks = np.array(covering_masks(cover), np.int64)
 
     def run(batches):
-        out: list[list] = [[], [], [], [], []]
-        for (key, mask), held in _held(batches, lambda b: zip(*(b.column(i).to_pylist() for i in range(2, 7)))):
-            nodes, fps, roots, sizes = (np.array(x, np.int64) for x in list(zip(*held))[:4])
-            marks = [np.frombuffer(x[4], np.uint8) for x in held]
-            order = np.argsort(nodes)
-            nodes, fps, roots, sizes, marks = nodes[order], fps[order], roots[order], sizes[order], [marks[k] for k in order]
+        for key, held in _held(batches, lambda b: zip(*(b.column(i).to_pylist() for i in range(1, 7)))):
+            nodes, fps, roots, sizes, early, marks = _columns(held)
+            marks = [np.frombuffer(x, np.uint8) for x in marks]
             wanted = np.zeros(len(nodes), bool)
             for i in range(len(nodes) - 1):
-                near = _told(fps, roots, i, mask, masks, radius)
-                near = near[np.minimum(sizes[near], sizes[i]) >= similarity * np.maximum(sizes[near], sizes[i])]
+                near = _told(fps, early, roots, sizes, i, masks, radius, similarity)
                 if len(near):
                     most = most_shared(sizes, marks, i, near)
                     near = near[most >= similarity * (sizes[near] + sizes[i] - most)]
                     wanted[near] = True
                     wanted[i] |= len(near) > 0
-            at = np.flatnonzero(wanted)
-            for o, x in zip(out, ([key] * len(at), [mask] * len(at), nodes[at].tolist(), fps[at].tolist(), roots[at].tolist())):
-                o.extend(x)
-            if len(out[0]) >= OUT_LINKS:
-                yield pa.RecordBatch.from_arrays([pa.array(o, k) for o, k in zip(out, kinds)], names)
-                for o in out:
-                    o.clear()
-        yield pa.RecordBatch.from_arrays([pa.array(o, k) for o, k in zip(out, kinds)], names)
+            yield from _rows(key, nodes, fps, roots, sizes, early, np.flatnonzero(wanted))
 
-    kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()]
-    rows = members.join(marks, "node").select("key", "mask", "node", "fp", "root", "n", "marks")
-    return rows.repartition("key").sortWithinPartitions("key", "mask").mapInArrow(run, "key bigint, mask int, node bigint, fp bigint, root bigint")
+    rows = members.join(marks.drop("n"), "node").select("key", "node", "fp", "root", "n", "early", "marks")
+    return rows.repartition("key").sortWithinPartitions("key").mapInArrow(_batched(run), MEMBER)
 
 
 def links_within(members: DataFrame, sets: DataFrame, radius: int, cover: int, similarity: float) -> DataFrame:
-    """Rows (a, b, sure), a < b, from open_members() and the sampled shingle sets (node, n, s).  Sets travel once a bucket, not
-    once a pair, and a task holds one bucket."""
-    masks = np.array(covering_masks(cover, 0), np.int64)
+    """Rows (a, b, sure), a < b, from open_members() and the sampled shingle sets (node, n, s).  Sets travel once a list, not
+    once a pair, and a task holds one list."""
+    masks = np.array(covering_masks(cover), np.int64)
 
     def take(b):
-        names, fps, roots, sizes = (b.column(i).to_pylist() for i in range(2, 6))
+        columns = [b.column(i).to_pylist() for i in range(1, 6)]
         flat, ends = b.column(6).values.to_numpy().view(np.uint32), b.column(6).offsets.to_numpy()
-        return ((names[i], fps[i], roots[i], sizes[i], flat[ends[i] : ends[i + 1]].copy()) for i in range(b.num_rows))
+        return ((*row, flat[ends[i] : ends[i + 1]].copy()) for i, row in enumerate(zip(*columns)))
 
     def run(batches):
-        for (_, mask), held in _held(batches, take):
-            nodes, fps, roots, sizes, found = zip(*held)
-            at = np.argsort(nodes)
-            nodes, fps, roots, sizes = (np.array(x, np.int64)[at] for x in (nodes, fps, roots, sizes))
-            out = [*_bucket_links(nodes, fps, roots, sizes, [found[k] for k in at], mask, masks, radius, similarity)]
+        for _, held in _held(batches, take):
+            nodes, fps, roots, sizes, early, found = _columns(held)
+            out = [*_bucket_links(nodes, fps, roots, sizes, early, found, masks, radius, similarity)]
             pairs = [np.array(x, np.int64) for x in zip(*((min(a, b), max(a, b)) for a, b, _ in out))] if out else [np.zeros(0, np.int64)] * 2
             yield pa.RecordBatch.from_arrays([*map(pa.array, pairs), pa.array([s for *_, s in out], pa.bool_())], ["a", "b", "sure"])
 
-    rows = members.join(sets, "node").select("key", "mask", "node", "fp", "root", "n", "s")
-    return rows.repartition("key").sortWithinPartitions("key", "mask").mapInArrow(run, "a bigint, b bigint, sure boolean").distinct()
+    rows = members.join(sets.select("node", "s"), "node").select("key", "node", "fp", "root", "n", "early", "s")
+    return rows.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a bigint, b bigint, sure boolean").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -458,8 +557,9 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     do, of wider ones many) and differ in at most ``wide`` bits; they link when their shingle sets are similar enough;
     groups are the components of all such links.  Two rounds ask a few pairs that tell much:
     for each fingerprint one neighbour within ``radius``, then of the spanning links one for each two groups so far.
-    The last round asks every pair of groups still apart, in the buckets where they meet, so no link is missed: first by marks, which
-    leave out only pairs that can't be similar enough, then the rest by their shingle sets; a bucket tells only links that join."""
+    The last round takes all texts that meet one of another group, and asks every pair that meets of groups still apart, where they
+    share one of their rarest shingles (rare_first()), as all that are similar enough do, so no link is missed: first by marks, which
+    leave out only pairs that can't be similar enough, then the rest by their shingle sets; a list tells only links that join."""
     key = _row_key()
     rows = with_fingerprint(docs, key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), shingle=shingle, node=True)
     each = cut(rows.groupBy("fp", "node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")).alias("first")))
@@ -492,9 +592,12 @@ def groups(docs: DataFrame, shingle: int, similarity: float, radius: int = RADIU
     second = cut(between.groupBy(F.least("ra", "rb"), F.greatest("ra", "rb")).agg(F.min(F.struct("a", "b")).alias("e")).select("e.*"))
     found = found.union(linked(second))
     freed(docs.sparkSession)
-    members = cut(open_members(rooted(found), wide, cover, split_over))
+    now = rooted(found)
+    nodes = cut(open_nodes(now, wide, cover, split_over).distinct())
+    freed(docs.sparkSession)
+    sets = sets_of(nodes)
+    members = cut(open_members(now.select("node", "fp", "root").join(sets, "node"), similarity, wide, cover))
     freed(docs.sparkSession)
-    sets = sets_of(members.select("node"))
     members = cut(may_link(members, _marks(sets), wide, cover, similarity))
     freed(docs.sparkSession)
     told = cut(links_within(members, _sketches(sets), wide, cover, similarity))

@@ -5,6 +5,7 @@ import math
 import random
 import re
 import zlib
+from itertools import combinations
 
 import numpy as np
 import pytest
@@ -491,6 +492,65 @@ def test_marks_never_leave_out_a_similar_pair(spark):
     assert simhash.most_shared(np.array([100, 100]), marks, 0, np.array([1]))[0] < 100
 
 
+def test_similar_sets_share_one_of_their_rarest_shingles():
+    rng = np.random.default_rng(24)
+    pool = rng.choice(2**32 - 1, 400, replace=False).astype(np.uint32)
+    common = rng.integers(0, 4, simhash.BINS).astype(np.uint8)
+    similar = 0
+    for _ in range(2_000):
+        base = rng.choice(pool, rng.integers(1, 60), replace=False)
+        a, b = (np.unique(np.r_[base[rng.random(len(base)) < 0.93], rng.choice(pool, rng.integers(0, 4))]) for _ in range(2))
+        if not len(a) or not len(b):
+            continue
+        x, y = (simhash.rare_first(s, common, 0.8) for s in (a, b))
+        if len(np.intersect1d(a, b)) >= 0.8 * len(np.union1d(a, b)):
+            similar += 1
+            assert len(np.intersect1d(x, y))
+        early = simhash._earlier(x)
+        assert all(set(early[i]) - {simhash.NONE} == set(sorted(x[:i])[: simhash.EARLIER]) for i in range(len(x)))
+    assert similar > 300
+
+
+def _variants(rng, count, changes):
+    words = [f"w{i}" for i in range(2_000)]
+    base = rng.choices(words, k=120)
+    out = []
+    for _ in range(count):
+        t = list(base)
+        for at in rng.sample(range(120), changes):
+            t[at] = rng.choice(words)
+        out.append(" ".join(t))
+    return out
+
+
+def test_texts_of_a_large_group_go_to_few_lists(spark):
+    # Nearly every two meet under some mask, and none are similar enough: a text went to a bucket for nearly every mask.
+    texts = _variants(random.Random(25), 300, 5)
+    rows = [(i, fp - (fp >> 63 << 64), i, t) for i, t in enumerate(texts) for fp in [simhash.word_fingerprint(t.encode())]]
+    nodes = spark.createDataFrame(rows, "node long, fp long, root long, body string")
+    sets = nodes.join(simhash._shingle_sets(nodes.select("node", F.col("body").cast("binary").alias("body")), 5), "node")
+    found = simhash.open_members(sets.select("node", "fp", "root", "n", "s"), 0.8)
+    assert found.count() <= 3 * 300
+    for list_over in (20, simhash.LIST_OVER):  # told once wherever they are, also in lists that masks divide
+        near = simhash.open_members(sets.select("node", "fp", "root", "n", "s"), 0.5, list_over=list_over).collect()
+        lists = {}
+        for r in near:
+            lists.setdefault(r.key, set()).add(r.node)
+        together = {(a, b) for x in lists.values() for a in x for b in x if a < b}
+        of = [simhash_shingles(t) for t in texts]
+        masks = simhash.covering_masks(simhash.COVER)
+        fps = [r[1] for r in rows]
+        for a, b in combinations(range(300), 2):
+            d = fps[a] ^ fps[b]
+            if len(of[a] & of[b]) >= 0.5 * len(of[a] | of[b]) and (d & 2**64 - 1).bit_count() <= simhash.WIDE and any(d & m == 0 for m in masks):
+                assert (a, b) in together
+
+
+def simhash_shingles(text):
+    w = text.split()
+    return {" ".join(w[i : i + 5]) for i in range(len(w) - 4)}
+
+
 def test_topk_queries_for_every_block_are_not_broadcast(spark):
     rows = spark.range(60).select(F.col("id").alias("point"), F.array(F.col("id"), F.lit(1).cast("long")).alias("v"))
     packed = lambda size: topk.stored(topk._packed(rows, "point", size, ["point"]), "packed")
