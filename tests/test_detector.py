@@ -153,3 +153,17 @@ def test_states_written_are_counted_by_level(spark):
     updates = {r.variant: r.updates for r in K.update_counts(dense, spec).collect()}
     assert sum(got.values()) == updates["batch"] - 101
     assert sum(r.states for r in K.states_written(dense.where("t < 8"), spec).collect()) < sum(got.values())
+
+
+@pytest.mark.parametrize("pairs", [[(7, 1), (7, 2), (7, 4)], [(1, 7), (2, 7), (4, 7)], [(7, 7)] * 4, [(1, 2), (3, 5), (4, 4)], [(1, 2)], [(None, None)] * 4, []])
+def test_line_fit_as_in_sql_also_without_spread(spark, pairs):
+    import duckdb
+
+    con = duckdb.connect()
+    con.execute("create table t (y bigint, x bigint)")
+    for p in pairs:
+        con.execute("insert into t values (?, ?)", p)
+    df = spark.createDataFrame(pairs, "y bigint, x bigint").repartition(4)
+    got = K.line_fit(df, F.col("y").cast("double"), F.col("x").cast("double")).collect()
+    want = con.execute("select regr_slope(y, x), corr(y, x) from t").fetchall()
+    assert len(got) == 1 and tuple(got[0]) == pytest.approx(want[0], nan_ok=True)

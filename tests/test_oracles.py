@@ -71,3 +71,17 @@ def test_mentions_cover_the_whole_table(spark, tmp_path):
         f = math.ceil(mean + 2 * math.sqrt(sum((x - mean) ** 2 for x in y) / (len(y) - 1)))
         want |= {(w, t, x) for t, x in enumerate(y) if x >= f}
     assert {(r.w, r.t_start, r.agg) for r in got} == want and max(r.t_start for r in got) == 200
+
+
+@pytest.mark.parametrize("last", [0, 900])
+def test_work_that_never_varies_has_no_correlation(spark, tmp_path, last):
+    import duckdb
+
+    day = "timestamp_ntz'1995-01-01' + make_interval(0, 0, 0, cast(id as int))"
+    spark.range(last).selectExpr(f"{day} as l_shipdate", "cast(1000000 + pmod(xxhash64(id), 1000) - if(id < 700, 0, 1000) as double) as l_quantity").write.parquet(f"{tmp_path}/lineitem.parquet")
+    con = duckdb.connect()
+    con.execute(f"create view lineitem as select * from '{tmp_path}/lineitem.parquet/*.parquet'")
+    got = workloads.queries()["work_fit"](spark, str(tmp_path)).select("slope", "correlation").collect()
+    want = con.execute(workloads.oracle_sql()["work_fit"]).fetchall()
+    assert tuple(got[0]) == pytest.approx(want[0], nan_ok=True)
+    assert tuple(got[0]) == (None, None) if not last else got[0].slope == 0 and math.isnan(got[0].correlation)
