@@ -85,3 +85,9 @@ def test_work_that_never_varies_has_no_correlation(spark, tmp_path, last):
     want = con.execute(workloads.oracle_sql()["work_fit"]).fetchall()
     assert tuple(got[0]) == pytest.approx(want[0], nan_ok=True)
     assert tuple(got[0]) == (None, None) if not last else got[0].slope == 0 and math.isnan(got[0].correlation)
+
+
+def test_work_against_output_joins_no_profiles(spark, duck):
+    plan = workloads.queries()["work_vs_output"](spark, TABLES)._jdf.queryExecution().optimizedPlan().toString()
+    assert "LeftOuter" not in plan and plan.count("MapInArrow") == 4
+    test_query_equals_its_sql(spark, duck, "work_vs_output")
